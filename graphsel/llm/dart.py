@@ -10,8 +10,8 @@ similarity. Work is about one step per shingle plus ``DARTS`` per document, what
 
 ``BANDS`` bands of ``ROWS`` coordinates are joined. In a bucket every text meets the smallest id
 (a star, never all pairs); pairs are verified by the exact weighted similarity of the whole texts.
-Buckets that still hold several components after that are settled pair by pair, but only across
-components. Exact copies are one class from the start, and only its smallest id is signed and joined.
+Texts of buckets that still hold several components are settled in blocks: two blocks of a cluster
+are one task, which measures all pairs between them exactly and returns only the edges of components. Exact copies are one class from the start, and only its smallest id is signed and joined.
 
 Edge cases: a null text counts as empty; texts without words are alike only if they are equal; texts
 of one to four words have one shingle; rows that repeat an id are told apart by their text for
@@ -39,6 +39,10 @@ DARTS = COORDINATES * (float(np.log(COORDINATES)) + 2)
 _U = np.uint64
 #: Words handled at once in a Python worker.
 PIECE = 400_000
+#: Fixed size of the bitmap of ids whose texts are compared (an eighth of it in bytes).
+BITMAP_BITS = 1 << 24
+#: Words in a block of a cluster that stars leave open, and items of a block compared at once.
+BLOCK, ITEMS = 200_000, 4096
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -186,38 +190,126 @@ def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return rows.mapInArrow(_similarity, f"a {kind}, b {kind}, similarity double").where(F.col("similarity") >= LEAST)
 
 
+def _only_named(body: DataFrame, named: DataFrame) -> DataFrame:
+    """Rows of ``body`` whose id is in ``named``, without shuffling the texts of most others.
+
+    A bitmap of fixed size over hashed ids (``BITMAP_BITS``, an eighth in bytes) is broadcast and drops
+    texts where they are read; what it lets through by chance the exact semi-join drops.
+    """
+    place = F.pmod(F.xxhash64("n"), F.lit(BITMAP_BITS))
+    pages = named.groupBy(F.bitmap_bucket_number(place).alias("page")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place)).alias("bits"))
+    spot = F.pmod(F.xxhash64("id"), F.lit(BITMAP_BITS))
+    marked = body.withColumn("page_of", F.bitmap_bucket_number(spot)).withColumn("bit", F.bitmap_bit_position(spot))
+    marked = marked.join(F.broadcast(pages), F.col("page_of") == F.col("page"))
+    octet = F.conv(F.hex(F.substring(F.col("bits"), (F.floor(F.col("bit") / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    marked = marked.where(F.call_function("getbit", octet, F.pmod("bit", F.lit(8)).cast("int")) == 1).select("id", "text")
+    return marked.join(named, F.col("id") == F.col("n"), "left_semi").select("id", "text").distinct()
+
+
+def _compare(key: tuple, rows: pa.Table) -> pa.Table:
+    """All links between the texts of two blocks of a cluster, as edges to the smallest id they lead to.
+
+    The k-th occurrence of a shingle is an item of its own, so the weighted similarity of two bags is
+    the plain one of two sets of items, and their intersections are a product of 0-1 matrices.
+    """
+    _, first, second = (k.as_py() for k in key)
+    rows = rows.combine_chunks()
+    words, starts = _flat(rows.column("words").chunk(0))
+    doc, shingle, weight = shingle_bags(words, starts - starts[0])
+    size = np.bincount(doc, weight, rows.num_rows)
+    again = np.arange(weight.sum()) - np.repeat(np.cumsum(weight) - weight, weight)
+    with np.errstate(over="ignore"):
+        item = _mix(np.repeat(shingle, weight) + again.astype(_U) * _U(0xA0761D6478BD642F))
+    doc = np.repeat(doc, weight)
+    _, item, number = np.unique(item, return_inverse=True, return_counts=True)
+    shared = number[item] > 1
+    doc, item = doc[shared], (np.cumsum(number > 1) - 1)[item[shared]]
+    order = np.argsort(item, kind="stable")
+    doc, item = doc[order], item[order]
+    block = rows.column("block").to_numpy()
+    left, right = np.flatnonzero(block == first), np.flatnonzero(block == second)
+    place = np.zeros(rows.num_rows, np.int64)
+    place[left] = np.arange(len(left))
+    place[right] = np.arange(len(right))
+    both = np.zeros((len(left), len(right)), np.float32)
+    for at in range(0, int(item[-1]) + 1 if len(item) else 0, ITEMS):
+        lo, hi = np.searchsorted(item, [at, at + ITEMS])
+        d, c = doc[lo:hi], item[lo:hi] - at
+        x = np.zeros((len(left), ITEMS), np.float32)
+        own = block[d] == first
+        x[place[d[own]], c[own]] = 1
+        y = x
+        if first != second:
+            y = np.zeros((len(right), ITEMS), np.float32)
+            y[place[d[~own]], c[~own]] = 1
+        both += x @ y.T
+    near = both >= LEAST * (size[left][:, None] + size[right][None, :] - both)
+    near &= both > 0
+    near[left[:, None] == right[None, :]] = False
+    ids = rows.column("id").to_numpy()
+    ends = [np.flatnonzero(near.any(1)), np.flatnonzero(near.any(0))]
+    near = near[np.ix_(*ends)]
+    labels = [ids[left[ends[0]]].copy(), ids[right[ends[1]]].copy()]
+    if near.size:
+        top = ids.max()
+        while True:
+            a = np.minimum(labels[0], np.where(near, labels[1][None, :], top).min(1))
+            b = np.minimum(labels[1], np.where(near, a[:, None], top).min(0))
+            if (a == labels[0]).all() and (b == labels[1]).all():
+                break
+            labels = [a, b]
+    return pa.table({"a": np.concatenate(labels), "b": np.concatenate([ids[left[ends[0]]], ids[right[ends[1]]]])})
+
+
+def _settled(links: DataFrame, rows: DataFrame, texts: DataFrame) -> DataFrame:
+    """Links between texts that share a bucket but not a component of ``links``; ``rows`` is (band, id).
+
+    Texts that open buckets connect are a cluster, cut into blocks of about ``BLOCK`` words. Blocks meet
+    in pairs, but for those of the cluster's largest component among themselves, and a task sees two
+    blocks. Only edges leave it, never pairs.
+    """
+    kind = dict(texts.dtypes)["id"]
+    comp = connected_components(links).select(F.col("node").alias("of"), "component")
+    placed = materialize(rows.join(comp, F.col("id") == F.col("of"), "left").select("band", "id", F.coalesce("component", "id").alias("component")), "dart-placed")
+    mixed = placed.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high"), F.min("id").alias("head")).where("low < high").select(F.col("band").alias("mixed"), "head")
+    open_rows = materialize(placed.join(mixed, F.col("band") == F.col("mixed")).select("id", "component", "head"), "dart-open")
+    cluster = connected_components(open_rows.select(F.col("head").alias("a"), F.col("id").alias("b"))).select(F.col("node").alias("cn"), F.col("component").alias("cluster"))
+    members = open_rows.select("id", "component").distinct().join(cluster, F.col("id") == F.col("cn")).select("id", "component", "cluster")
+    worded = texts.select(F.col("id").alias("wi"), _word_hashes("text").alias("words"))
+    members = materialize(members.join(worded, F.col("id") == F.col("wi")).select("id", "component", "cluster", "words"), "dart-clusters")
+    sums = members.groupBy("cluster", "component").agg(F.sum(F.size("words")).alias("n"))
+    giant = sums.groupBy(F.col("cluster").alias("gc")).agg(F.max(F.struct("n", "component")).alias("giant"), F.sum("n").alias("all"))
+    giant = giant.select("gc", F.col("giant.component").alias("giant"), F.ceil(F.col("giant.n") / BLOCK).cast("int").alias("g"), F.ceil((F.col("all") - F.col("giant.n")) / BLOCK).cast("int").alias("o"))
+    dealt = members.join(giant, F.col("cluster") == F.col("gc"))
+    in_giant = F.col("component") == F.col("giant")
+    spread = F.xxhash64("id", F.lit("block"))
+    dealt = dealt.withColumn("block", F.when(in_giant, F.pmod(spread, F.greatest("g", F.lit(1)))).otherwise(F.col("g") + F.pmod(spread, F.greatest("o", F.lit(1)))).cast("int"))
+    partners = F.when(in_giant, F.sequence(F.col("g"), F.col("g") + F.greatest("o", F.lit(1)) - 1)).otherwise(F.sequence(F.lit(0), F.col("g") + F.greatest("o", F.lit(1)) - 1))
+    dealt = dealt.select("id", "cluster", "block", "words", F.explode(partners).alias("with")).select("cluster", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "block", "id", "words")
+    edges = dealt.groupBy("cluster", "i", "j").applyInArrow(_compare, f"a {kind}, b {kind}")
+    return materialize(edges.where("a <> b").distinct(), "dart-settled")
+
+
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``id, digest, copy_of, class_id`` for each distinct (id, text): the smallest id with this very text, and the smallest of its class."""
     kind = dict(docs.dtypes)[doc_id]
     body = docs.select(F.col(doc_id).alias("id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
-    body = body.withColumn("digest", F.unhex(F.sha2("text", 256)))
-    signed = materialize(body.select("id", "digest", _word_hashes("text").alias("words")).mapInArrow(_sign, f"id {kind}, digest binary, bands array<bigint>"), "dart-signed")
+    hashed = body.select("id", F.unhex(F.sha2("text", 256)).alias("digest"), _word_hashes("text").alias("words"))
+    signed = materialize(hashed.mapInArrow(_sign, f"id {kind}, digest binary, bands array<bigint>"), "dart-signed")
     classes = signed.select("id", "digest").distinct()
-    smallest = classes.groupBy("digest").agg(F.min("id").alias("copy_of"))
-    own = smallest.select(F.col("digest").alias("d"), "copy_of")
+    own = classes.groupBy(F.col("digest").alias("d")).agg(F.min("id").alias("copy_of"))
     members = materialize(classes.join(own, F.col("digest") == F.col("d"), "left").select("id", "digest", "copy_of"), "dart-copies")
     heads = members.where("id = copy_of").select(F.col("id").alias("hi"), F.col("digest").alias("hd"))
-    bands = signed.join(heads, (F.col("id") == F.col("hi")) & (F.col("digest") == F.col("hd")), "left_semi").select("id", F.explode("bands").alias("band")).distinct()
-    buckets = bands.groupBy("band").agg(F.count("*").alias("n"), F.min("id").alias("head")).where("n > 1").select(F.col("band").alias("in_band"), "head")
+    heads = materialize(signed.join(heads, (F.col("id") == F.col("hi")) & (F.col("digest") == F.col("hd")), "left_semi").select("id", "bands"), "dart-heads")
+    bands = heads.select("id", F.explode("bands").alias("band"))
+    buckets = bands.groupBy("band").agg(F.count("*").alias("n"), F.min("id").alias("head"), F.max("id").alias("tail")).where("head < tail").select(F.col("band").alias("in_band"), "head")
     linked = materialize(bands.join(buckets, F.col("band") == F.col("in_band")).select("band", "id", "head"), "dart-buckets")
-    stars = materialize(linked.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b")).distinct(), "dart-stars")
-    named = stars.select(F.col("a").alias("n")).union(stars.select("b")).distinct()
-    texts = materialize(body.join(named, F.col("id") == F.col("n"), "left_semi").select("id", "text").distinct(), "dart-texts")
-    links = materialize(_verified(stars, texts), "dart-links").select("a", "b")
-    component = connected_components(links)
-
-    comp = component.select(F.col("node").alias("of"), "component")
-    placed = linked.join(comp, F.col("id") == F.col("of"), "left").select("band", "id", F.coalesce("component", "id").alias("component"))
-    mixed = placed.groupBy("band").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low < high").select(F.col("band").alias("mixed"))
-    open_rows = materialize(placed.join(mixed, F.col("band") == F.col("mixed"), "left_semi"), "dart-open")
-    x, y = open_rows.alias("x"), open_rows.alias("y")
-    across = x.join(y, (F.col("x.band") == F.col("y.band")) & (F.col("x.component") < F.col("y.component")))
-    across = across.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
-    across = materialize(across.join(stars, ["a", "b"], "left_anti"), "dart-across")
-    more = materialize(_verified(across, texts), "dart-more").select("a", "b")
-    if not more.isEmpty():
-        component = connected_components(links.union(more))
-    comp = component.select(F.col("node").alias("of"), "component")
+    pairs = materialize(linked.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b")).distinct(), "dart-stars")
+    named = linked.select(F.col("id").alias("n")).distinct()
+    texts = materialize(_only_named(body, named), "dart-texts")
+    links = materialize(_verified(pairs, texts), "dart-links").select("a", "b")
+    links = links.union(_settled(links, linked.select("band", "id").distinct(), texts))
+    comp = connected_components(links).select(F.col("node").alias("of"), "component")
     out = members.join(comp, F.col("copy_of") == F.col("of"), "left")
     return out.select("id", "digest", "copy_of", F.coalesce("component", "copy_of").alias("class_id"))
 
