@@ -1,10 +1,10 @@
 """Byte-level BPE encoding and decoding with a hierarchical-bitmap rank queue.
 
-For one pre-token, the pending merges are kept in buckets, one per rank, holding positions of a
-linked list of tokens. A bitmap of three levels says which buckets hold anything; the lowest set bit
-of each level leads to the next rank. A position whose token has changed since it was queued is
-stale and is skipped. A merge queues at most two new positions, so a pre-token of n bytes takes
-O(n) steps however long it is.
+The pending merges are kept in buckets, one per rank, holding positions of a linked list of tokens.
+A bitmap of two levels says which buckets hold anything; the lowest set bit of each level leads to the
+next rank. A position whose token has changed since it was queued is stale and is skipped. A merge
+queues at most two new positions, so a pre-token of n bytes takes O(n) steps however long it is.
+The pre-tokens of a batch share one queue: lists end where a pre-token ends, so no pair spans two.
 
 Ranks come from a file in the format of base-64 token, blank, rank; its path is a parameter and its
 bytes travel with the tasks. Pre-tokens met before are kept in two generations of bounded size.
@@ -17,8 +17,8 @@ from __future__ import annotations
 
 import base64
 import hashlib
-import heapq
 from collections.abc import Callable, Iterator
+from itertools import chain
 
 import pyarrow as pa
 import regex
@@ -27,8 +27,8 @@ from pyspark.sql import functions as F
 
 from graphsel.runtime import table
 
-#: Pre-tokens kept per generation in a Python worker.
-GENERATION = 250_000
+#: Pre-tokens kept per generation in a Python worker, and looked up together.
+GENERATION, PIECES = 250_000, 20_000
 _LOW = 8
 _MASK = (1 << _LOW) - 1
 
@@ -43,93 +43,134 @@ class Codec:
         self.tokens = {r: t for t, r in self.ranks.items()}
         self.names = {r: str(r) for r in self.tokens}
         self.pieces = regex.compile(pattern).findall
-        self.young: dict[str, list[int]] = {}
-        self.old: dict[str, list[int]] = {}
+        self.young: dict[str, tuple[int, ...]] = {}
+        self.old: dict[str, tuple[int, ...]] = {}
 
-    def merge(self, piece: bytes) -> list[int]:
-        """Token ids of one pre-token."""
+    def merge(self, pieces: list[bytes]) -> list[tuple[int, ...]]:
+        """Token ids of each pre-token; all of them share one queue, as no pair spans two."""
         ranks = self.ranks
-        if (whole := ranks.get(piece)) is not None:
-            return [whole]
-        n = len(piece)
-        parts: list[bytes | None] = [piece[k : k + 1] for k in range(n)]
-        after, before = list(range(1, n + 1)), list(range(-1, n - 1))
-        buckets: dict[int, list[int]] = {}
-        top = 0
-        middle: dict[int, int] = {}
-        lowest: dict[int, int] = {}
         get = ranks.get
-        for k in range(n - 1):
-            r = get(piece[k : k + 2])
-            if r is not None:
-                if r in buckets:
-                    buckets[r].append(k)
-                else:
-                    buckets[r] = [k]
-                    b, c = r >> _LOW, r >> 2 * _LOW
-                    lowest[b] = lowest.get(b, 0) | 1 << (r & _MASK)
-                    middle[c] = middle.get(c, 0) | 1 << (b & _MASK)
-                    top |= 1 << c
-        while top:
-            c = (top & -top).bit_length() - 1
-            m = middle[c]
-            b = (c << _LOW) | ((m & -m).bit_length() - 1)
-            bits = lowest[b]
+        text = b"".join(pieces)
+        parts: list[bytes | None] = [text[k : k + 1] for k in range(len(text))]
+        after, before = list(range(1, len(text) + 1)), list(range(-1, len(text) - 1))
+        buckets: dict[int, list[int]] = {}
+        lower: dict[int, int] = {}
+        upper = 0
+        starts, at = [], 0
+        for piece in pieces:
+            starts.append(at)
+            end = at + len(piece)
+            before[at] = after[end - 1] = -1
+            if piece in ranks:  # a token as it is
+                parts[at] = piece
+                after[at] = -1
+            else:
+                for k in range(at, end - 1):
+                    r = get(text[k : k + 2])
+                    if r is not None:
+                        if r in buckets:
+                            buckets[r].append(k)
+                        else:
+                            buckets[r] = [k]
+                            b = r >> _LOW
+                            lower[b] = lower.get(b, 0) | 1 << (r & _MASK)
+                            upper |= 1 << b
+            at = end
+        while upper:
+            b = (upper & -upper).bit_length() - 1
+            bits = lower[b]
             rank = (b << _LOW) | ((bits & -bits).bit_length() - 1)
-            bucket = buckets[rank]
-            k = heapq.heappop(bucket)
-            if not bucket:
-                del buckets[rank]
-                lowest[b] = bits = bits & (bits - 1)
-                if not bits:
-                    middle[c] = m = m & (m - 1)
-                    if not m:
-                        top &= top - 1
-            left = parts[k]
-            j = after[k]
-            if left is None or j >= n:
-                continue
-            joined = left + parts[j]
-            if get(joined) != rank:
-                continue
-            parts[k], parts[j] = joined, None
-            j = after[k] = after[j]
-            fresh = []
-            if j < n:
-                before[j] = k
-                fresh.append((k, joined + parts[j]))
-            i = before[k]
-            if i >= 0:
-                fresh.append((i, parts[i] + joined))
-            for at, pair in fresh:
-                r = get(pair)
-                if r is not None:
-                    if r in buckets:
-                        heapq.heappush(buckets[r], at)
-                    else:
-                        buckets[r] = [at]
-                        b, c = r >> _LOW, r >> 2 * _LOW
-                        lowest[b] = lowest.get(b, 0) | 1 << (r & _MASK)
-                        middle[c] = middle.get(c, 0) | 1 << (b & _MASK)
-                        top |= 1 << c
-        return [ranks[p] for p in parts if p is not None]
+            bucket = buckets.pop(rank)
+            lower[b] = bits = bits & (bits - 1)
+            if not bits:
+                upper &= upper - 1
+            bucket.sort()
+            for turn, k in enumerate(bucket):
+                left, j = parts[k], after[k]
+                if left is None or j < 0:
+                    continue
+                joined = left + parts[j]
+                if get(joined) != rank:
+                    continue
+                parts[k], parts[j] = joined, None
+                j = after[k] = after[j]
+                least = rank
+                if j >= 0:
+                    before[j] = k
+                    r = get(joined + parts[j])
+                    if r is not None:
+                        least = r if r < least else least
+                        if r in buckets:
+                            buckets[r].append(k)
+                        else:
+                            buckets[r] = [k]
+                            b = r >> _LOW
+                            lower[b] = lower.get(b, 0) | 1 << (r & _MASK)
+                            upper |= 1 << b
+                i = before[k]
+                if i >= 0:
+                    r = get(parts[i] + joined)
+                    if r is not None:
+                        least = r if r < least else least
+                        if r in buckets:
+                            buckets[r].append(i)
+                        else:
+                            buckets[r] = [i]
+                            b = r >> _LOW
+                            lower[b] = lower.get(b, 0) | 1 << (r & _MASK)
+                            upper |= 1 << b
+                if least < rank and turn + 1 < len(bucket):  # a lower rank has come up: it goes first
+                    buckets[rank] = bucket[turn + 1 :]
+                    b = rank >> _LOW
+                    lower[b] = lower.get(b, 0) | 1 << (rank & _MASK)
+                    upper |= 1 << b
+                    break
+        out = []
+        for k in starts:
+            ids = []
+            while k >= 0:
+                ids.append(ranks[parts[k]])
+                k = after[k]
+            out.append(tuple(ids))
+        return out
 
-    def encode(self, text: str) -> list[int]:
-        out: list[int] = []
-        young, old, extend = self.young, self.old, out.extend
-        for piece in self.pieces(text):
-            ids = young.get(piece)
-            if ids is None:
+    def _learn(self, pieces: list[str]) -> None:
+        """Have the ids of all ``pieces`` in the young generation."""
+        if len(self.young) >= GENERATION:
+            self.old, self.young = self.young, {}
+        young, old, new = self.young, self.old, []
+        for piece in set(pieces):
+            if piece not in young:
                 ids = old.get(piece)
                 if ids is None:
-                    ids = tuple(self.merge(piece.encode()))
-                if len(piece) <= 64:
-                    if len(young) >= GENERATION:
-                        self.old = old = young
-                        self.young = young = {}
+                    new.append(piece)
+                else:
                     young[piece] = ids
-            extend(ids)
-        return out
+        young.update(zip(new, self.merge([p.encode() for p in new]), strict=True))
+
+    def encode_all(self, texts: list[str]) -> Iterator[list[int]]:
+        """Token ids of each text; about PIECES pre-tokens are looked up together."""
+        held: list[list[str]] = []
+        number = 0
+
+        def flush() -> Iterator[list[int]]:
+            self._learn(list(chain.from_iterable(held)))
+            find = self.young.__getitem__
+            for pieces in held:
+                yield list(chain.from_iterable(map(find, pieces)))
+            for piece in {p for pieces in held for p in pieces if len(p) > 64}:
+                self.young.pop(piece, None)
+
+        for text in texts:
+            held.append(self.pieces(text))
+            number += len(held[-1])
+            if number >= PIECES:
+                yield from flush()
+                held, number = [], 0
+        yield from flush()
+
+    def encode(self, text: str) -> list[int]:
+        return next(self.encode_all([text]))
 
     def decode(self, ids: list[int]) -> bytes:
         return b"".join(map(self.tokens.__getitem__, ids))
@@ -156,8 +197,7 @@ def _digest_rows(shared, pattern: str) -> Callable[[Iterator[pa.RecordBatch]], I
         for batch in batches:
             codec = codec or _codec(shared.value, pattern)
             n, ids_sha, back_sha = [], [], []
-            for text in batch.column("text"):
-                ids = codec.encode(text.as_py() or "")
+            for ids in codec.encode_all([t or "" for t in batch.column("text").to_pylist()]):
                 n.append(len(ids))
                 ids_sha.append(hashlib.sha256(codec.joined(ids).encode()).hexdigest())
                 back_sha.append(hashlib.sha256(codec.decode(ids)).hexdigest())
@@ -171,7 +211,7 @@ def _id_rows(shared, pattern: str) -> Callable[[Iterator[pa.RecordBatch]], Itera
         codec = None
         for batch in batches:
             codec = codec or _codec(shared.value, pattern)
-            ids = pa.array([codec.encode(text.as_py() or "") for text in batch.column("text")], pa.list_(pa.int32()))
+            ids = pa.array(codec.encode_all([t or "" for t in batch.column("text").to_pylist()]), pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(batch.num_columns - 1)), ids], [*batch.schema.names[:-1], "ids"])
 
     return rows
