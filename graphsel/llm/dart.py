@@ -30,6 +30,7 @@ from pyspark.sql import functions as F
 
 from graphsel.llm.columns import word_list
 from graphsel.llm.components import connected_components
+from graphsel.llm.sieve import sieve
 from graphsel.runtime import materialize, table
 
 SHINGLE, LEAST = 5, 0.8
@@ -39,8 +40,6 @@ DARTS = COORDINATES * (float(np.log(COORDINATES)) + 2)
 _U = np.uint64
 #: Words handled at once in a Python worker.
 PIECE = 400_000
-#: Fixed size of the bitmap of ids whose texts are compared (an eighth of it in bytes).
-BITMAP_BITS = 1 << 24
 #: Words in a block of a cluster that stars leave open, and items of a block compared at once.
 BLOCK, ITEMS = 200_000, 4096
 
@@ -190,22 +189,6 @@ def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return rows.mapInArrow(_similarity, f"a {kind}, b {kind}, similarity double").where(F.col("similarity") >= LEAST)
 
 
-def _only_named(body: DataFrame, named: DataFrame) -> DataFrame:
-    """Rows of ``body`` whose id is in ``named``, without shuffling the texts of most others.
-
-    A bitmap of fixed size over hashed ids (``BITMAP_BITS``, an eighth in bytes) is broadcast and drops
-    texts where they are read; what it lets through by chance the exact semi-join drops.
-    """
-    place = F.pmod(F.xxhash64("n"), F.lit(BITMAP_BITS))
-    pages = named.groupBy(F.bitmap_bucket_number(place).alias("page")).agg(F.bitmap_construct_agg(F.bitmap_bit_position(place)).alias("bits"))
-    spot = F.pmod(F.xxhash64("id"), F.lit(BITMAP_BITS))
-    marked = body.withColumn("page_of", F.bitmap_bucket_number(spot)).withColumn("bit", F.bitmap_bit_position(spot))
-    marked = marked.join(F.broadcast(pages), F.col("page_of") == F.col("page"))
-    octet = F.conv(F.hex(F.substring(F.col("bits"), (F.floor(F.col("bit") / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
-    marked = marked.where(F.call_function("getbit", octet, F.pmod("bit", F.lit(8)).cast("int")) == 1).select("id", "text")
-    return marked.join(named, F.col("id") == F.col("n"), "left_semi").select("id", "text").distinct()
-
-
 def _compare(key: tuple, rows: pa.Table) -> pa.Table:
     """All links between the texts of two blocks of a cluster, as edges to the smallest id they lead to.
 
@@ -306,7 +289,8 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
     linked = materialize(bands.join(buckets, F.col("band") == F.col("in_band")).select("band", "id", "head"), "dart-buckets")
     pairs = materialize(linked.where("id <> head").select(F.col("head").alias("a"), F.col("id").alias("b")).distinct(), "dart-stars")
     named = linked.select(F.col("id").alias("n")).distinct()
-    texts = materialize(_only_named(body, named), "dart-texts")
+    maybe, _ = sieve(body, F.col("id"), named, F.col("n"))
+    texts = materialize(maybe.join(named, F.col("id") == F.col("n"), "left_semi").distinct(), "dart-texts")
     links = materialize(_verified(pairs, texts), "dart-links").select("a", "b")
     links = links.union(_settled(links, linked.select("band", "id").distinct(), texts))
     comp = connected_components(links).select(F.col("node").alias("of"), "component")
