@@ -20,6 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphsel.llm.sieve import sieve
 from graphsel.llm.units import row_key
 from graphsel.runtime import materialize, table
 
@@ -60,14 +61,16 @@ def repeated_chunks(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
 def without_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with ``text`` less its removed lines, and ``removed_lines``: array<struct<first_line,n_lines>> of the original."""
     gone = repeated_chunks(docs, doc_id, text).groupBy(F.col("id").alias("__id"), F.col("row").alias("__row"))
-    gone = gone.agg(F.sort_array(F.collect_set(F.struct("first_line", "n_lines"))).alias("removed_lines"))
+    gone = materialize(gone.agg(F.sort_array(F.collect_set(F.struct("first_line", "n_lines"))).alias("removed_lines")), "chunks-gone")
     keyed = docs.withColumn("__key", row_key(doc_id, text))
-    out = keyed.join(gone, (F.col("__key") == F.col("__row")) & F.col(doc_id).eqNullSafe(F.col("__id")), "left")
+    maybe, others = sieve(keyed, F.col("__key"), gone, F.col("__row"))
+    out = maybe.join(gone, (F.col("__key") == F.col("__row")) & F.col(doc_id).eqNullSafe(F.col("__id")), "left").select(*docs.columns, "removed_lines")
+    out = out.unionByName(others.select(*docs.columns, F.lit(None).cast(dict(gone.dtypes)["removed_lines"]).alias("removed_lines")))
     out = out.withColumn("__lines", F.when(F.col("removed_lines").isNotNull(), _lines(text)))
     froms = F.concat(F.array(F.lit(0)), F.transform("removed_lines", lambda s: s.first_line + s.n_lines))
     upto = F.concat(F.transform("removed_lines", lambda s: s.first_line), F.array(F.size("__lines")))
     left = F.array_join(F.flatten(F.zip_with(froms, upto, lambda a, b: F.slice("__lines", a + 1, b - a))), "\n")
-    return out.withColumn(text, F.when(F.col("removed_lines").isNull(), F.col(text)).otherwise(left)).drop("__key", "__id", "__row", "__lines")
+    return out.withColumn(text, F.when(F.col("removed_lines").isNull(), F.col(text)).otherwise(left)).drop("__lines")
 
 
 def op9_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
