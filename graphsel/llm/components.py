@@ -1,4 +1,4 @@
-"""Connected components of links by minimum labels with pointer jumping; nothing goes to the driver but a count."""
+"""Connected components of links by contraction; nothing goes to the driver but whether links are left."""
 
 from __future__ import annotations
 
@@ -11,21 +11,30 @@ from graphsel.runtime import materialize
 def connected_components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """``node, component`` for every node of ``links``; the component is its smallest node.
 
-    Each round offers a node the labels of its neighbours (smallest first, summed before the
-    exchange) and then the label of its label, so the rounds grow with the logarithm of the longest
-    chain in practice. Nodes with very many links are split by the adaptive skew join.
+    Each round maps a node to the smallest of itself and its neighbours, and follows that map twice
+    more; then links are drawn between what their ends map to, and those inside one node are gone. A
+    star is done in one round, a chain in a number of rounds that grows with its logarithm. The smallest
+    node of a component always stays itself. Sums before the exchange and the adaptive skew join take
+    care of nodes with very many links.
     """
-    both = links.select(F.col(a).alias("node"), F.col(b).alias("other")).where("node <> other")
-    both = materialize(both.union(both.select("other", "node")).distinct(), "links")
-    labels = materialize(both.groupBy("node").agg(F.least("node", F.min("other")).alias("component")), "labels")
+    ends = links.select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b"))
+    left = materialize(ends.where("a <> b").distinct(), "links")
+    out: DataFrame | None = None
     while True:
-        known = labels.select(F.col("node").alias("other"), F.col("component").alias("offer"))
-        offers = both.join(known, "other").select("node", "offer").groupBy("node").agg(F.min("offer").alias("offer"))
-        moved = labels.join(offers, "node").select("node", F.col("component").alias("was"), F.least("component", "offer").alias("component"))
-        moved = materialize(moved, "labels")
-        jump = moved.select(F.col("node").alias("at"), F.col("component").alias("next"))
-        jumped = moved.join(jump, F.col("component") == F.col("at"), "left")
-        labels = materialize(jumped.select("node", "was", F.least("component", F.coalesce("next", "component")).alias("component")), "labels")
-        if labels.where("was <> component").isEmpty():
-            return labels.select("node", "component")
-        labels = labels.select("node", "component")
+        both = left.select(F.col("a").alias("node"), F.col("b").alias("other")).union(left.select("b", "a"))
+        labels = both.groupBy("node").agg(F.min("other").alias("low")).select("node", F.least("node", "low").alias("component"))
+        for _ in range(2):
+            labels = materialize(labels, "labels")
+            step = labels.select(F.col("node").alias("at"), F.col("component").alias("to"))
+            labels = labels.join(step, F.col("component") == F.col("at")).select("node", F.col("to").alias("component"))
+        labels = materialize(labels, "labels")
+        ta, tb = labels.toDF("na", "la"), labels.toDF("nb", "lb")
+        drawn = left.join(ta, F.col("a") == F.col("na")).join(tb, F.col("b") == F.col("nb")).where("la <> lb")
+        if out is None:
+            out = labels
+        else:
+            step = labels.select(F.col("node").alias("at"), F.col("component").alias("to"))
+            out = materialize(out.join(step, F.col("component") == F.col("at"), "left").select("node", F.coalesce("to", "component").alias("component")), "labels")
+        left = materialize(drawn.select(F.least("la", "lb").alias("a"), F.greatest("la", "lb").alias("b")).distinct(), "links")
+        if left.isEmpty():
+            return out
