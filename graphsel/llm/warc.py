@@ -30,6 +30,7 @@ from pyarrow import fs
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphsel.llm.sieve import sieve
 from graphsel.runtime import materialize, shared_dir, table
 
 ROLL = 32 << 20
@@ -156,8 +157,10 @@ def write_archives(pages: DataFrame, folder: str, least_bytes: int = 0, roll: in
     total = keyed.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
     cuts = _cuts(rows, max(1, min(SHARDS_MOST, -(-total // SHARD_BYTES))))
     first = keyed.where(F.col("size") >= least_bytes).groupBy("key").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select(F.col("key").alias("of"), "first")
-    rows = rows.withColumn("key", F.unhex(F.sha2("payload", 256))).join(first, F.col("key") == F.col("of"), "left")
-    revisit = F.coalesce(F.col("first") != F.coalesce("page_id", F.lit(None).cast("long")), F.col("first").isNotNull() & F.col("page_id").isNull())
+    first = materialize(first, "warc-first")
+    maybe, others = sieve(rows.withColumn("key", F.unhex(F.sha2("payload", 256))), F.col("key"), first, F.col("of"))
+    rows = maybe.join(first, F.col("key") == F.col("of"), "left").drop("of").unionByName(others.withColumn("first", F.lit(None).cast("long")))
+    revisit = F.col("first").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("first"))
     rows = rows.select(_shard(cuts).alias("shard"), "page_id", "url", F.when(revisit, F.col("first")).alias("first"), revisit.alias("revisit"), "payload")
     rows = rows.repartition(len(cuts) + 1, "shard").sortWithinPartitions("shard", F.col("page_id").asc_nulls_last(), "url", "payload")
     written = materialize(rows.mapInArrow(_write(folder, roll, level), "shard int, number int, temp string, file string, bytes bigint, records bigint"), "warc-written")
