@@ -27,8 +27,8 @@ from pyspark.sql import functions as F
 
 from graphsel.runtime import table
 
-#: Pre-tokens kept per generation in a Python worker, and looked up together.
-GENERATION, PIECES = 250_000, 20_000
+#: Pre-tokens kept per generation in a Python worker, looked up together, and characters of those that are not kept.
+GENERATION, PIECES, LONG = 500_000, 20_000, 64
 _LOW = 8
 _MASK = (1 << _LOW) - 1
 
@@ -42,19 +42,24 @@ class Codec:
             raise ValueError("the rank file lacks single bytes")
         self.tokens = {r: t for t, r in self.ranks.items()}
         self.names = {r: str(r) for r in self.tokens}
+        self.single = [bytes([b]) for b in range(256)]
+        self.double = [self.ranks.get(bytes([a, b]), -1) for a in range(256) for b in range(256)]
+        self.groups = (max(self.tokens) >> _LOW) + 1
         self.pieces = regex.compile(pattern).findall
         self.young: dict[str, tuple[int, ...]] = {}
         self.old: dict[str, tuple[int, ...]] = {}
 
     def merge(self, pieces: list[bytes]) -> list[tuple[int, ...]]:
         """Token ids of each pre-token; all of them share one queue, as no pair spans two."""
-        ranks = self.ranks
+        ranks, single, double = self.ranks, self.single, self.double
         get = ranks.get
         text = b"".join(pieces)
-        parts: list[bytes | None] = [text[k : k + 1] for k in range(len(text))]
-        after, before = list(range(1, len(text) + 1)), list(range(-1, len(text) - 1))
+        size = len(text)
+        parts: list[bytes | None] = [single[b] for b in text]
+        after, before = list(range(1, size + 1)), list(range(-1, size - 1))
         buckets: dict[int, list[int]] = {}
-        lower: dict[int, int] = {}
+        bucket_of = buckets.get
+        lower = [0] * self.groups
         upper = 0
         starts, at = [], 0
         for piece in pieces:
@@ -65,17 +70,24 @@ class Codec:
                 parts[at] = piece
                 after[at] = -1
             else:
-                for k in range(at, end - 1):
-                    r = get(text[k : k + 2])
-                    if r is not None:
-                        if r in buckets:
-                            buckets[r].append(k)
-                        else:
+                x = piece[0]
+                k = at
+                for y in piece[1:]:
+                    r = double[x << 8 | y]
+                    if r >= 0:
+                        bucket = bucket_of(r)
+                        if bucket is None:
                             buckets[r] = [k]
-                            b = r >> _LOW
-                            lower[b] = lower.get(b, 0) | 1 << (r & _MASK)
-                            upper |= 1 << b
+                        else:
+                            bucket.append(k)
+                    x = y
+                    k += 1
             at = end
+        for r in buckets:
+            lower[r >> _LOW] |= 1 << (r & _MASK)
+        for b, bits in enumerate(lower):
+            if bits:
+                upper |= 1 << b
         while upper:
             b = (upper & -upper).bit_length() - 1
             bits = lower[b]
@@ -84,7 +96,9 @@ class Codec:
             lower[b] = bits = bits & (bits - 1)
             if not bits:
                 upper &= upper - 1
-            bucket.sort()
+            if len(bucket) > 1:
+                bucket.sort()
+            least = rank
             for turn, k in enumerate(bucket):
                 left, j = parts[k], after[k]
                 if left is None or j < 0:
@@ -94,36 +108,40 @@ class Codec:
                     continue
                 parts[k], parts[j] = joined, None
                 j = after[k] = after[j]
-                least = rank
                 if j >= 0:
                     before[j] = k
                     r = get(joined + parts[j])
                     if r is not None:
-                        least = r if r < least else least
-                        if r in buckets:
-                            buckets[r].append(k)
-                        else:
+                        found = bucket_of(r)
+                        if found is None:
                             buckets[r] = [k]
                             b = r >> _LOW
-                            lower[b] = lower.get(b, 0) | 1 << (r & _MASK)
+                            lower[b] |= 1 << (r & _MASK)
                             upper |= 1 << b
+                        else:
+                            found.append(k)
+                        if r < least:
+                            least = r
                 i = before[k]
                 if i >= 0:
                     r = get(parts[i] + joined)
                     if r is not None:
-                        least = r if r < least else least
-                        if r in buckets:
-                            buckets[r].append(i)
-                        else:
+                        found = bucket_of(r)
+                        if found is None:
                             buckets[r] = [i]
                             b = r >> _LOW
-                            lower[b] = lower.get(b, 0) | 1 << (r & _MASK)
+                            lower[b] |= 1 << (r & _MASK)
                             upper |= 1 << b
-                if least < rank and turn + 1 < len(bucket):  # a lower rank has come up: it goes first
-                    buckets[rank] = bucket[turn + 1 :]
-                    b = rank >> _LOW
-                    lower[b] = lower.get(b, 0) | 1 << (rank & _MASK)
-                    upper |= 1 << b
+                        else:
+                            found.append(i)
+                        if r < least:
+                            least = r
+                if least < rank:  # a lower rank has come up: it goes first
+                    if turn + 1 < len(bucket):
+                        buckets[rank] = bucket[turn + 1 :]
+                        b = rank >> _LOW
+                        lower[b] |= 1 << (rank & _MASK)
+                        upper |= 1 << b
                     break
         out = []
         for k in starts:
@@ -134,19 +152,19 @@ class Codec:
             out.append(tuple(ids))
         return out
 
-    def _learn(self, pieces: list[str]) -> None:
-        """Have the ids of all ``pieces`` in the young generation."""
+    def _learn(self, pieces: set[str]) -> list[str]:
+        """Have the ids of all ``pieces`` in the young generation; returns those that are too long to stay there."""
         if len(self.young) >= GENERATION:
             self.old, self.young = self.young, {}
         young, old, new = self.young, self.old, []
-        for piece in set(pieces):
-            if piece not in young:
-                ids = old.get(piece)
-                if ids is None:
-                    new.append(piece)
-                else:
-                    young[piece] = ids
+        for piece in pieces.difference(young):
+            ids = old.get(piece)
+            if ids is None:
+                new.append(piece)
+            else:
+                young[piece] = ids
         young.update(zip(new, self.merge([p.encode() for p in new]), strict=True))
+        return [p for p in new if len(p) > LONG]
 
     def encode_all(self, texts: list[str]) -> Iterator[list[int]]:
         """Token ids of each text; about PIECES pre-tokens are looked up together."""
@@ -154,12 +172,12 @@ class Codec:
         number = 0
 
         def flush() -> Iterator[list[int]]:
-            self._learn(list(chain.from_iterable(held)))
+            long = self._learn(set().union(*held))
             find = self.young.__getitem__
             for pieces in held:
                 yield list(chain.from_iterable(map(find, pieces)))
-            for piece in {p for pieces in held for p in pieces if len(p) > 64}:
-                self.young.pop(piece, None)
+            for piece in long:
+                del self.young[piece]
 
         for text in texts:
             held.append(self.pieces(text))
