@@ -36,6 +36,8 @@ class Factor:
     def keep(self, names: tuple[str, ...]) -> Factor:
         """All other variables summed out."""
         names = tuple(v for v in names if v in self.names)
+        if not names:
+            return Factor((), np.zeros((1, 0), np.int64), self.values.sum(keepdims=True))
         states = self.states[:, [self.names.index(v) for v in names]]
         unique, at = np.unique(states, axis=0, return_inverse=True)
         return Factor(names, unique.reshape(-1, len(names)), np.bincount(at.reshape(-1), self.values, len(unique)) if len(states) else np.zeros(0))

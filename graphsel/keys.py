@@ -2,10 +2,5 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
-
-from graphsel.catalog import ORACLES, QUERIES, layers  # noqa: F401
-
-
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+from graphsel.catalog import ORACLES, QUERIES, estimates, layers  # noqa: F401
+from graphsel.catalog.estimates import flagship  # noqa: F401

@@ -53,8 +53,11 @@ def exact_count(graph: Graph, q: Query) -> DataFrame:
     return bindings(graph, q).agg(F.count("*").alias("cnt"))
 
 
-def to_sql(q: Query, words: str = "grams") -> str:
-    """The query in SQL over views ``class_edges``, ``rel_edges`` and a bag of words ``grams(a, s, gram)``; relations by key only."""
+TEXT_ATTRIBUTES = frozenset({"text", "title", "name"})
+
+
+def to_sql(q: Query, text_attributes: frozenset[str] = TEXT_ATTRIBUTES) -> str:
+    """The query in SQL over views ``class_edges``, ``rel_edges`` and a bag of words ``grams(a, s, gram)``; words of texts are lower case."""
     terms, conditions, at = [], [], {}
 
     def bind(var: str, column: str) -> None:
@@ -77,7 +80,7 @@ def to_sql(q: Query, words: str = "grams") -> str:
             else:
                 bind(p.obj, f"r{k}.t")
         elif p.word is not None:
-            terms.append(f"{words} g{k}")
-            conditions.append(f"g{k}.a = '{p.attr}' AND g{k}.gram = '{p.word.lower() if words == 'grams' else p.word}'")
+            terms.append(f"grams g{k}")
+            conditions.append(f"g{k}.a = '{p.attr}' AND g{k}.gram = '{p.word.lower() if p.attr in text_attributes else p.word}'")
             bind(p.var, f"g{k}.s")
     return f"SELECT CAST(count(*) AS BIGINT) AS cnt FROM {', '.join(terms)} WHERE {' AND '.join(conditions)}"
