@@ -84,17 +84,17 @@ class Model:
             self.edges.append((len(steps), flat))
 
     def dense(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Table of ``2 * SYMBOLS * next + left the sample``, the first cell of each language, and symbols by code point."""
+        """Table of ``2 * SYMBOLS * next + left the sample``, the cell where each language starts, and symbols by code point."""
         base, cells = [], []
         for n, e in self.edges:
             at = sum(len(c) for c in cells)
-            t = np.zeros((n, SYMBOLS), np.int64)
-            root = np.zeros(SYMBOLS, np.int64)
+            t = np.zeros((n + 1, SYMBOLS), np.int64)  # the last state stands after a character that the sample lacks, and at the start
+            root = np.full(SYMBOLS, n, np.int64)
             own = e[e[:, 0] == 0]
             root[own[:, 1]] = own[:, 2]
             t[:] = ((at + root * SYMBOLS) << 1) | 1
             t[e[:, 0], e[:, 1]] = (at + e[:, 2].astype(np.int64) * SYMBOLS) << 1
-            base.append(at)
+            base.append(at + n * SYMBOLS)
             cells.append(t.reshape(-1).astype(np.int32))
         points = np.full(0x110001, SYMBOLS - 1, np.uint8)
         for p, s in self.symbols.items():
@@ -119,7 +119,7 @@ def phrases(codes: np.ndarray, starts: np.ndarray, dense: tuple[np.ndarray, np.n
         own = order[k : k + LANES]
         rest, from_ = size[own], at[own]
         state = np.repeat(base[:, None], len(own), 1)
-        count = np.ones((len(base), len(own)), np.int32)
+        count = np.zeros((len(base), len(own)), np.int32)
         grid = np.ascontiguousarray(symbols[from_[:, None] + np.arange(rest[0])].T)
         live = np.searchsorted(-rest, -np.arange(rest[0]), "left")
         for step in range(rest[0]):
