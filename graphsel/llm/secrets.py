@@ -33,7 +33,7 @@ LEAST_VALUE = 12
 RUN = r"[A-Za-z0-9+/_=-]{16,}"
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
 SIDE = len(ALPHABET) + 1
-THRESHOLD = 0.5
+THRESHOLD = 0.0
 #: Bounds of the labelled samples: random strings made, and documents (first by hash of their id) whose words are ordinary.
 RANDOM_SAMPLE, ORDINARY_SAMPLE = 4096, 2000
 
