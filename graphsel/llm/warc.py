@@ -24,6 +24,7 @@ import re
 import uuid
 import zlib
 from collections.abc import Callable, Iterator
+from itertools import chain
 
 import pyarrow as pa
 from pyarrow import fs
@@ -36,6 +37,8 @@ from graphsel.runtime import materialize, shared_dir, table
 ROLL = 32 << 20
 SHARD_BYTES, SHARDS_MOST, CUT_SAMPLE = 8 << 20, 8192, 50_000
 LEVEL = 6
+#: Records that a writer turns into Python objects at once.
+ROWS = 128
 DATE = "1970-01-01T00:00:00Z"
 _PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
@@ -99,7 +102,7 @@ def _write(folder: str, roll: int, level: int) -> Callable[[Iterator[pa.RecordBa
             done.append((shard, number, temp, f"part-{shard:05d}-{number:05d}.warc.gz", size, count))
 
         for batch in batches:
-            for r in batch.to_pylist():
+            for r in chain.from_iterable(batch.slice(k, ROWS).to_pylist() for k in range(0, batch.num_rows, ROWS)):
                 if out and (r["shard"] != shard or size >= roll):
                     close()
                     out = None
