@@ -73,15 +73,21 @@ def gamma(q: Query, net: Network) -> float:
     return out
 
 
+def _edge(p: RelP, q: Query, net: Network) -> float:
+    """Probability of a relation between two bindings: edges over pairs, by how likely the variables' classes are at its ends."""
+    ends = net.lift(net.context(q, p.var), "source", p.rel) * net.lift(net.context(q, p.obj), "target", p.rel)
+    return min(1.0, net.edges.get(p.rel, (0, 0, 0))[0] / (float(net.n) * net.n) * ends)
+
+
 def _others(q: Query, net: Network) -> float:
     """Relations to a constant and attributes bound to any value, which the network has no node for."""
     out = 1.0
     for p in q.preds:
         if isinstance(p, RelP) and p.const:
             n, _, targets = net.edges.get(p.rel, (0, 0, 1))
-            out *= n / (net.n * max(1, targets))
+            out *= n / (net.n * max(1, targets)) * net.lift(net.context(q, p.var), "source", p.rel)
         elif isinstance(p, StrP) and p.word is None:
-            out *= sum(m for m, _ in net.one.get(f"a:{p.attr}", {}).values()) / net.n
+            out *= sum(m for m, _ in net.one.get(f"a:{p.attr}", {}).values()) / net.n * net.lift(net.context(q, p.var), "attr", p.attr)
     return out
 
 
@@ -90,7 +96,7 @@ def network(q: Query, net: Network, own: Own = "mixture", side: Literal["prefix"
     prob, _, steps = fx.run(ground(q, net, known, own).factors)
     prob *= _others(q, net)
     for p in missing:
-        prob *= min(1.0, left_backoff(p.word.lower() if p.attr in net.text else p.word, p.attr, net, side))
+        prob *= min(1.0, left_backoff(p.word.lower() if p.attr in net.text else p.word, p.attr, net, side) * net.lift(net.context(q, p.var), "attr", p.attr))
     g = gamma(q, net)
     bound = upper_bound(q, net)
     prob = min(1.0, max(0.0, prob))
@@ -98,7 +104,8 @@ def network(q: Query, net: Network, own: Own = "mixture", side: Literal["prefix"
 
 
 def independence(q: Query, net: Network, side: Literal["prefix", "postfix", "both"] = "both") -> Estimate:
-    """Every predicate by itself: class and relation histograms, one look-up in the synopsis per keyword."""
+    """Every predicate by itself: class and relation histograms, one look-up in the synopsis per keyword. A variable's class
+    tells how many of its entities have the attribute or relation at all, and no more."""
     bound, prob, steps, missed = upper_bound(q, net), _others(q, net), 0, 0
     for v in q.variables:
         classes = sorted(q.classes(v), key=lambda c: (net.unary(f"c:{c}", "T")[0], c))
@@ -107,11 +114,11 @@ def independence(q: Query, net: Network, side: Literal["prefix", "postfix", "bot
     for p in q.preds:
         steps += 1
         if isinstance(p, RelP) and not p.const:
-            prob *= net.edges.get(p.rel, (0, 0, 0))[0] / (float(net.n) * net.n)
+            prob *= _edge(p, q, net)
         elif isinstance(p, StrP) and p.word is not None:
             word = p.word.lower() if p.attr in net.text else p.word
             missed += word not in net.elements.get(p.attr, {})
-            prob *= min(1.0, left_backoff(word, p.attr, net, side))
+            prob *= min(1.0, left_backoff(word, p.attr, net, side) * net.lift(net.context(q, p.var), "attr", p.attr))
     return Estimate(bound, prob, 1.0, bound * prob, missed, steps)
 
 
@@ -120,12 +127,12 @@ def uniform(q: Query, net: Network) -> Estimate:
     bound, prob = upper_bound(q, net), _others(q, net)
     for p in q.preds:
         if isinstance(p, RelP) and not p.const:
-            prob *= net.edges.get(p.rel, (0, 0, 0))[0] / (float(net.n) * net.n)
+            prob *= _edge(p, q, net)
         elif isinstance(p, StrP) and p.word is not None:
             own = net.one.get(f"a:{p.attr}", {})
             grams = len(own) + net.bottom.get(p.attr, (0, 0.0))[0]
             mass = sum(m for x, (m, _) in own.items() if not x.startswith("⊥")) + net.bottom.get(p.attr, (0, 0.0))[1]
-            prob *= mass / max(1, grams) / net.n
+            prob *= mass / max(1, grams) / net.n * net.lift(net.context(q, p.var), "attr", p.attr)
     return Estimate(bound, prob, 1.0, bound * prob, 0, len(q.preds))
 
 
@@ -136,7 +143,7 @@ def join_independence(q: Query, net: Network) -> Estimate:
     prob = base.prob
     for p in q.preds:
         if isinstance(p, RelP) and not p.const:
-            prob *= net.edges.get(p.rel, (0, 0, 0))[0] / (float(net.n) * net.n)
+            prob *= _edge(p, q, net)
     bound = upper_bound(q, net)
     return Estimate(bound, prob, base.gamma, bound * prob * base.gamma, base.missed, base.steps)
 

@@ -9,9 +9,10 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphsel.graph.build import Graph, entities
+from graphsel.graph.build import Graph, entities, skeletons
 from graphsel.model import statistics as st
 from graphsel.model.structure import Structure, assert_acyclic, relation_parents, spanning_forest
+from graphsel.query.model import Query
 from graphsel.runtime import materialize
 
 #: Sums of a cell: count, and weighted by a hidden value on the first side, the second, and both.
@@ -30,6 +31,9 @@ class Network:
     counts: dict[str, dict[str, float]] = field(default_factory=dict)
     bottom: dict[str, tuple[int, float]] = field(default_factory=dict)
     text: set[str] = field(default_factory=set)
+    #: Entities in each skeleton, a (kind, label) with kind class, attr, source or target, and in a class (first) and another at once.
+    holders: dict[tuple[str, str], int] = field(default_factory=dict)
+    shared: dict[tuple[str, str, str, str], int] = field(default_factory=dict)
     seconds: dict[str, float] = field(default_factory=dict)
 
     def unary(self, t: str, x: str) -> tuple[float, float]:
@@ -42,6 +46,22 @@ class Network:
         m, w1, w2, w12 = self.two.get((child, parent), {}).get((cx, px), (0.0,) * 4)
         return m, w2, w1, w12
 
+    def presence(self, ctx: tuple[str, str], kind: str, label: str) -> float:
+        """Share of the context's entities that are in a skeleton."""
+        return self.shared.get((*ctx, kind, label), 0) / max(1, self.holders.get(ctx, 0))
+
+    def lift(self, ctx: tuple[str, str] | None, kind: str, label: str) -> float:
+        """How much more often the context's entities are in a skeleton than any entity is; 1 without a context."""
+        have = self.holders.get((kind, label), 0)
+        if not ctx or not have:
+            return 1.0
+        return self.presence(ctx, kind, label) / (have / self.n)
+
+    def context(self, q: Query, var: str) -> tuple[str, str] | None:
+        """What is known of a variable before its other predicates: its smallest class."""
+        classes = q.classes(var)
+        return ("class", min(classes, key=lambda c: (self.unary(f"c:{c}", "T")[0], c))) if classes else None
+
     def size_bytes(self) -> dict[str, int]:
         """Bytes by part: strings once, eight bytes a number."""
         return {
@@ -97,6 +117,11 @@ def learn(graph: Graph, bag: DataFrame, synopsis: DataFrame, mode: str = "iterat
         edges={r["r"]: (r["n"], r["ns"], r["nt"]) for r in ends_n},
     )
     _serve(net, graph, bag, synopsis)
+    own = skeletons(graph).select("kind", F.substring("tpl", 3, 1000).alias("label"), "e")
+    net.holders = {(r["kind"], r["label"]): r["n"] for r in own.groupBy("kind", "label").agg(F.count("*").alias("n")).collect()}
+    first = own.where("kind = 'class'").select(F.col("kind").alias("ck"), F.col("label").alias("cl"), F.col("e").alias("ce"))
+    both = first.join(own, F.col("ce") == F.col("e")).groupBy("ck", "cl", "kind", "label").agg(F.count("*").alias("n"))
+    net.shared = {(r["ck"], r["cl"], r["kind"], r["label"]): r["n"] for r in both.collect()}
     net.seconds = {"statistics": t1 - t0, "structure": t2 - t1, "parameters": time.perf_counter() - t2}
     return net
 
@@ -120,7 +145,7 @@ def save_model(spark: SparkSession, net: Network, path: str) -> None:
     spark.createDataFrame(rows, "part string, t1 string, t2 string, x1 string, x2 string, m double, w1 double, w2 double, w12 double").coalesce(1).write.mode("overwrite").parquet(f"{path}/cells")
     head = {
         "n": net.n, "parent": net.structure.parent, "relation": net.structure.relation, "deleted": net.structure.deleted, "edges": net.edges, "elements": net.elements, "counts": net.counts, "bottom": net.bottom, "text": sorted(net.text),
-        "weights": [[*k, w] for k, w in net.structure.weights.items()],
+        "weights": [[*k, w] for k, w in net.structure.weights.items()], "holders": [[*k, n] for k, n in net.holders.items()], "shared": [[*k, n] for k, n in net.shared.items()],
     }
     spark.createDataFrame([(json.dumps(head),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
@@ -128,7 +153,7 @@ def save_model(spark: SparkSession, net: Network, path: str) -> None:
 def load_model(spark: SparkSession, path: str) -> Network:
     head = json.loads(spark.read.text(f"{path}/manifest").first()[0])
     weights = {(a, b): w for a, b, w in head["weights"]}
-    net = Network(head["n"], Structure(head["parent"], {r: tuple(e) for r, e in head["relation"].items()}, weights, head["deleted"]), edges={r: tuple(e) for r, e in head["edges"].items()}, elements=head["elements"], counts=head["counts"], bottom={a: tuple(b) for a, b in head["bottom"].items()}, text=set(head["text"]))
+    net = Network(head["n"], Structure(head["parent"], {r: tuple(e) for r, e in head["relation"].items()}, weights, head["deleted"]), edges={r: tuple(e) for r, e in head["edges"].items()}, elements=head["elements"], counts=head["counts"], bottom={a: tuple(b) for a, b in head["bottom"].items()}, text=set(head["text"]), holders={tuple(k): n for *k, n in head["holders"]}, shared={tuple(k): n for *k, n in head["shared"]})
     for r in spark.read.parquet(f"{path}/cells").collect():
         if r["part"] == "one":
             net.one.setdefault(r["t1"], {})[r["x1"]] = (r["m"], r["w1"])
