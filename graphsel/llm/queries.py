@@ -13,6 +13,7 @@ from graphsel.llm.dart import op7_near_duplicates
 from graphsel.llm.fingerprints import op1_fingerprints
 from graphsel.llm.language import op10_language
 from graphsel.llm.mixing import op4_mixing
+from graphsel.llm.oracles import OP4, OP5
 from graphsel.llm.secrets import op3_secrets
 from graphsel.llm.units import op5_substrings
 from graphsel.llm.vectors import op2_vectors
@@ -32,4 +33,4 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "pipeline": corpus_pipeline.run,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {"op4_mixing": OP4, "op5_substrings": OP5}
