@@ -198,7 +198,7 @@ def estimates(s: SparkSession, d: str, **more) -> DataFrame:
     return ex.estimates(s, d, **more)
 
 
-key("me_by_query", "SELECT e AS exact, round(s, 6) AS sel, round(greatest(greatest(e, 1), greatest(s, 1)) / least(greatest(e, 1), greatest(s, 1)), 6) AS me FROM (VALUES (117, 15.0), (0, 25.4), (44, 42.5), (10, 0.0), (3, 3.0)) v(e, s)")(
+key("me_by_query", "SELECT e AS exact, round(s, 6) AS sel, round(greatest(greatest(e, 1), greatest(s, 1)) / least(greatest(e, 1), greatest(s, 1)), 6) AS me FROM (VALUES (117, 15.0::DOUBLE), (0, 25.4), (44, 42.5), (10, 0.0), (3, 3.0)) v(e, s)")(
     lambda s, d: s.createDataFrame([(117, 15.0), (0, 25.4), (44, 42.5), (10, 0.0), (3, 3.0)], "exact int, sel double").withColumn("me", F.round(me(F.col("exact"), F.col("sel")), 6))
 )
 key("me_workload")(lambda s, d: estimates(s, d, kinds=("docs", "star"), synopses=("topk",), sizes=(100,)))
