@@ -34,8 +34,9 @@ RUN = r"[A-Za-z0-9+/_=-]{16,}"
 ALPHABET = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789+/_=-"
 SIDE = len(ALPHABET) + 1
 THRESHOLD = 0.0
-#: Bounds of the labelled samples: random strings made, and documents (first by hash of their id) whose words are ordinary.
-RANDOM_SAMPLE, ORDINARY_SAMPLE = 4096, 2000
+#: Bounds of the labelled samples: random strings made, documents whose words are ordinary (of each slot of hashes the first), and
+#: characters of each of these.
+RANDOM_SAMPLE, ORDINARY_SAMPLE, ORDINARY_CHARS = 4096, 2000, 2000
 
 
 def matches(text: Column, pattern: str) -> Column:
@@ -64,7 +65,8 @@ def train(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> list[f
     """Log-likelihood ratios (random over ordinary) of all ``SIDE**2`` transitions, each model smoothed by one."""
     seeds = docs.sparkSession.range(RANDOM_SAMPLE).select(F.unhex(F.sha2(F.concat(F.lit("random"), "id").cast("binary"), 256)).alias("b"))
     random = seeds.select(F.explode(F.array(F.base64("b"), F.lower(F.hex("b")))).alias("s"))
-    sample = docs.select(F.col(doc_id).alias("i"), F.coalesce(F.col(text), F.lit("")).alias("t")).orderBy(F.xxhash64("i"), "t").limit(ORDINARY_SAMPLE)
+    hashed = docs.select(F.xxhash64(F.col(doc_id), F.col(text)).alias("h"), F.substring(F.coalesce(F.col(text), F.lit("")), 1, ORDINARY_CHARS).alias("t"))
+    sample = hashed.groupBy(F.pmod("h", F.lit(ORDINARY_SAMPLE)).alias("slot")).agg(F.min(F.struct("h", "t")).alias("first")).select("first.t")
     found = sample.select(F.regexp_extract_all("t", F.lit("[A-Za-z]{2,}"), F.lit(0)).alias("w")).where(F.size("w") > 0)
     forms = [F.lower("s"), F.initcap("s"), F.concat(F.lower("s"), F.lit("_"), F.lower("r")), F.concat(F.lower("s"), F.initcap("r")), F.concat(F.lower("s"), F.lit("-"), F.lower("r")), F.upper("s")]
     pairs = found.select(F.explode(F.arrays_zip(F.col("w").alias("s"), F.slice("w", F.lit(2), F.size("w")).alias("r"))).alias("p")).select("p.s", F.coalesce("p.r", F.lit("")).alias("r"))
