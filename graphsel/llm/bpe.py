@@ -28,7 +28,9 @@ from pyspark.sql import functions as F
 from graphsel.runtime import table
 
 #: Pre-tokens kept per generation in a Python worker, looked up together, and characters of those that are not kept.
-GENERATION, PIECES, LONG = 500_000, 20_000, 64
+GENERATION, PIECES, LONG = 200_000, 20_000, 64
+#: Rows of a batch that are turned into Python objects at once.
+ROWS = 256
 _LOW = 8
 _MASK = (1 << _LOW) - 1
 
@@ -200,6 +202,12 @@ class Codec:
 _CODECS: dict[str, Codec] = {}
 
 
+def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    for batch in batches:
+        for k in range(0, batch.num_rows, ROWS):
+            yield batch.slice(k, ROWS)
+
+
 def _codec(ranks_file: bytes, pattern: str) -> Codec:
     """One per worker process and rank file."""
     key = hashlib.sha256(ranks_file + pattern.encode()).hexdigest()
@@ -212,7 +220,7 @@ def _codec(ranks_file: bytes, pattern: str) -> Codec:
 def _digest_rows(shared, pattern: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = None
-        for batch in batches:
+        for batch in _slices(batches):
             codec = codec or _codec(shared.value, pattern)
             n, ids_sha, back_sha = [], [], []
             for ids in codec.encode_all([t or "" for t in batch.column("text").to_pylist()]):
@@ -227,7 +235,7 @@ def _digest_rows(shared, pattern: str) -> Callable[[Iterator[pa.RecordBatch]], I
 def _id_rows(shared, pattern: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         codec = None
-        for batch in batches:
+        for batch in _slices(batches):
             codec = codec or _codec(shared.value, pattern)
             ids = pa.array(codec.encode_all([t or "" for t in batch.column("text").to_pylist()]), pa.list_(pa.int32()))
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(batch.num_columns - 1)), ids], [*batch.schema.names[:-1], "ids"])
@@ -237,7 +245,7 @@ def _id_rows(shared, pattern: str) -> Callable[[Iterator[pa.RecordBatch]], Itera
 
 def _text_rows(shared, pattern: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _slices(batches):
             codec = _codec(shared.value, pattern)
             text = pa.array([codec.decode(ids.as_py() or []).decode("utf-8", "replace") for ids in batch.column("ids")], pa.string())
             yield pa.RecordBatch.from_arrays([*(batch.column(k) for k in range(batch.num_columns - 1)), text], [*batch.schema.names[:-1], "text"])
