@@ -162,19 +162,21 @@ q("agg_cms", None)(lambda s, d: _words(s, d).agg(F.length(F.count_min_sketch("w"
 q("agg_approx_percentile", None)(lambda s, d: T(s, d, "orders").agg(F.percentile_approx("o_totalprice", 0.5, 10000).alias("approx"), F.percentile("o_totalprice", F.lit(0.5)).alias("exact")))
 
 # windows
-_BY = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+def _by():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
 _OB = "OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey"
-for _name, _sqlf, _col in (
-    ("row_number", "CAST(row_number() {} AS INTEGER)", F.row_number()), ("ntile", "CAST(ntile(3) {} AS INTEGER)", F.ntile(3)), ("percent_rank", "percent_rank() {}", F.percent_rank()), ("cume_dist", "cume_dist() {}", F.cume_dist()),
-    ("running_sum", "round(sum(o_totalprice) {}, 2)", None),
+for _name, _sqlf, _make in (
+    ("row_number", "CAST(row_number() {} AS INTEGER)", lambda: F.row_number().over(_by())), ("ntile", "CAST(ntile(3) {} AS INTEGER)", lambda: F.ntile(3).over(_by())), ("percent_rank", "percent_rank() {}", lambda: F.percent_rank().over(_by())), ("cume_dist", "cume_dist() {}", lambda: F.cume_dist().over(_by())),
+    ("running_sum", "round(sum(o_totalprice) {}, 2)", lambda: F.round(F.sum("o_totalprice").over(_by()), 2)),
 ):
-    q(f"win_{_name}", f"SELECT o_orderkey, {_sqlf.format(_OB + ')')} AS x FROM orders")(lambda s, d, c=_col: T(s, d, "orders").select("o_orderkey", (F.round(F.sum("o_totalprice").over(_BY), 2) if c is None else c.over(_BY)).alias("x")))
-_BYS = Window.partitionBy("o_custkey").orderBy("o_orderstatus")
-for _name, _col in (("rank", F.rank()), ("dense_rank", F.dense_rank())):
-    q(f"win_{_name}", f"SELECT o_orderkey, CAST({_name}() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS INTEGER) AS x FROM orders")(lambda s, d, c=_col: T(s, d, "orders").select("o_orderkey", c.over(_BYS).alias("x")))
-q("win_lag_lead", f"SELECT o_orderkey, lag(o_orderkey) {_OB}) AS before, lead(o_orderkey) {_OB}) AS after FROM orders")(lambda s, d: T(s, d, "orders").select("o_orderkey", F.lag("o_orderkey").over(_BY).alias("before"), F.lead("o_orderkey").over(_BY).alias("after")))
-q("win_first_last", f"SELECT o_orderkey, first_value(o_orderkey) {_OB}) AS first, last_value(o_orderkey) {_OB} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last FROM orders")(lambda s, d: T(s, d, "orders").select("o_orderkey", F.first("o_orderkey").over(_BY).alias("first"), F.last("o_orderkey").over(_BY.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("last")))
-q("win_rows_frame", f"SELECT o_orderkey, round(avg(o_totalprice) {_OB} ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS x FROM orders")(lambda s, d: T(s, d, "orders").select("o_orderkey", F.round(F.avg("o_totalprice").over(_BY.rowsBetween(-2, 0)), 4).alias("x")))
+    q(f"win_{_name}", f"SELECT o_orderkey, {_sqlf.format(_OB + ')')} AS x FROM orders")(lambda s, d, c=_make: T(s, d, "orders").select("o_orderkey", c().alias("x")))
+for _name in ("rank", "dense_rank"):
+    q(f"win_{_name}", f"SELECT o_orderkey, CAST({_name}() OVER (PARTITION BY o_custkey ORDER BY o_orderstatus) AS INTEGER) AS x FROM orders")(lambda s, d, c=_name: T(s, d, "orders").select("o_orderkey", getattr(F, c)().over(Window.partitionBy("o_custkey").orderBy("o_orderstatus")).alias("x")))
+q("win_lag_lead", f"SELECT o_orderkey, lag(o_orderkey) {_OB}) AS before, lead(o_orderkey) {_OB}) AS after FROM orders")(lambda s, d: T(s, d, "orders").select("o_orderkey", F.lag("o_orderkey").over(_by()).alias("before"), F.lead("o_orderkey").over(_by()).alias("after")))
+q("win_first_last", f"SELECT o_orderkey, first_value(o_orderkey) {_OB}) AS first, last_value(o_orderkey) {_OB} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last FROM orders")(lambda s, d: T(s, d, "orders").select("o_orderkey", F.first("o_orderkey").over(_by()).alias("first"), F.last("o_orderkey").over(_by().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("last")))
+q("win_rows_frame", f"SELECT o_orderkey, round(avg(o_totalprice) {_OB} ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 4) AS x FROM orders")(lambda s, d: T(s, d, "orders").select("o_orderkey", F.round(F.avg("o_totalprice").over(_by().rowsBetween(-2, 0)), 4).alias("x")))
 q("win_range_frame", "SELECT p_partkey, CAST(count(*) OVER (PARTITION BY p_brand ORDER BY p_size RANGE BETWEEN 5 PRECEDING AND 5 FOLLOWING) AS BIGINT) AS x FROM part")(lambda s, d: T(s, d, "part").select("p_partkey", F.count("*").over(Window.partitionBy("p_brand").orderBy("p_size").rangeBetween(-5, 5)).alias("x")))
 
 # sorts, limits, sets
