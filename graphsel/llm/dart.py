@@ -22,6 +22,7 @@ then (its class is null).
 from __future__ import annotations
 
 from collections.abc import Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -38,8 +39,8 @@ BANDS, ROWS = 26, 5
 COORDINATES = BANDS * ROWS
 DARTS = COORDINATES * (float(np.log(COORDINATES)) + 2)
 _U = np.uint64
-#: Words handled at once in a Python worker.
-PIECE = 400_000
+#: Words handled at once in a Python worker, and rows sent to it at once.
+PIECE, BATCH_ROWS = 100_000, 500
 #: Words in a block of a cluster that stars leave open, and items of a block compared at once.
 BLOCK, ITEMS = 200_000, 4096
 
@@ -273,8 +274,29 @@ def _settled(links: DataFrame, rows: DataFrame, texts: DataFrame) -> DataFrame:
     return materialize(edges.where("a <> b").distinct(), "dart-settled")
 
 
+@contextmanager
+def _small_batches(spark: SparkSession) -> Iterator[None]:
+    """Rows with whole texts go to Python in small batches; the session's setting is put back after."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    was = spark.conf.get(name)
+    spark.conf.set(name, BATCH_ROWS)
+    try:
+        yield
+    finally:
+        spark.conf.set(name, was)
+
+
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``id, digest, copy_of, class_id`` for each distinct (id, text): the smallest id with this very text, and the smallest of its class."""
+    with _small_batches(docs.sparkSession):
+        members, links = _classes(docs, doc_id, text)
+    comp = connected_components(links).select(F.col("node").alias("of"), "component")
+    out = members.join(comp, F.col("copy_of") == F.col("of"), "left")
+    return out.select("id", "digest", "copy_of", F.coalesce("component", "copy_of").alias("class_id"))
+
+
+def _classes(docs: DataFrame, doc_id: str, text: str) -> tuple[DataFrame, DataFrame]:
+    """Members (id, digest, copy_of), and links between texts that differ."""
     kind = dict(docs.dtypes)[doc_id]
     body = docs.select(F.col(doc_id).alias("id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     hashed = body.select("id", F.unhex(F.sha2("text", 256)).alias("digest"), _word_hashes("text").alias("words"))
@@ -292,10 +314,7 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text")
     maybe, _ = sieve(body, F.col("id"), named, F.col("n"))
     texts = materialize(maybe.join(named, F.col("id") == F.col("n"), "left_semi").distinct(), "dart-texts")
     links = materialize(_verified(pairs, texts), "dart-links").select("a", "b")
-    links = links.union(_settled(links, linked.select("band", "id").distinct(), texts))
-    comp = connected_components(links).select(F.col("node").alias("of"), "component")
-    out = members.join(comp, F.col("copy_of") == F.col("of"), "left")
-    return out.select("id", "digest", "copy_of", F.coalesce("component", "copy_of").alias("class_id"))
+    return members, links.union(_settled(links, linked.select("band", "id").distinct(), texts))
 
 
 def op7_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -88,14 +88,14 @@ class Model:
         base, cells = [], []
         for n, e in self.edges:
             at = sum(len(c) for c in cells)
-            t = np.zeros((n + 1, SYMBOLS), np.int64)  # the last state stands after a character that the sample lacks, and at the start
-            root = np.full(SYMBOLS, n, np.int64)
+            t = np.zeros((n + 1, SYMBOLS), np.int32)  # the last state stands after a character that the sample lacks, and at the start
+            root = np.full(SYMBOLS, n, np.int32)
             own = e[e[:, 0] == 0]
             root[own[:, 1]] = own[:, 2]
             t[:] = ((at + root * SYMBOLS) << 1) | 1
-            t[e[:, 0], e[:, 1]] = (at + e[:, 2].astype(np.int64) * SYMBOLS) << 1
+            t[e[:, 0], e[:, 1]] = (at + e[:, 2] * SYMBOLS) << 1
             base.append(at + n * SYMBOLS)
-            cells.append(t.reshape(-1).astype(np.int32))
+            cells.append(t.reshape(-1))
         points = np.full(0x110001, SYMBOLS - 1, np.uint8)
         for p, s in self.symbols.items():
             points[p] = s
