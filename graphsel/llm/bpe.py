@@ -25,6 +25,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphsel.llm.worker import held
 from graphsel.runtime import table
 
 #: Pre-tokens kept per generation in a Python worker, looked up together, and characters of those that are not kept.
@@ -199,9 +200,6 @@ class Codec:
         return ",".join(map(self.names.__getitem__, ids))
 
 
-_CODECS: dict[str, Codec] = {}
-
-
 def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
         for k in range(0, batch.num_rows, ROWS):
@@ -210,11 +208,7 @@ def _slices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def _codec(ranks_file: bytes, pattern: str) -> Codec:
     """One per worker process and rank file."""
-    key = hashlib.sha256(ranks_file + pattern.encode()).hexdigest()
-    if key not in _CODECS:
-        _CODECS.clear()
-        _CODECS[key] = Codec(ranks_file, pattern)
-    return _CODECS[key]
+    return held(("codec", hashlib.sha256(ranks_file + pattern.encode()).hexdigest()), lambda: Codec(ranks_file, pattern))
 
 
 def _digest_rows(shared, pattern: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:

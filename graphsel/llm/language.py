@@ -14,22 +14,23 @@ comes first by name; with no labelled text at all every text is ``und``.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphsel.llm.worker import held
 from graphsel.runtime import table
 
 #: Bounds of the labelled sample of one language: documents (first by hash of their text) and characters of all of them.
-SAMPLE_DOCS, SAMPLE_CHARS, SAMPLE_EACH = 200, 30_000, 400
+SAMPLE_DOCS, SAMPLE_CHARS, SAMPLE_EACH = 200, 20_000, 400
 SEGMENT = 256
 #: Segments parsed at once in a Python worker.
 LANES = 8192
 #: Characters told apart; the rarer ones of the sample share a symbol.
-SYMBOLS = 96
+SYMBOLS = 64
 UNKNOWN = "und"
 #: A text needs this many phrases per character at most to be of a learned language.
 MOST_PHRASES = 0.6
@@ -132,17 +133,10 @@ def phrases(codes: np.ndarray, starts: np.ndarray, dense: tuple[np.ndarray, np.n
     return out
 
 
-_DENSE: dict[int, tuple] = {}
-
-
-def _predict(shared) -> object:
+def _predict(shared: _Shared) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model: Model = shared.value
-        key = shared.id
-        if key not in _DENSE:
-            _DENSE.clear()
-            _DENSE[key] = model.dense()
-        dense = _DENSE[key]
+        dense = held(("language", shared.id), model.dense)
         for batch in batches:
             for k in range(0, batch.num_rows, 500):
                 part = batch.slice(k, 500)
