@@ -121,7 +121,7 @@ q("join_range", "SELECT p_partkey, band FROM part JOIN (VALUES (1, 0.0, 1000.0),
 q("join_asof", "SELECT p.event_id, (SELECT max(c.ts) FROM events c WHERE c.user_id = p.user_id AND c.event_type = 'click' AND c.ts <= p.ts) AS click_ts FROM events p WHERE p.event_type = 'purchase'")(lambda s, d: jn.asof(T(s, d, "events"), "purchase", "click"))
 q("join_interval", "SELECT p.event_id, c.event_id AS click_id FROM events p JOIN events c ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND c.ts <= p.ts AND c.ts >= p.ts - INTERVAL 1 HOUR")(lambda s, d: jn.interval(T(s, d, "events"), "purchase", "click", 3600))
 q("join_self_pairs", sql("docs", "SELECT x.gram AS w1, y.gram AS w2, CAST(count(*) AS BIGINT) AS n FROM grams x JOIN grams y ON x.a = 'title' AND y.a = 'title' AND x.s = y.s AND x.gram < y.gram GROUP BY 1, 2"))(lambda s, d: jn.word_pairs(g.docs_graph(s, d).attr_edges.where("a = 'title'")))
-q("join_lateral", "SELECT c_custkey, o_orderkey FROM (SELECT c_custkey, o_orderkey, row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) AS k FROM customer JOIN orders ON c_custkey = o_custkey) WHERE k <= 2")(lambda s, d: jn.lateral_top(s, T(s, d, "customer"), T(s, d, "orders"), 2))
+q("join_lateral", "SELECT c_custkey, o_orderkey FROM (SELECT c_custkey, o_orderkey, row_number() OVER (PARTITION BY c_custkey ORDER BY o_totalprice DESC, o_orderkey) AS k FROM customer JOIN orders ON c_custkey = o_custkey) WHERE k <= 2")(lambda s, d: jn.lateral_top(T(s, d, "customer"), T(s, d, "orders"), 2))
 q("join_star4", "SELECT o_orderpriority, CAST(count(*) AS BIGINT) AS n FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey WHERE p_name LIKE '%red%' AND c_mktsegment = 'BUILDING' GROUP BY o_orderpriority")(
     lambda s, d: T(s, d, "lineitem").join(T(s, d, "part").where("p_name LIKE '%red%'"), F.col("l_partkey") == F.col("p_partkey")).join(T(s, d, "orders"), F.col("l_orderkey") == F.col("o_orderkey")).join(T(s, d, "customer").where("c_mktsegment = 'BUILDING'"), F.col("o_custkey") == F.col("c_custkey")).groupBy("o_orderpriority").agg(F.count("*").alias("n"))
 )

@@ -66,8 +66,8 @@ def model(spark: SparkSession, sf_dir: str, kind: str, synopsis: str, size: int)
 
 
 def queries_of(spark: SparkSession, sf_dir: str, kind: str) -> list[Query]:
-    graph, bag = setting(spark, sf_dir, kind)
-    return _once((spark.sparkContext.applicationId, sf_dir, kind, "workload"), lambda: workload(graph, bag, kind))
+    _, bag = setting(spark, sf_dir, kind)
+    return _once((spark.sparkContext.applicationId, sf_dir, kind, "workload"), lambda: workload(bag, kind))
 
 
 def exact_answers(spark: SparkSession, sf_dir: str, kind: str, threads: int = 8) -> dict[str, int]:

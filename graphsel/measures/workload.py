@@ -12,9 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from graphsel.graph.build import Graph
 from graphsel.query.model import ClassP, Query, RelP, StrP, query
-from graphsel.synopsis.build import gram_counts
 
 #: The keywords of the named queries of the families.
 SEVEN = ("the", "of", "and", "to", "in", "is", "that")
@@ -52,10 +50,9 @@ def _family(name: str, n: int, make: Callable[[int], tuple]) -> list[Query]:
 def docs_workload(w: Words) -> list[Query]:
     top, mid, low = w.pick("text", 0, 0.1, 24), w.pick("text", 0.1, 0.5, 24), w.pick("text", 0.5, 1, 24)
     languages = ["fr", "de", "es", "en"]
-    x, y, z = (ClassP(v, "Document") for v in "xyz")
+    x = ClassP("x", "Document")
     turn = {v: ClassP(v, "Turn") for v in "xyz"}
     pairs = [("und", "der"), ("le", "les"), ("para", "que"), (top[0], top[1]), (top[2], mid[0]), (mid[1], mid[2]), (mid[3], low[0]), (low[1], low[2])]
-    del y, z
     out = _family("C1", 8, lambda k: (x, StrP("x", "text", pairs[k][0]), StrP("x", "text", pairs[k][1])))
     out += _family("C2", 4, lambda k: (x, StrP("x", "lang", languages[k]), StrP("x", "text", ["les", "der", "que", mid[4]][k])))
     opposed = [("der", "que"), ("les", "und"), ("para", "der"), ("the", "und")]
@@ -103,9 +100,8 @@ def query_preds(queries: list[Query]) -> list[tuple]:
     return rows
 
 
-def workload(graph: Graph, bag: DataFrame, kind: str) -> list[Query]:
-    del graph
+def workload(bag: DataFrame, kind: str) -> list[Query]:
     return docs_workload(heads(bag)) if kind == "docs" else star_workload(heads(bag))
 
 
-__all__ = ["Words", "docs_workload", "gram_counts", "heads", "query_preds", "star_workload", "workload"]
+__all__ = ["Words", "docs_workload", "heads", "query_preds", "star_workload", "workload"]

@@ -72,7 +72,7 @@ class Network:
         }
 
 
-def _grouped(rows: list, keys: int, shape) -> dict:
+def _grouped(rows: list, shape) -> dict:
     out: dict = {}
     for r in rows:
         k, inner, value = shape(r)
@@ -111,9 +111,9 @@ def learn(graph: Graph, bag: DataFrame, synopsis: DataFrame, mode: str = "iterat
     net = Network(
         n=n,
         structure=structure,
-        one=_grouped(m1.collect(), 1, lambda r: (r["t"], r["x"], (float(r["m"]), float(r["w"])))),
-        two=_grouped(cells, 2, lambda r: ((r["t1"], r["t2"]), (r["x1"], r["x2"]), (float(r["m"]), r["w1"], r["w2"], r["w12"]))),
-        three=_grouped(threes, 2, lambda r: (r["r"], (r["x_src"], r["x_tgt"]), (float(r["m"]), r["w1"], r["w2"], r["w12"]))),
+        one=_grouped(m1.collect(), lambda r: (r["t"], r["x"], (float(r["m"]), float(r["w"])))),
+        two=_grouped(cells, lambda r: ((r["t1"], r["t2"]), (r["x1"], r["x2"]), (float(r["m"]), r["w1"], r["w2"], r["w12"]))),
+        three=_grouped(threes, lambda r: (r["r"], (r["x_src"], r["x_tgt"]), (float(r["m"]), r["w1"], r["w2"], r["w12"]))),
         edges={r["r"]: (r["n"], r["ns"], r["nt"]) for r in ends_n},
     )
     _serve(net, graph, bag, synopsis)

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphsel.runtime import materialize
@@ -65,7 +65,7 @@ def word_pairs(attr_edges: DataFrame) -> DataFrame:
     return pairs.groupBy("w1", "w2").agg(F.count("*").alias("n"))
 
 
-def lateral_top(spark: SparkSession, customer: DataFrame, orders: DataFrame, k: int) -> DataFrame:
+def lateral_top(customer: DataFrame, orders: DataFrame, k: int) -> DataFrame:
     """The ``k`` dearest orders of each customer, as a lateral subquery turned into a window."""
     first = Window.partitionBy("o_custkey").orderBy(F.desc("o_totalprice"), "o_orderkey")
     top = orders.withColumn("k", F.row_number().over(first)).where(F.col("k") <= k)
@@ -94,7 +94,7 @@ def jaccard_join(sets: DataFrame, least: float) -> DataFrame:
     return full.where(likeness >= least).select("a", "b", F.round(likeness, 6).alias("jaccard"))
 
 
-def nearest(vectors: DataFrame, k: int, block: int = 1024) -> DataFrame:
+def nearest(vectors: DataFrame, k: int) -> DataFrame:
     """``vec_id, other, cosine``: the ``k`` nearest others of each vector with a stated query set: ids divisible by 50, against all rows."""
     norm = lambda v: F.sqrt(F.aggregate(v, F.lit(0.0), lambda acc, x: acc + x * x))
     own = vectors.select("vec_id", F.col("embedding").cast("array<double>").alias("v")).where("v IS NOT NULL").withColumn("n", norm(F.col("v"))).where("n > 0")

@@ -32,11 +32,6 @@ def net(mini):
     return learn(graph, bag, sy.build_identity(bag))
 
 
-def with_parents(net, title="c:Book", name=None):
-    """The learnt tables under relation parents fixed by hand."""
-    return net
-
-
 def test_counts(net):
     assert net.n == 9
     assert [net.unary("a:title", w)[0] for w in ("red", "river", "night", "blue", "train")] == [2, 2, 2, 1, 1]
