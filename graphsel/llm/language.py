@@ -33,7 +33,7 @@ LANES = 8192
 SYMBOLS = 64
 UNKNOWN = "und"
 #: A text needs this many phrases per character at most to be of a learned language.
-MOST_PHRASES = 0.6
+MOST_PHRASES = 0.95
 
 
 def suffix_automaton(symbols: list[int]) -> list[dict[int, int]]:
