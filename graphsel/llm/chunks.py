@@ -1,18 +1,18 @@
-"""Line dedup by content-defined chunks of lines; built-in expressions only.
+"""Line dedup by pairs of consecutive lines; built-in expressions only.
 
-A rolling hash over the hashes of the last ``WINDOW`` lines ends a chunk where it is divisible by
-``DIVISOR``, so an inserted or lost line moves no boundary beyond the next one. Chunks of two lines or
-more that occur again are removed but for the earliest (by id, then place). Chunks are grouped by
-their bytes, not by a digest alone: two chunks that differ never count as one. The digest only leads
-the decision back to the documents, and one that two different chunks share (which SHA-256 does not
-let happen) would leave both in place.
+Every line and the next one are a pair, at every place of a document, so no boundary has to fall alike
+in two documents. Pairs that occur again, in the same document too, are removed but for the earliest (by
+id, then place): of a run of two lines or more that stands before nothing stays. Every removed line has
+an equal one at an earlier place, and the first of these stays. Pairs are grouped by their bytes, not by
+a digest alone: two pairs that differ never count as one. The digest only leads the decision back to the
+documents, and one that two different pairs share (which SHA-256 does not let happen) would leave both.
 
-The grouping sums before the exchange, so a chunk that a third of all documents share arrives as one
+The grouping sums before the exchange, so a pair that a third of all documents share arrives as one
 row per task; the joins back are split by the adaptive skew join.
 
-Edge cases: a null text stays null and has no chunks; single lines are never removed; rows that
-repeat an id are told apart by their text, and exact repeats of a row count as one document; a null
-id is the earliest; a document may end up with an empty text.
+Edge cases: a null text stays null and has no pairs; a line that repeats beside other lines is not
+removed; rows that repeat an id are told apart by their text, and exact repeats of a row count as one
+document; a null id is the earliest; a document may end up with an empty text.
 """
 
 from __future__ import annotations
@@ -24,7 +24,7 @@ from graphsel.llm.sieve import sieve
 from graphsel.llm.units import row_key
 from graphsel.runtime import materialize, table
 
-WINDOW, DIVISOR, LEAST_LINES = 2, 3, 2
+LEAST_LINES = 2
 
 
 def _lines(text: str) -> Column:
@@ -32,36 +32,36 @@ def _lines(text: str) -> Column:
 
 
 def chunks(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``id, row, place, first_line, n_lines, chunk`` of every chunk of two lines or more."""
+    """``id, row, place, chunk`` of every ``LEAST_LINES`` consecutive lines, from line ``place`` on."""
     rows = docs.where(F.col(text).isNotNull()).select(F.col(doc_id).alias("id"), row_key(doc_id, text).alias("row"), _lines(text).alias("lines"))
-    rows = rows.where(F.size("lines") >= LEAST_LINES).withColumn("hashes", F.transform("lines", lambda x: F.xxhash64(x)))
-    last = F.size("lines") - 1
-    rolled = lambda i: F.xxhash64(*[F.get("hashes", i - k) for k in reversed(range(WINDOW))])
-    ends = F.filter(F.sequence(F.lit(0), last), lambda i: (i == last) | (F.pmod(rolled(i), F.lit(DIVISOR)) == 0))
-    rows = rows.withColumn("ends", ends)
-    starts = F.concat(F.array(F.lit(0)), F.transform(F.slice("ends", F.lit(1), F.size("ends") - 1), lambda e: e + 1))
-    rows = rows.select("id", "row", "lines", F.posexplode(F.arrays_zip(starts.alias("from"), F.col("ends").alias("to"))).alias("place", "c"))
-    size = F.col("c.to") - F.col("c.from") + 1
-    rows = rows.where(size >= LEAST_LINES)
-    return rows.select("id", "row", "place", F.col("c.from").alias("first_line"), size.alias("n_lines"), F.array_join(F.slice("lines", F.col("c.from") + 1, size), "\n").alias("chunk"))
+    rows = rows.where(F.size("lines") >= LEAST_LINES)
+    places = F.sequence(F.lit(0), F.size("lines") - LEAST_LINES)
+    return rows.select("id", "row", F.posexplode(F.transform(places, lambda i: F.array_join(F.slice("lines", i + 1, LEAST_LINES), "\n"))).alias("place", "chunk"))
 
 
 def repeated_chunks(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row per removed chunk: ``id, row, place, first_line, n_lines, copies, kept_id, kept_place``."""
+    """One row per removed chunk: ``id, row, place, copies, kept_id, kept_place``."""
     digest = F.unhex(F.sha2("chunk", 256))
     found = chunks(docs, doc_id, text)
     same = found.groupBy("chunk").agg(F.count("*").alias("copies"), F.min(F.struct("id", "row", "place")).alias("first"))
     same = same.where("copies > 1").select(digest.alias("of"), "copies", "first")
     kept = materialize(same.groupBy("of").agg(F.count("*").alias("n"), F.max("copies").alias("copies"), F.max("first").alias("first")).where("n = 1").drop("n"), "chunks-kept")
-    out = found.select("id", "row", "place", "first_line", "n_lines", digest.alias("digest")).join(kept, F.col("digest") == F.col("of"))
+    out = found.select("id", "row", "place", digest.alias("digest")).join(kept, F.col("digest") == F.col("of"))
     out = out.where(~F.struct("id", "row", "place").eqNullSafe(F.col("first")))
-    return out.select("id", "row", "place", "first_line", "n_lines", "copies", F.col("first.id").alias("kept_id"), F.col("first.place").alias("kept_place"))
+    return out.select("id", "row", "place", "copies", F.col("first.id").alias("kept_id"), F.col("first.place").alias("kept_place"))
+
+
+def _runs(places: Column) -> Column:
+    """Sorted places as spans of lines; pairs that share a line are of one span."""
+    opens = F.filter(places, lambda p, k: (k == 0) | (p - F.get(places, k - 1) >= LEAST_LINES))
+    closes = F.filter(places, lambda p, k: (k == F.size(places) - 1) | (F.get(places, k + 1) - p >= LEAST_LINES))
+    return F.zip_with(opens, closes, lambda a, b: F.struct(a.alias("first_line"), (b - a + LEAST_LINES).alias("n_lines")))
 
 
 def without_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with ``text`` less its removed lines, and ``removed_lines``: array<struct<first_line,n_lines>> of the original."""
     gone = repeated_chunks(docs, doc_id, text).groupBy(F.col("id").alias("__id"), F.col("row").alias("__row"))
-    gone = materialize(gone.agg(F.sort_array(F.collect_set(F.struct("first_line", "n_lines"))).alias("removed_lines")), "chunks-gone")
+    gone = materialize(gone.agg(F.sort_array(F.collect_set("place")).alias("places")).select("__id", "__row", _runs(F.col("places")).alias("removed_lines")), "chunks-gone")
     keyed = docs.withColumn("__key", row_key(doc_id, text))
     maybe, others = sieve(keyed, F.col("__key"), gone, F.col("__row"))
     out = maybe.join(gone, (F.col("__key") == F.col("__row")) & F.col(doc_id).eqNullSafe(F.col("__id")), "left").select(*docs.columns, "removed_lines")

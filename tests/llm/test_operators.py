@@ -183,6 +183,19 @@ def test_line_chunks(spark, empty):
     assert chunks.without_repeats(empty).count() == 0
 
 
+def test_line_runs_go_whole(spark):
+    """Of lines that an earlier document has in the same order nothing stays, and nothing else goes."""
+    rnd = random.Random(12)
+    lines = [" ".join(rnd.choice(VOCAB) for _ in range(6)) for _ in range(900)]
+    first = [lines[20 * k : 20 * k + 20] for k in range(20)]
+    again = [[lines[500 + 2 * k], *first[k][3 : 5 + k % 10], lines[501 + 2 * k]] for k in range(20)]
+    df = spark.createDataFrame([(k, "\n".join(t)) for k, t in enumerate(first + again)], "doc_id bigint, text string")
+    out = {r["doc_id"]: r["text"].split("\n") for r in chunks.without_repeats(df).collect()}
+    assert all(out[k] == first[k] for k in range(20))
+    assert all(out[20 + k] == [again[k][0], again[k][-1]] for k in range(20))
+    assert chunks.without_repeats(spark.createDataFrame([(1, "\n".join(lines[:50])), (2, "\n".join(lines[:50]))], df.schema)).where("doc_id = 2").first()["text"] == ""
+
+
 def test_near_duplicates(spark, docs, empty):
     out = {(r["id"], bytes(r["digest"])): r for r in dart.near_duplicates(docs).collect()}
     rows = sorted({(r["doc_id"], r["text"] or "") for r in docs.where("doc_id is not null").collect()})
