@@ -4,9 +4,11 @@ Of the labelled text of each language, a bounded sample is turned into a suffix
 then cut greedily into the longest phrases that occur in a language's sample (a character that does
 not occur is a phrase by itself); the language that needs the fewest phrases per character wins.
 
-The automata become dense tables of next states, in which a step that leaves the sample is marked and
-leads to the state of the single character. Texts are parsed in segments of ``SEGMENT`` characters,
-all languages and many segments at a time, so the work is linear in the text and runs in numpy.
+Every character of any sample has a symbol of its own. The automata become one sparse table: the cells of
+a state lie at its place plus the symbol, between those of other states, and name their owner, so the
+size follows the sample and not the alphabet. A step without a cell leaves the sample and leads to the
+state of the single character. Texts are parsed in segments of ``SEGMENT`` characters, all languages and
+many segments at a time, so the work is linear in the text and runs in numpy.
 
 Edge cases: a null text or one without letters is ``und`` with score 0; ties go to the language that
 comes first by name; with no labelled text at all every text is ``und``.
@@ -25,12 +27,10 @@ from graphsel.llm.worker import held
 from graphsel.runtime import table
 
 #: Bounds of the labelled sample of one language: documents (first by hash of their text) and characters of all of them.
-SAMPLE_DOCS, SAMPLE_CHARS, SAMPLE_EACH = 200, 20_000, 400
+SAMPLE_DOCS, SAMPLE_CHARS, SAMPLE_EACH = 200, 30_000, 400
 SEGMENT = 256
 #: Segments parsed at once in a Python worker.
 LANES = 8192
-#: Characters told apart; the rarer ones of the sample share a symbol.
-SYMBOLS = 64
 UNKNOWN = "und"
 #: A text needs this many phrases per character at most to be of a learned language.
 MOST_PHRASES = 0.95
@@ -66,46 +66,58 @@ def suffix_automaton(symbols: list[int]) -> list[dict[int, int]]:
     return steps
 
 
+def _places(steps: list[dict[int, int]], size: int) -> list[int]:
+    """A place below ``size`` for each state, no two alike and none 0, such that no two steps share the cell at place plus symbol."""
+    used, taken, places = set(), {0}, [0] * len(steps)
+    for k in sorted(range(len(steps)), key=lambda k: (-len(steps[k]), k)):
+        at = k * 2654435761 % size
+        while at in taken or any(at + c in used for c in steps[k]):
+            at = (at * 1103515245 + 12345) % size
+            if at == k * 2654435761 % size:  # the generator has gone through all places
+                return _places(steps, 2 * size)
+        taken.add(at)
+        used.update(at + c for c in steps[k])
+        places[k] = at
+    return places
+
+
 class Model:
-    """Languages, the symbols of their sample, and each automaton as arrays of (from, symbol, to)."""
+    """Languages, the symbols of their samples, and the automata as one sparse table."""
 
     def __init__(self, samples: dict[str, list[str]]):
         self.languages = sorted(samples)
         joined = {k: "\n".join(samples[k])[:SAMPLE_CHARS].lower() for k in self.languages}
-        seen: dict[str, int] = {}
-        for text in joined.values():
-            for c in text:
-                seen[c] = seen.get(c, 0) + 1
-        common = sorted(seen, key=lambda c: (-seen[c], c))[: SYMBOLS - 2]
-        self.symbols = {ord(c): k + 1 for k, c in enumerate(common)}
-        self.edges = []
+        self.symbols = {ord(c): k + 1 for k, c in enumerate(sorted(set("".join(joined.values()))))}
+        n_symbols = len(self.symbols) + 1
+        cells, self.base, roots = [], [], []
         for text in joined.values():
-            steps = suffix_automaton([self.symbols.get(ord(c), SYMBOLS - 1) for c in text])
-            flat = np.array([(k, c, t) for k, d in enumerate(steps) for c, t in d.items()], np.int32).reshape(-1, 3)
-            self.edges.append((len(steps), flat))
-
-    def dense(self) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Table of ``2 * SYMBOLS * next + left the sample``, the cell where each language starts, and symbols by code point."""
-        base, cells = [], []
-        for n, e in self.edges:
-            at = sum(len(c) for c in cells)
-            t = np.zeros((n + 1, SYMBOLS), np.int32)  # the last state stands after a character that the sample lacks, and at the start
-            root = np.full(SYMBOLS, n, np.int32)
-            own = e[e[:, 0] == 0]
-            root[own[:, 1]] = own[:, 2]
-            t[:] = ((at + root * SYMBOLS) << 1) | 1
-            t[e[:, 0], e[:, 1]] = (at + e[:, 2] * SYMBOLS) << 1
-            base.append(at + n * SYMBOLS)
-            cells.append(t.reshape(-1))
-        points = np.full(0x110001, SYMBOLS - 1, np.uint8)
+            steps = suffix_automaton([self.symbols[ord(c)] for c in text])
+            places = _places(steps, 1 << (2 * sum(map(len, steps)) + 1).bit_length())
+            base = sum(map(len, cells))
+            own = np.full(max(places) + n_symbols, -1, np.int64)
+            for k, d in enumerate(steps):
+                for c, t in d.items():
+                    own[places[k] + c] = (base + places[k]) << 32 | (base + places[t])
+            root = np.full(n_symbols, base, np.int64)  # place 0 has no cells: it stands after a character that the sample lacks, and at the start
+            for c, t in steps[0].items():
+                root[c] = base + places[t]
+            self.base.append(base)
+            cells.append(own)
+            roots.append(root)
+        self.cells = np.concatenate(cells) if cells else np.zeros(0, np.int64)
+        self.roots = np.array(roots, np.int64).reshape(-1, n_symbols)
+
+    def dense(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Cells of ``owner << 32 | next``, the state after each single symbol, the place where each language starts, and symbols by code point."""
+        points = np.zeros(0x110001, np.int32)
         for p, s in self.symbols.items():
             points[p] = s
-        return (np.concatenate(cells) if cells else np.zeros(0, np.int32)), np.array(base, np.int32), points
+        return self.cells, self.roots, np.array(self.base, np.int64), points
 
 
-def phrases(codes: np.ndarray, starts: np.ndarray, dense: tuple[np.ndarray, np.ndarray, np.ndarray]) -> np.ndarray:
+def phrases(codes: np.ndarray, starts: np.ndarray, model: tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]) -> np.ndarray:
     """Phrases per document and language; ``codes`` are the code points of all documents, cut at ``starts``."""
-    cells, base, points = dense
+    cells, roots, base, points = model
     symbols = points[np.minimum(codes, 0x110000)]
     n = np.diff(starts)
     segments = -(-n // SEGMENT)
@@ -115,7 +127,7 @@ def phrases(codes: np.ndarray, starts: np.ndarray, dense: tuple[np.ndarray, np.n
     size = np.minimum(SEGMENT, np.repeat(starts[1:], segments) - at)
     out = np.zeros((len(n), len(base)))
     order = np.argsort(-size, kind="stable")
-    symbols = np.concatenate([symbols, np.zeros(SEGMENT, np.uint8)])
+    symbols = np.concatenate([symbols, np.zeros(SEGMENT, np.int32)])
     for k in range(0, len(order), LANES):
         own = order[k : k + LANES]
         rest, from_ = size[own], at[own]
@@ -125,9 +137,11 @@ def phrases(codes: np.ndarray, starts: np.ndarray, dense: tuple[np.ndarray, np.n
         live = np.searchsorted(-rest, -np.arange(rest[0]), "left")
         for step in range(rest[0]):
             m = live[step]
-            v = cells[state[:, :m] + grid[step, :m]]
-            count[:, :m] += v & 1
-            state[:, :m] = v >> 1
+            now, c = state[:, :m], grid[step, :m]
+            v = cells[now + c]
+            left = (v >> 32) != now
+            count[:, :m] += left
+            state[:, :m] = np.where(left, roots[:, c], v & 0xFFFFFFFF)
         for lang in range(len(base)):
             out[:, lang] += np.bincount(doc[own], count[lang], len(n))
     return out
@@ -136,7 +150,7 @@ def phrases(codes: np.ndarray, starts: np.ndarray, dense: tuple[np.ndarray, np.n
 def _predict(shared: _Shared) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model: Model = shared.value
-        dense = held(("language", shared.id), model.dense)
+        cells = held(("language", shared.id), model.dense)
         for batch in batches:
             for k in range(0, batch.num_rows, 500):
                 part = batch.slice(k, 500)
@@ -146,7 +160,7 @@ def _predict(shared: _Shared) -> Callable[[Iterator[pa.RecordBatch]], Iterator[p
                 starts = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
                 size = np.maximum(np.diff(starts), 1)
                 if model.languages:
-                    per = phrases(codes, starts, dense) / size[:, None]
+                    per = phrases(codes, starts, cells) / size[:, None]
                     best = per.argmin(1)
                     low = per[np.arange(len(texts)), best]
                     sure = np.exp(-size.clip(1, 400)[:, None] * (per - low[:, None]))

@@ -409,3 +409,25 @@ def test_cross_parsing_counts():
         n += 1
     codes = np.frombuffer(text.encode("utf-32-le"), np.uint32)
     assert language.phrases(codes, np.array([0, len(text)]), model.dense())[0, 0] == n
+
+
+def test_large_alphabets_stay_apart():
+    """Characters are told apart however many there are: the parse of several hundred kinds is the naive one, and texts of other kinds match nothing."""
+    rnd = random.Random(8)
+    han, hangul = [chr(0x4E00 + k) for k in range(400)], [chr(0xAC00 + k) for k in range(400)]
+    words = {"ko": ["".join(rnd.choice(hangul) for _ in range(2)) for _ in range(300)], "zh": ["".join(rnd.choice(han) for _ in range(2)) for _ in range(300)]}
+    made = {k: "".join(rnd.choice(w) for _ in range(1500)) for k, w in words.items()}
+    model = language.Model({k: [t] for k, t in made.items()} | {"en": [prose(200, rnd)]})
+    texts = ["".join(rnd.choice(words[k]) for _ in range(language.SEGMENT // 2)) for k in ("ko", "zh")]
+    codes = np.frombuffer("".join(texts).encode("utf-32-le"), np.uint32)
+    got = language.phrases(codes, np.array([0, len(texts[0]), len(codes)]), model.dense())
+    for row, text in zip(got, texts, strict=True):
+        for lang, n in zip(model.languages, row, strict=True):
+            at = want = 0
+            while at < len(text):
+                size = 1
+                while at + size < len(text) and text[at : at + size + 1] in made.get(lang, ""):
+                    size += 1
+                at, want = at + size, want + 1
+            assert n == want
+    assert got[0].argmin() == model.languages.index("ko") and got[1].argmin() == model.languages.index("zh")
