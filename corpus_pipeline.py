@@ -18,9 +18,9 @@ from graphsel.runtime import materialize, table
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a letter, or that no learned language parses in few phrases, go."""
+    """Documents without a letter, or that the nearest language parses in far more phrases than its own held-out texts, go."""
     found = language.predict(docs, language.fit(docs), docs.columns)
-    return found.where((F.col("lang_pred") != language.UNKNOWN) & (F.col("phrases_per_char") <= language.MOST_PHRASES)).select(docs.columns)
+    return found.where("fits").select(docs.columns)
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

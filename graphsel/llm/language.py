@@ -32,8 +32,9 @@ SEGMENT = 256
 #: Segments parsed at once in a Python worker.
 LANES = 8192
 UNKNOWN = "und"
-#: A text needs this many phrases per character at most to be of a learned language.
-MOST_PHRASES = 0.95
+#: A text is of a learned language up to this part of the way from the median phrases per character of its held-out texts
+#: to 1, and ``SHORT`` phrases more, which matter to texts of a few dozen characters.
+WAY, SHORT = 0.28, 24
 
 
 def suffix_automaton(symbols: list[int]) -> list[dict[int, int]]:
@@ -86,7 +87,9 @@ class Model:
 
     def __init__(self, samples: dict[str, list[str]]):
         self.languages = sorted(samples)
-        joined = {k: "\n".join(samples[k])[:SAMPLE_CHARS].lower() for k in self.languages}
+        whole = {k: "\n".join(samples[k]).lower() for k in self.languages}
+        joined = {k: t[:SAMPLE_CHARS] for k, t in whole.items()}
+        self._held_out = {k: t[SAMPLE_CHARS:] for k, t in whole.items()}
         self.symbols = {ord(c): k + 1 for k, c in enumerate(sorted(set("".join(joined.values()))))}
         n_symbols = len(self.symbols) + 1
         cells, self.base, roots = [], [], []
@@ -107,6 +110,24 @@ class Model:
         self.cells = np.concatenate(cells) if cells else np.zeros(0, np.int64)
         self.roots = np.array(roots, np.int64).reshape(-1, n_symbols)
 
+    def bounds(self, samples: dict[str, list[str]]) -> np.ndarray:
+        """Most phrases per character of a long text of each language, from texts that the automata have not seen.
+
+        They are what the sample is too long for; where that is less than a tenth of a sample, a model of its first half parses the second.
+        """
+        out = []
+        for k, lang in enumerate(self.languages):
+            model, at, text = self, k, self._held_out[lang]
+            if len(text) < SAMPLE_CHARS // 10:
+                own = "\n".join(samples[lang])
+                model, at, text = Model({lang: [own[: len(own) // 2]]}), 0, own[len(own) // 2 :].lower()
+            codes = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+            starts = np.append(np.arange(0, max(1, len(text) - SAMPLE_EACH // 2), SAMPLE_EACH), len(text))
+            rates = phrases(codes, starts, model.dense())[:, at] / np.maximum(np.diff(starts), 1)
+            usual = float(np.median(rates)) if len(text) else 1.0
+            out.append(usual + WAY * (1 - usual))
+        return np.array(out)
+
     def dense(self) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """Cells of ``owner << 32 | next``, the state after each single symbol, the place where each language starts, and symbols by code point."""
         points = np.zeros(0x110001, np.int32)
@@ -155,7 +176,7 @@ def _predict(shared: _Shared) -> Callable[[Iterator[pa.RecordBatch]], Iterator[p
             for k in range(0, batch.num_rows, 500):
                 part = batch.slice(k, 500)
                 texts = [(t or "").lower() for t in part.column("text").to_pylist()]
-                lettered = [any(map(str.isalpha, t)) for t in texts]
+                lettered = np.array([any(map(str.isalpha, t)) for t in texts], bool)
                 codes = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32)
                 starts = np.concatenate([[0], np.cumsum([len(t) for t in texts])]).astype(np.int64)
                 size = np.maximum(np.diff(starts), 1)
@@ -166,10 +187,12 @@ def _predict(shared: _Shared) -> Callable[[Iterator[pa.RecordBatch]], Iterator[p
                     sure = np.exp(-size.clip(1, 400)[:, None] * (per - low[:, None]))
                     score = 1 / sure.sum(1)
                     names = [model.languages[b] if ok else UNKNOWN for b, ok in zip(best, lettered, strict=True)]
+                    fits = lettered & (low * size <= model.most[best] * size + SHORT)
                     score, low = np.where(lettered, score, 0.0), np.where(lettered, low, 1.0)
                 else:
                     names, score, low = [UNKNOWN] * len(texts), np.zeros(len(texts)), np.ones(len(texts))
-                yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(names, pa.string()), pa.array(score), pa.array(low)], ["id", "lang", "score", "per"])
+                    fits = np.zeros(len(texts), bool)
+                yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(names, pa.string()), pa.array(score), pa.array(low), pa.array(fits)], ["id", "lang", "score", "per", "fits"])
 
     return rows
 
@@ -181,17 +204,19 @@ def fit(labelled: DataFrame, text: str = "text", lang: str = "lang") -> Model:
     samples: dict[str, list[str]] = {}
     for r in slots.select("lang", "slot", "first.t").orderBy("lang", "slot").collect():  # languages x SAMPLE_DOCS rows
         samples.setdefault(r["lang"], []).append(r["t"])
-    return Model(samples)
+    model = Model(samples)
+    model.most = model.bounds(samples)
+    return model
 
 
 def predict(docs: DataFrame, model: Model, keep: list[str], text: str = "text") -> DataFrame:
-    """The kept columns with ``lang_pred, score, phrases_per_char`` for every whole text."""
+    """The kept columns with ``lang_pred, score, phrases_per_char`` for every whole text, and whether it ``fits`` a learned language at all."""
     inner = docs.select(F.struct(*keep).alias("id"), F.col(text).alias("text"))
     kind = dict(inner.dtypes)["id"]
     shared = docs.sparkSession.sparkContext.broadcast(model)
     shared_id = _Shared(shared)
-    out = inner.mapInArrow(_predict(shared_id), f"id {kind}, lang string, score double, per double")
-    return out.select(*[F.col("id").getField(c).alias(c) for c in keep], F.col("lang").alias("lang_pred"), "score", F.col("per").alias("phrases_per_char"))
+    out = inner.mapInArrow(_predict(shared_id), f"id {kind}, lang string, score double, per double, fits boolean")
+    return out.select(*[F.col("id").getField(c).alias(c) for c in keep], F.col("lang").alias("lang_pred"), "score", F.col("per").alias("phrases_per_char"), "fits")
 
 
 class _Shared:

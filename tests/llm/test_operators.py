@@ -431,3 +431,16 @@ def test_large_alphabets_stay_apart():
                 at, want = at + size, want + 1
             assert n == want
     assert got[0].argmin() == model.languages.index("ko") and got[1].argmin() == model.languages.index("zh")
+
+
+def test_junk_and_unlearned_languages_go(spark):
+    import corpus_pipeline
+
+    rnd = random.Random(14)
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    rows = [(k, prose(90, rnd), "en", "a", 1) for k in range(300)] + [(400, prose(4, rnd), "en", "a", 1)]
+    rows += [(1000 + k, "".join(rnd.choice(letters) for _ in range(400)), "en" if k == 0 else None, "a", 1) for k in range(10)]
+    rows += [(2000 + k, " ".join("".join(rnd.choice("bcdfghjklmnpqrstvwxz") for _ in range(6)) for _ in range(60)), None, "a", 1) for k in range(10)]
+    rows += [(3000 + k, " ".join("".join(rnd.choice(["що", "ні", "ро", "за"]) for _ in range(3)) for _ in range(40)), None, "a", 1) for k in range(10)]
+    left = {r["doc_id"] for r in corpus_pipeline.identify_language(spark, spark.createDataFrame(rows, SCHEMA), "").collect()}
+    assert left == {*range(300), 400}
