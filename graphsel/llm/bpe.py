@@ -25,7 +25,7 @@ import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphsel.llm.worker import held
+from graphsel.llm.worker import held, small_batches
 from graphsel.runtime import table
 
 #: Pre-tokens kept per generation in a Python worker, looked up together, and characters of those that are not kept.
@@ -254,6 +254,7 @@ def read_ranks(path: str) -> bytes:
 
 def _share(df: DataFrame, ranks_path: str):
     """The rank file (under a megabyte, fixed) as a broadcast."""
+    small_batches(df.sparkSession)
     return df.sparkSession.sparkContext.broadcast(read_ranks(ranks_path))
 
 

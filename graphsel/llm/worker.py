@@ -1,10 +1,14 @@
-"""What a Python worker keeps between tasks: one model at a time, so that stages do not add up in its memory."""
+"""What a Python worker holds: one model at a time between tasks, and batches of few bytes."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
 from typing import Any
 
+from pyspark.sql import SparkSession
+
+#: Most bytes of rows that go to a Python worker at once; a single longer row goes alone.
+BATCH_BYTES = 8 << 20
 _HELD: dict[Any, Any] = {}
 
 
@@ -14,3 +18,15 @@ def held(key: Any, make: Callable[[], Any]) -> Any:
         _HELD.clear()
         _HELD[key] = make()
     return _HELD[key]
+
+
+def small_batches(spark: SparkSession) -> None:
+    """Rows go to Python workers in batches of at most ``BATCH_BYTES`` from now on, unless the session has less already.
+
+    Plans read the setting when they run, which may be long after an operator has returned, so it stays.
+    It bounds memory on both sides and changes no result.
+    """
+    name = "spark.sql.execution.arrow.maxBytesPerBatch"
+    has = spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(spark.conf.get(name))
+    if has <= 0 or has > BATCH_BYTES:
+        spark.conf.set(name, f"{BATCH_BYTES}b")
