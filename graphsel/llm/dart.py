@@ -22,16 +22,16 @@ then (its class is null).
 from __future__ import annotations
 
 from collections.abc import Iterator
-from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsel.llm.columns import word_list
 from graphsel.llm.components import connected_components
 from graphsel.llm.sieve import sieve
+from graphsel.llm.worker import small_batches
 from graphsel.runtime import materialize, table
 
 SHINGLE, LEAST = 5, 0.8
@@ -39,10 +39,10 @@ BANDS, ROWS = 26, 5
 COORDINATES = BANDS * ROWS
 DARTS = COORDINATES * (float(np.log(COORDINATES)) + 2)
 _U = np.uint64
-#: Words handled at once in a Python worker, and rows sent to it at once.
-PIECE, BATCH_ROWS = 100_000, 500
-#: Words in a block of a cluster that stars leave open, and items of a block compared at once.
-BLOCK, ITEMS = 200_000, 4096
+#: Words handled at once in a Python worker.
+PIECE = 100_000
+#: Words and texts in a block of a cluster that stars leave open; items, and texts of the first block, compared at once.
+BLOCK, BLOCK_TEXTS, ITEMS, TILE = 200_000, 2048, 4096, 512
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -190,6 +190,29 @@ def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     return rows.mapInArrow(_similarity, f"a {kind}, b {kind}, similarity double").where(F.col("similarity") >= LEAST)
 
 
+def _near(doc: np.ndarray, item: np.ndarray, in_first: np.ndarray, place: np.ndarray, size: np.ndarray, left: np.ndarray, right: np.ndarray, same: bool) -> np.ndarray:
+    """Which of the texts ``left`` (a run of the first block) and ``right`` are alike; items are sorted, and only ITEMS of them are laid out at once."""
+    both = np.zeros((len(left), len(right)), np.float32)
+    low = place[left[0]]
+    for at in range(0, int(item[-1]) + 1 if len(item) else 0, ITEMS):
+        lo, hi = np.searchsorted(item, [at, at + ITEMS])
+        d, c, a = doc[lo:hi], item[lo:hi] - at, in_first[lo:hi]
+        row = place[d] - low
+        own = a & (row >= 0) & (row < len(left))
+        if not own.any():
+            continue
+        x = np.zeros((len(left), ITEMS), np.float32)
+        x[row[own], c[own]] = 1
+        y = np.zeros((len(right), ITEMS), np.float32)
+        other = a if same else ~a
+        y[place[d[other]], c[other]] = 1
+        both += x @ y.T
+    near = both >= LEAST * (size[left][:, None] + size[right][None, :] - both)
+    near &= both > 0
+    near[left[:, None] == right[None, :]] = False
+    return near
+
+
 def _compare(key: tuple, rows: pa.Table) -> pa.Table:
     """All links between the texts of two blocks of a cluster, as edges to the smallest id they lead to.
 
@@ -215,21 +238,9 @@ def _compare(key: tuple, rows: pa.Table) -> pa.Table:
     place = np.zeros(rows.num_rows, np.int64)
     place[left] = np.arange(len(left))
     place[right] = np.arange(len(right))
-    both = np.zeros((len(left), len(right)), np.float32)
-    for at in range(0, int(item[-1]) + 1 if len(item) else 0, ITEMS):
-        lo, hi = np.searchsorted(item, [at, at + ITEMS])
-        d, c = doc[lo:hi], item[lo:hi] - at
-        x = np.zeros((len(left), ITEMS), np.float32)
-        own = block[d] == first
-        x[place[d[own]], c[own]] = 1
-        y = x
-        if first != second:
-            y = np.zeros((len(right), ITEMS), np.float32)
-            y[place[d[~own]], c[~own]] = 1
-        both += x @ y.T
-    near = both >= LEAST * (size[left][:, None] + size[right][None, :] - both)
-    near &= both > 0
-    near[left[:, None] == right[None, :]] = False
+    near = np.zeros((len(left), len(right)), bool)
+    for top in range(0, len(left), TILE):
+        near[top : top + TILE] = _near(doc, item, block[doc] == first, place, size, left[top : top + TILE], right, first == second)
     ids = rows.column("id").to_numpy()
     ends = [np.flatnonzero(near.any(1)), np.flatnonzero(near.any(0))]
     near = near[np.ix_(*ends)]
@@ -248,9 +259,10 @@ def _compare(key: tuple, rows: pa.Table) -> pa.Table:
 def _settled(links: DataFrame, rows: DataFrame, texts: DataFrame) -> DataFrame:
     """Links between texts that share a bucket but not a component of ``links``; ``rows`` is (band, id).
 
-    Texts that open buckets connect are a cluster, cut into blocks of about ``BLOCK`` words. Blocks meet
-    in pairs, but for those of the cluster's largest component among themselves, and a task sees two
-    blocks. Only edges leave it, never pairs.
+    Texts that open buckets connect are a cluster, cut into blocks of about ``BLOCK`` words and
+    ``BLOCK_TEXTS`` texts. Blocks meet in pairs, but for those of the cluster's largest component among
+    themselves. Pairs of blocks are dealt out one by one, so a large cluster is many tasks, and a task
+    sees two blocks at a time. Only edges leave it, never pairs.
     """
     kind = dict(texts.dtypes)["id"]
     comp = connected_components(links).select(F.col("node").alias("of"), "component")
@@ -261,35 +273,28 @@ def _settled(links: DataFrame, rows: DataFrame, texts: DataFrame) -> DataFrame:
     members = open_rows.select("id", "component").distinct().join(cluster, F.col("id") == F.col("cn")).select("id", "component", "cluster")
     worded = texts.select(F.col("id").alias("wi"), _word_hashes("text").alias("words"))
     members = materialize(members.join(worded, F.col("id") == F.col("wi")).select("id", "component", "cluster", "words"), "dart-clusters")
-    sums = members.groupBy("cluster", "component").agg(F.sum(F.size("words")).alias("n"))
-    giant = sums.groupBy(F.col("cluster").alias("gc")).agg(F.max(F.struct("n", "component")).alias("giant"), F.sum("n").alias("all"))
-    giant = giant.select("gc", F.col("giant.component").alias("giant"), F.ceil(F.col("giant.n") / BLOCK).cast("int").alias("g"), F.ceil((F.col("all") - F.col("giant.n")) / BLOCK).cast("int").alias("o"))
+    sums = members.groupBy("cluster", "component").agg(F.sum(F.size("words")).alias("n"), F.count("*").alias("texts"))
+    giant = sums.groupBy(F.col("cluster").alias("gc")).agg(F.max(F.struct("n", "component", "texts")).alias("giant"), F.sum("n").alias("all"), F.sum("texts").alias("all_texts"))
+
+    def blocks(words: Column, count: Column) -> Column:
+        return F.ceil(F.greatest(words / BLOCK, count / BLOCK_TEXTS)).cast("int")
+
+    g, o = blocks(F.col("giant.n"), F.col("giant.texts")), blocks(F.col("all") - F.col("giant.n"), F.col("all_texts") - F.col("giant.texts"))
+    giant = giant.select("gc", F.col("giant.component").alias("giant"), g.alias("g"), o.alias("o"))
     dealt = members.join(giant, F.col("cluster") == F.col("gc"))
     in_giant = F.col("component") == F.col("giant")
     spread = F.xxhash64("id", F.lit("block"))
     dealt = dealt.withColumn("block", F.when(in_giant, F.pmod(spread, F.greatest("g", F.lit(1)))).otherwise(F.col("g") + F.pmod(spread, F.greatest("o", F.lit(1)))).cast("int"))
     partners = F.when(in_giant, F.sequence(F.col("g"), F.col("g") + F.greatest("o", F.lit(1)) - 1)).otherwise(F.sequence(F.lit(0), F.col("g") + F.greatest("o", F.lit(1)) - 1))
     dealt = dealt.select("id", "cluster", "block", "words", F.explode(partners).alias("with")).select("cluster", F.least("block", "with").alias("i"), F.greatest("block", "with").alias("j"), "block", "id", "words")
-    edges = dealt.groupBy("cluster", "i", "j").applyInArrow(_compare, f"a {kind}, b {kind}")
+    edges = dealt.repartition("cluster", "i", "j").groupBy("cluster", "i", "j").applyInArrow(_compare, f"a {kind}, b {kind}")
     return materialize(edges.where("a <> b").distinct(), "dart-settled")
 
 
-@contextmanager
-def _small_batches(spark: SparkSession) -> Iterator[None]:
-    """Rows with whole texts go to Python in small batches; the session's setting is put back after."""
-    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    was = spark.conf.get(name)
-    spark.conf.set(name, BATCH_ROWS)
-    try:
-        yield
-    finally:
-        spark.conf.set(name, was)
-
-
 def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``id, digest, copy_of, class_id`` for each distinct (id, text): the smallest id with this very text, and the smallest of its class."""
-    with _small_batches(docs.sparkSession):
-        members, links = _classes(docs, doc_id, text)
+    small_batches(docs.sparkSession)
+    members, links = _classes(docs, doc_id, text)
     comp = connected_components(links).select(F.col("node").alias("of"), "component")
     out = members.join(comp, F.col("copy_of") == F.col("of"), "left")
     return out.select("id", "digest", "copy_of", F.coalesce("component", "copy_of").alias("class_id"))
