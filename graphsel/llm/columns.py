@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import Column
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: White space between words: blank, tab, line feed, vertical tab, form feed, carriage return.
@@ -41,3 +41,23 @@ def running_sum(values: Column, block: int = 64) -> Column:
         return let(sums, lambda s: with_blocks(a, s))
 
     return F.when(F.size(values) == 0, F.array().cast("array<bigint>")).otherwise(let(values, start))
+
+
+def named(name: str) -> Column:
+    """A column by its very name, whatever characters that holds."""
+    return F.col("`" + name.replace("`", "``") + "`")
+
+
+def pack(df: DataFrame) -> Column:
+    """All columns as one struct, so that none of their names can clash with those an operator makes."""
+    return F.struct(*[named(c) for c in df.columns])
+
+
+def unpack(packed: str, columns: list[str], made: dict[str, Column]) -> list[Column]:
+    """The packed columns, in place of those that ``made`` names anew the made ones, and then the rest of ``made``."""
+    by = {n.lower(): (n, c) for n, c in made.items()}
+    out = []
+    for c in columns:
+        _, new = by.pop(c.lower(), (None, None))
+        out.append((F.col(packed).getField(c) if new is None else new).alias(c))
+    return out + [c.alias(n) for n, c in by.values()]

@@ -8,10 +8,13 @@ Every character of any sample has a symbol of its own. The automata become one s
 a state lie at its place plus the symbol, between those of other states, and name their owner, so the
 size follows the sample and not the alphabet. A step without a cell leaves the sample and leads to the
 state of the single character. Texts are parsed in segments of ``SEGMENT`` characters, all languages and
-many segments at a time, so the work is linear in the text and runs in numpy.
+many segments at a time; then each segment is entered again in the state that the one before it ended
+in, until both parses meet, so phrases that span segments count once. The work runs in numpy and is
+linear in the text but for phrases of many segments.
 
 Edge cases: a null text or one without letters is ``und`` with score 0; ties go to the language that
-comes first by name; with no labelled text at all every text is ``und``.
+comes first by name; with no labelled text at all every text is ``und``; a kept column that has the name
+of a predicted one gives way to it.
 """
 
 from __future__ import annotations
@@ -23,7 +26,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from graphsel.llm.worker import held
+from graphsel.llm.columns import named
+from graphsel.llm.worker import held, small_batches
 from graphsel.runtime import table
 
 #: Bounds of the labelled sample of one language: documents (first by hash of their text) and characters of all of them.
@@ -144,9 +148,10 @@ def phrases(codes: np.ndarray, starts: np.ndarray, model: tuple[np.ndarray, np.n
     segments = -(-n // SEGMENT)
     doc = np.repeat(np.arange(len(n)), segments)
     first = np.cumsum(segments) - segments
-    at = np.repeat(starts[:-1], segments) + (np.arange(len(doc)) - np.repeat(first, segments)) * SEGMENT
+    number = np.arange(len(doc)) - np.repeat(first, segments)
+    at = np.repeat(starts[:-1], segments) + number * SEGMENT
     size = np.minimum(SEGMENT, np.repeat(starts[1:], segments) - at)
-    out = np.zeros((len(n), len(base)))
+    counts, ends = np.zeros((len(base), len(doc)), np.int64), np.zeros((len(base), len(doc)), np.int64)
     order = np.argsort(-size, kind="stable")
     symbols = np.concatenate([symbols, np.zeros(SEGMENT, np.int32)])
     for k in range(0, len(order), LANES):
@@ -163,12 +168,48 @@ def phrases(codes: np.ndarray, starts: np.ndarray, model: tuple[np.ndarray, np.n
             left = (v >> 32) != now
             count[:, :m] += left
             state[:, :m] = np.where(left, roots[:, c], v & 0xFFFFFFFF)
-        for lang in range(len(base)):
-            out[:, lang] += np.bincount(doc[own], count[lang], len(n))
+        counts[:, own], ends[:, own] = count, state
+    lang, seg = (x.reshape(-1) for x in np.meshgrid(np.arange(len(base)), np.flatnonzero(number > 0), indexing="ij"))
+    more = np.zeros_like(counts)
+    last = np.append(number[1:] == 0, True) if len(number) else np.zeros(0, bool)
+    while len(seg):
+        moved = [_enter(symbols, (cells, roots, base), lang[k : k + LANES], seg[k : k + LANES], at, size, ends[lang[k : k + LANES], seg[k : k + LANES] - 1], more, ends) for k in range(0, len(seg), LANES)]
+        moved = np.concatenate(moved) & ~last[seg]
+        lang, seg = lang[moved], seg[moved] + 1  # what follows a segment that ends in another state is entered again
+    out = np.zeros((len(n), len(base)))
+    for k in range(len(base)):
+        out[:, k] = np.bincount(doc, counts[k] + more[k], len(n))
     return out
 
 
-def _predict(shared: _Shared) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+def _enter(symbols: np.ndarray, model: tuple[np.ndarray, np.ndarray, np.ndarray], lang: np.ndarray, seg: np.ndarray, at: np.ndarray, size: np.ndarray, entry: np.ndarray, more: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Parse segments from the state they are entered in, beside a parse from the start, until both are in one state.
+
+    ``more`` gets by how many phrases the two differ, ``ends`` the state where they never meet; returns which ends are new.
+    """
+    cells, roots, base = model
+    new = np.zeros(len(seg), bool)
+    alone, entered, extra = base[lang], entry.copy(), np.zeros(len(seg), np.int64)
+    k, step = np.arange(len(seg)), 0
+    while len(k):
+        c, row = symbols[at[seg[k]] + step], lang[k]
+        for state, sign in ((alone, -1), (entered, 1)):
+            now = state[k]
+            v = cells[now + c]
+            left = (v >> 32) != now
+            extra[k] += sign * left
+            state[k] = np.where(left, roots[row, c], v & 0xFFFFFFFF)
+        step += 1
+        met = alone[k] == entered[k]
+        over = k[~met & (size[seg[k]] == step)]
+        new[over] = ends[lang[over], seg[over]] != entered[over]
+        ends[lang[over], seg[over]] = entered[over]
+        k = k[~met & (size[seg[k]] > step)]
+    more[lang, seg] = extra
+    return new
+
+
+def _predict(shared: _Shared, texts_too: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model: Model = shared.value
         cells = held(("language", shared.id), model.dense)
@@ -192,7 +233,9 @@ def _predict(shared: _Shared) -> Callable[[Iterator[pa.RecordBatch]], Iterator[p
                 else:
                     names, score, low = [UNKNOWN] * len(texts), np.zeros(len(texts)), np.ones(len(texts))
                     fits = np.zeros(len(texts), bool)
-                yield pa.RecordBatch.from_arrays([part.column("id"), pa.array(names, pa.string()), pa.array(score), pa.array(low), pa.array(fits)], ["id", "lang", "score", "per", "fits"])
+                made = [pa.array(names, pa.string()), pa.array(score), pa.array(low), pa.array(fits)]
+                own = ["id", "text"] if texts_too else ["id"]
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in own), *made], [*own, "lang", "score", "per", "fits"])
 
     return rows
 
@@ -209,14 +252,25 @@ def fit(labelled: DataFrame, text: str = "text", lang: str = "lang") -> Model:
     return model
 
 
-def predict(docs: DataFrame, model: Model, keep: list[str], text: str = "text") -> DataFrame:
-    """The kept columns with ``lang_pred, score, phrases_per_char`` for every whole text, and whether it ``fits`` a learned language at all."""
-    inner = docs.select(F.struct(*keep).alias("id"), F.col(text).alias("text"))
+#: Columns that :func:`predict` adds.
+MADE = ("lang_pred", "score", "phrases_per_char", "fits")
+
+
+def predict(docs: DataFrame, model: Model, keep: list[str], text: str = "text", made: tuple[str, str, str, str] = MADE) -> DataFrame:
+    """The kept columns with ``lang_pred, score, phrases_per_char`` for every whole text, and whether it ``fits`` a learned language at all.
+
+    A text goes to Python once and comes back only if it is kept.
+    """
+    small_batches(docs.sparkSession)
+    taken = {m.lower() for m in made}
+    keep = [c for c in keep if c.lower() not in taken]
+    rest, back = [c for c in keep if c != text], text in keep
+    inner = docs.select(F.struct(F.lit(0).alias("_0"), *[named(c).alias(f"c{k}") for k, c in enumerate(rest)]).alias("id"), named(text).alias("text"))
     kind = dict(inner.dtypes)["id"]
-    shared = docs.sparkSession.sparkContext.broadcast(model)
-    shared_id = _Shared(shared)
-    out = inner.mapInArrow(_predict(shared_id), f"id {kind}, lang string, score double, per double, fits boolean")
-    return out.select(*[F.col("id").getField(c).alias(c) for c in keep], F.col("lang").alias("lang_pred"), "score", F.col("per").alias("phrases_per_char"), "fits")
+    shared = _Shared(docs.sparkSession.sparkContext.broadcast(model))
+    out = inner.mapInArrow(_predict(shared, back), f"id {kind}, {'text string, ' if back else ''}lang string, score double, per double, fits boolean")
+    at = {c: F.col("id").getField(f"c{k}") for k, c in enumerate(rest)} | {text: F.col("text") if back else None}
+    return out.select(*[at[c].alias(c) for c in keep], *[F.col(c).alias(m) for c, m in zip(("lang", "score", "per", "fits"), made, strict=True)])
 
 
 class _Shared:
