@@ -2,9 +2,11 @@
 
 Vectors are dealt to shards by hash, a graph is built per shard, and each pair of shards is one task:
 both search the other's graph, so a link that either side finds counts for both. A query whose beam
-is full of links is asked again with a beam twice as wide; so is the whole task while an audit against
-brute force on ``AUDIT`` queries finds less than ``RECALL`` of the links. Found links are verified by
-cosine in double precision and leave the task as counts and as one edge per vector to the smallest id
+is full of links is asked again with a beam twice as wide. An audit draws queries from both shards by
+hash, whatever was found for them, and compares them with all of the other shard: more are drawn until
+``AUDIT`` of them have true links, or ``AUDIT_MOST`` are drawn. While the mean share of its links that an
+audited query got is below ``RECALL``, the beam of the task doubles. An audit that meets no true link
+decides nothing: the beam stays and the recall is null. Found links are verified by cosine in double precision and leave the task as counts and as one edge per vector to the smallest id
 it is connected to there, never as pairs, so a large group of copies costs a row per vector and task.
 
 A shard holds ``SHARD_MOST`` vectors at most, which bounds a task's memory; more rows make more
@@ -26,13 +28,14 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsel.llm.components import connected_components
+from graphsel.llm.worker import small_batches
 from graphsel.runtime import materialize, table
 
 LEAST = 0.95
 SHARDS_LEAST, SHARD_MOST = 8, 8192
 #: Neighbours kept per node and layer (twice as many in the lowest), beams while building and at first while searching.
 NEIGHBOURS, BUILD_BEAM, BEAM = 12, 40, 24
-AUDIT, RECALL = 48, 0.98
+AUDIT, AUDIT_FIRST, AUDIT_MOST, RECALL = 24, 64, 1024, 0.98
 QUERIES_AT_ONCE = 512
 #: Beam entries opened in one step of the search.
 OPEN = 4
@@ -199,10 +202,29 @@ def _find(graph: Graph, exact: np.ndarray, queries: np.ndarray, beam: int, links
         beam = min(2 * beam, n)
 
 
-def search_pair(a: tuple[Graph, np.ndarray], b: tuple[Graph, np.ndarray], same: bool) -> tuple[np.ndarray, float, int]:
-    """Links between two shards (rows of a by rows of b), the recall of the last audit, and its beam."""
+def _audit(va: np.ndarray, vb: np.ndarray, same: bool, first: int) -> tuple[np.ndarray, np.ndarray]:
+    """Rows of ``va`` drawn evenly (rows lie in hash order), with their true links to all of ``vb``."""
+    order = np.argsort((np.arange(first, first + len(va)) * 0.6180339887498949) % 1, kind="stable")
+    rows, links, number = [], [], AUDIT_FIRST
+    at = hits = 0
+    while at < min(len(va), AUDIT_MOST) and hits < AUDIT:
+        own = order[at : min(at + number, AUDIT_MOST)]
+        true = va[own] @ vb.T >= LEAST
+        if same:
+            true[np.arange(len(own)), own] = False
+        rows.append(own)
+        links.append(true)
+        hits += int(true.any(1).sum())
+        at, number = at + len(own), 2 * number
+    return np.concatenate(rows), np.concatenate(links)
+
+
+def search_pair(a: tuple[Graph, np.ndarray], b: tuple[Graph, np.ndarray], same: bool) -> tuple[np.ndarray, float | None, int]:
+    """Links between two shards (rows of a by rows of b), the recall of the last audit (None if it met no link), and its beam."""
     (ga, va), (gb, vb) = a, b
     beam = BEAM
+    rows, in_rows = _audit(va, vb, same, 1)
+    cols, in_cols = _audit(vb, va, same, 2)
     while True:
         links = np.zeros((len(va), len(vb)), bool)
         _find(gb, vb, va, beam, links)
@@ -213,13 +235,12 @@ def search_pair(a: tuple[Graph, np.ndarray], b: tuple[Graph, np.ndarray], same:
         else:
             links |= links.T
             np.fill_diagonal(links, False)
-        some = np.unique(np.concatenate([np.linspace(0, len(va) - 1, AUDIT // 2).astype(int), np.flatnonzero(links.any(1))[: AUDIT // 2]]))
-        true = va[some] @ vb.T >= LEAST
-        if same:
-            true[np.arange(len(some)), some] = False
-        recall = (true & links[some]).sum() / max(1, true.sum())
-        if recall >= RECALL or beam >= max(len(va), len(vb)):
-            return links, float(recall), beam
+        true = np.concatenate([in_rows.sum(1), in_cols.sum(1)])
+        got = np.concatenate([(in_rows & links[rows]).sum(1), (in_cols & links[:, cols].T).sum(1)])
+        share = got[true > 0] / true[true > 0]
+        recall = float(share.mean()) if len(share) else None
+        if recall is None or recall >= RECALL or beam >= max(len(va), len(vb)):
+            return links, recall, beam
         beam *= 2
 
 
@@ -269,7 +290,7 @@ def _pair(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
         out.append(pd.DataFrame({"id": pd.array(np.where(side[3], 0, side[2])[on], "Int64"), "h": side[4][on], "n": count[on], "root": root[on], "none": side[3][on]}))
     out = pd.concat(out)
     out.loc[out["none"].to_numpy(bool), "id"] = pd.NA
-    return out.drop(columns="none").assign(recall=recall, beam=beam)
+    return out.drop(columns="none").assign(recall=np.nan if recall is None else recall, beam=beam)
 
 
 def usable(v: Column) -> Column:
@@ -281,6 +302,7 @@ def usable(v: Column) -> Column:
 
 def near_vectors(table_: DataFrame, vec_id: str = "vec_id", vector: str = "embedding") -> DataFrame:
     """``id, n_links, component_id`` of every vector; ``recall`` and ``beam`` of the worst task it had links in."""
+    small_batches(table_.sparkSession)
     rows = table_.select(F.col(vec_id).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v"))
     rows = materialize(rows.withColumn("h", F.xxhash64("id", "v")).withColumn("ok", usable(F.col("v"))).distinct(), "vectors")
     n = rows.where("ok").count()
@@ -292,7 +314,7 @@ def near_vectors(table_: DataFrame, vec_id: str = "vec_id", vector: str = "embed
     complete = blobs.select(F.col("dim").alias("d"), F.col("shard").alias("s"))
     pairs = pairs.withColumn("other", F.col("i") + F.col("j") - F.col("shard")).join(complete, (F.col("dim") == F.col("d")) & (F.col("other") == F.col("s")), "left_semi")
     found = materialize(pairs.groupBy("dim", "i", "j").applyInPandas(_pair, "id bigint, h bigint, n bigint, root bigint, recall double, beam bigint"), "vector-links")
-    counts = found.groupBy(F.col("id").alias("ci"), F.col("h").alias("ch")).agg(F.sum("n").alias("n"), F.min("recall").alias("recall"), F.max("beam").alias("beam"))
+    counts = found.groupBy(F.col("id").alias("ci"), F.col("h").alias("ch")).agg(F.sum("n").alias("n"), F.min(F.nanvl("recall", F.lit(None).cast("double"))).alias("recall"), F.max("beam").alias("beam"))
     nodes = connected_components(found.where(F.col("id").isNotNull() & (F.col("root") != F.lit((1 << 63) - 1))).select(F.col("id").alias("a"), F.col("root").alias("b")))
     nodes = nodes.select(F.col("node").alias("node_id"), "component")
     out = rows.select("id", "h").join(counts, F.col("id").eqNullSafe(F.col("ci")) & (F.col("h") == F.col("ch")), "left").join(nodes, F.col("id") == F.col("node_id"), "left")
