@@ -19,10 +19,12 @@ SELECT doc_id, size, source_size, target, CAST((epochs + CASE WHEN picked THEN 1
 """
 
 OP5 = r"""
-WITH p AS (SELECT doc_id, string_split(regexp_replace(coalesce(text, ''), '(\n|[.!?][ \t])', '\1' || chr(1), 'g'), chr(1)) AS u FROM documents),
-e AS (SELECT doc_id, unnest(u) AS piece, unnest(range(len(u))) AS place FROM p),
-f AS (SELECT doc_id, CAST(place AS INTEGER) AS place, piece, CAST(sum(length(piece)) OVER (PARTITION BY doc_id ORDER BY place) AS BIGINT) AS end_char, trim(regexp_replace(lower(piece), '[^\p{L}\p{N}]+', ' ', 'g')) AS n FROM e),
-g AS (SELECT *, CAST(len(string_split(n, ' ')) AS BIGINT) AS words FROM f WHERE len(string_split(n, ' ')) >= 6),
-h AS (SELECT *, CAST(count(*) OVER (PARTITION BY n) AS BIGINT) AS copies, first_value(doc_id) OVER (PARTITION BY n ORDER BY doc_id, place) AS kept_doc_id, first_value(place) OVER (PARTITION BY n ORDER BY doc_id, place) AS kept_place FROM g)
-SELECT doc_id, place, CAST(end_char - length(piece) AS BIGINT) AS start_char, end_char, words, copies, kept_doc_id, kept_place FROM h WHERE copies > 1 AND NOT (doc_id = kept_doc_id AND place = kept_place)
+WITH p AS (SELECT doc_id, string_split(regexp_replace(coalesce(text, ''), '(\n|[.!?,;:][ \t])', '\1' || chr(1), 'g'), chr(1)) AS u FROM documents),
+e AS (SELECT doc_id, unnest(u) AS piece, unnest(range(len(u))) AS k FROM p),
+f AS (SELECT doc_id, k, piece, CAST(sum(length(piece)) OVER (PARTITION BY doc_id ORDER BY k) AS BIGINT) AS end_char, trim(regexp_replace(lower(piece), '[^\p{L}\p{N}]+', ' ', 'g')) AS n FROM e),
+g AS (SELECT *, CAST(row_number() OVER (PARTITION BY doc_id ORDER BY k) - 1 AS INTEGER) AS place, CAST(len(string_split(n, ' ')) AS BIGINT) AS words FROM f WHERE n <> ''),
+h AS (SELECT *, CAST(count(*) OVER (PARTITION BY n) AS BIGINT) AS copies, first_value(doc_id) OVER (PARTITION BY n ORDER BY doc_id, place) AS kept_doc_id, first_value(place) OVER (PARTITION BY n ORDER BY doc_id, place) AS kept_place FROM g),
+l AS (SELECT *, place - row_number() OVER (PARTITION BY doc_id ORDER BY place) AS run FROM h WHERE copies > 1 AND NOT (doc_id = kept_doc_id AND place = kept_place)),
+r AS (SELECT *, sum(words) OVER (PARTITION BY doc_id, run) AS passage FROM l)
+SELECT doc_id, place, CAST(end_char - length(piece) AS BIGINT) AS start_char, end_char, words, copies, kept_doc_id, kept_place FROM r WHERE passage >= 40
 """
