@@ -2,13 +2,14 @@
 
 Records are dealt to shards by ranges of the page id and sorted inside a shard; a shard rolls to its
 next file when the compressed size of the present one has reached ``ROLL``. The cuts of the ranges come
-from a bottom-k sample of hashed ids, so they depend on the rows alone and not on how they are
-partitioned. Headers and digests are made anew, each record is a gzip member of its own without a
+from the ids whose hash lies below a bound that follows from the number of rows, so they depend on the
+rows alone and not on how they are partitioned, and few more ids than are wanted reach the driver. Headers and digests are made anew, each record is a gzip member of its own without a
 time stamp, and record ids are made from page id and digest, so the same rows give the same bytes.
 
 A file is written under a temporary name that no other attempt shares. Attempts report their files,
 and only the reported ones are renamed and listed in the manifest, so a task that is repeated or lost
-leaves nothing that a reader sees.
+leaves nothing that a reader sees. The reader goes by the manifest alone, so files of an earlier write to
+the same folder are not read, and parses files as streams.
 
 Edge cases: a null html is an empty payload; a null url is an empty target; with equal payloads of at
 least ``least_bytes``, the smallest page id is the response (a null id only if there is no other);
@@ -32,10 +33,14 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsel.llm.sieve import sieve
+from graphsel.llm.worker import small_batches
 from graphsel.runtime import materialize, shared_dir, table
 
 ROLL = 32 << 20
-SHARD_BYTES, SHARDS_MOST, CUT_SAMPLE = 8 << 20, 8192, 50_000
+#: Payload bytes of a shard up to SHARDS_EVEN shards; from there on both shards and their bytes grow with the root of the input.
+SHARD_BYTES, SHARDS_EVEN = 8 << 20, 4096
+#: Ids sampled per shard, and at least, for the cuts between shards.
+CUTS_EACH, CUTS_LEAST = 24, 50_000
 LEVEL = 6
 #: Records that a writer turns into Python objects at once.
 ROWS = 128
@@ -79,15 +84,24 @@ def _member(data: bytes, level: int) -> bytes:
     return z.compress(data) + z.flush()
 
 
-def parse(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
-    """Header fields and block of each record of a compressed archive."""
-    while data:
-        z = zlib.decompressobj(31)
-        raw = z.decompress(data) + z.flush()
-        data = z.unused_data
+def parse(chunks: Iterator[bytes]) -> Iterator[tuple[dict[str, str], bytes]]:
+    """Header fields and block of each record of a compressed archive, one gzip member at a time."""
+
+    def fields_of(raw: bytes) -> tuple[dict[str, str], bytes]:
         head, _, rest = raw.partition(b"\r\n\r\n")
         fields = dict(line.split(": ", 1) for line in head.decode().split("\r\n")[1:])
-        yield fields, rest[: int(fields["Content-Length"])]
+        return fields, rest[: int(fields["Content-Length"])]
+
+    z, parts = zlib.decompressobj(31), []
+    for data in chunks:
+        while data:
+            parts.append(z.decompress(data))
+            data = z.unused_data
+            if z.eof:
+                yield fields_of(b"".join(parts))
+                z, parts = zlib.decompressobj(31), []
+    if any(parts):
+        raise ValueError("the archive ends inside a record")
 
 
 def _write(folder: str, roll: int, level: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
@@ -134,10 +148,17 @@ def _commit(folder: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.Rec
     return rows
 
 
-def _cuts(pages: DataFrame, shards: int) -> list[int]:
-    ids = [r[0] for r in pages.where(F.col("page_id").isNotNull()).select("page_id").orderBy(F.xxhash64("page_id"), "page_id").limit(CUT_SAMPLE).collect()]
-    ids.sort()
-    return sorted({ids[len(ids) * k // shards] for k in range(1, shards)}) if ids else []
+def _shards(total: int) -> int:
+    even = max(1, -(-total // SHARD_BYTES))
+    return even if even <= SHARDS_EVEN else int(SHARDS_EVEN * (even / SHARDS_EVEN) ** 0.5)
+
+
+def _cuts(pages: DataFrame, rows: int, shards: int) -> list[int]:
+    """Cuts between shards from about ``CUTS_EACH`` ids a shard (all of them where there are few)."""
+    share = min(1.0, max(CUTS_LEAST, CUTS_EACH * shards) / max(1, rows))
+    chosen = F.shiftrightunsigned(F.xxhash64("page_id"), 12) <= int(share * (1 << 52))
+    ids = sorted(r[0] for r in pages.where(F.col("page_id").isNotNull()).select("page_id").where(chosen).distinct().collect())
+    return sorted({ids[len(ids) * k // shards] for k in range(1, shards)}) if ids and shards > 1 else []
 
 
 def _shard(cuts: list[int]) -> Column:
@@ -155,10 +176,11 @@ def _shard(cuts: list[int]) -> Column:
 
 def write_archives(pages: DataFrame, folder: str, least_bytes: int = 0, roll: int = ROLL, level: int = LEVEL, page_id: str = "page_id", url: str = "url", html: str = "html") -> DataFrame:
     """Write ``pages`` to ``folder``; returns the manifest (also at ``folder/_manifest``): shard, number, file, bytes, records."""
+    small_batches(pages.sparkSession)
     rows = pages.select(F.col(page_id).cast("long").alias("page_id"), F.coalesce(F.col(url), F.lit("")).alias("url"), F.coalesce(F.col(html).cast("binary"), F.lit("").cast("binary")).alias("payload"))
     keyed = rows.select("page_id", F.unhex(F.sha2("payload", 256)).alias("key"), F.length("payload").alias("size"))
-    total = keyed.agg(F.coalesce(F.sum("size"), F.lit(0))).first()[0]
-    cuts = _cuts(rows, max(1, min(SHARDS_MOST, -(-total // SHARD_BYTES))))
+    total, number = keyed.agg(F.coalesce(F.sum("size"), F.lit(0)), F.count("*")).first()
+    cuts = _cuts(rows, number, _shards(total))
     first = keyed.where(F.col("size") >= least_bytes).groupBy("key").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").select(F.col("key").alias("of"), "first")
     first = materialize(first, "warc-first")
     maybe, others = sieve(rows.withColumn("key", F.unhex(F.sha2("payload", 256))), F.col("key"), first, F.col("of"))
@@ -175,32 +197,50 @@ def write_archives(pages: DataFrame, folder: str, least_bytes: int = 0, roll: in
     return pages.sparkSession.read.schema(committed.schema).parquet(f"{folder}/_manifest")
 
 
-def _read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+#: Bytes read at once from a file, and of blocks held before they are handed on.
+READ, HELD = 1 << 20, 8 << 20
+
+
+def _chunks(stream) -> Iterator[bytes]:
+    while data := stream.read(READ):
+        yield data
+
+
+def _read(folder: str) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("record_type", pa.string()), ("payload_bytes", pa.int64()), ("payload_digest", pa.string()), ("refers_to", pa.int64()), ("payload", pa.binary())])
-    for batch in batches:
-        for content in batch.column("content"):
+
+    def made(out: list[tuple]) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), schema.types, strict=True)], schema=schema)
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        store, base = _store(folder)
+        for file in chain.from_iterable(b.column("file").to_pylist() for b in batches):
             out, held = [], 0
-            for fields, block in parse(content.as_py()):
-                http, _, payload = block.partition(b"\r\n\r\n")
-                revisit = fields["WARC-Type"] == "revisit"
-                digest = fields["WARC-Payload-Digest"].removeprefix("sha1:")
-                if _bare(hashlib.sha1(block).digest()) != fields["WARC-Block-Digest"].removeprefix("sha1:") or not revisit and _bare(hashlib.sha1(payload).digest()) != digest:
-                    raise ValueError(f"digest of {fields['WARC-Record-ID']} differs")
-                of = [fields.get(k, "<urn:page::>").split(":")[2] for k in ("WARC-Record-ID", "WARC-Refers-To")]
-                size = int(re.search(rb"Content-Length: (\d+)", http)[1])
-                out.append((int(of[0]) if of[0] else None, fields["WARC-Target-URI"], fields["WARC-Type"], size, digest, int(of[1]) if of[1] else None, None if revisit else payload))
-                held += len(block)
-                if held > 8 << 20:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), schema.types, strict=True)], schema=schema)
-                    out, held = [], 0
+            with store.open_input_stream(f"{base}/{file}", compression=None) as stream:
+                for fields, block in parse(_chunks(stream)):
+                    http, _, payload = block.partition(b"\r\n\r\n")
+                    revisit = fields["WARC-Type"] == "revisit"
+                    digest = fields["WARC-Payload-Digest"].removeprefix("sha1:")
+                    if _bare(hashlib.sha1(block).digest()) != fields["WARC-Block-Digest"].removeprefix("sha1:") or not revisit and _bare(hashlib.sha1(payload).digest()) != digest:
+                        raise ValueError(f"digest of {fields['WARC-Record-ID']} differs")
+                    of = [fields.get(k, "<urn:page::>").split(":")[2] for k in ("WARC-Record-ID", "WARC-Refers-To")]
+                    size = int(re.search(rb"Content-Length: (\d+)", http)[1])
+                    out.append((int(of[0]) if of[0] else None, fields["WARC-Target-URI"], fields["WARC-Type"], size, digest, int(of[1]) if of[1] else None, None if revisit else payload))
+                    held += len(block)
+                    if held > HELD:
+                        yield made(out)
+                        out, held = [], 0
             if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out, strict=True), schema.types, strict=True)], schema=schema)
+                yield made(out)
+
+    return rows
 
 
 def read_archives(spark: SparkSession, folder: str) -> DataFrame:
-    """Records of the committed archives in ``folder``; digests are checked while reading."""
-    files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*.warc.gz").load(folder).select("content")
-    return files.mapInArrow(_read, "page_id bigint, url string, record_type string, payload_bytes bigint, payload_digest string, refers_to bigint, payload binary")
+    """Records of the archives that the manifest in ``folder`` lists; digests are checked while reading."""
+    files = spark.read.schema("file string").parquet(f"{folder}/_manifest")
+    files = files.repartition(max(1, files.count()), "file")
+    return files.mapInArrow(_read(folder), "page_id bigint, url string, record_type string, payload_bytes bigint, payload_digest string, refers_to bigint, payload binary")
 
 
 def op6_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
