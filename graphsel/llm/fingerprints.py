@@ -14,7 +14,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from graphsel.llm.columns import let, word_list
+from graphsel.llm.columns import let, named, pack, unpack, word_list
 from graphsel.runtime import table
 
 SHINGLE = 5
@@ -24,8 +24,8 @@ BITS = 8
 WALK = 8
 _LOW = (1 << 55) - 1
 _BYTE_ENDS = 0x0101010101010101
-#: Fixed bound on the buckets of the document order, and the rows aimed at in each.
-MAX_BUCKETS, BUCKET_ROWS = 4096, 500
+#: Rows aimed at in a bucket of the document order up to EVEN_BUCKETS buckets; from there on both grow with the root of the rows.
+BUCKET_ROWS, EVEN_BUCKETS = 500, 4096
 
 
 def _binned(hashes: Column) -> Column:
@@ -114,14 +114,16 @@ def likeness(a: Column, b: Column) -> Column:
 def with_next(df: DataFrame, order_by: str, carry: list[str]) -> DataFrame:
     """``df`` with ``next_<c>`` for each carried column of the row that follows in descending ``order_by``; the last is followed by the first.
 
-    The order is cut into at most ``MAX_BUCKETS`` buckets at quantiles that are values of the
+    The order is cut into buckets, whose number grows with the rows, at quantiles that are values of the
     column, so the head of each bucket is known and is sent as a guest to the bucket before it: one
     exchange, no global sort, no task with all rows. Equal values follow by the carried columns; null
     values come last. Where every value is null, the last row is followed by nothing (null).
     """
+    df = df.drop(*[f"next_{c}" for c in carry])  # what is made takes the place of columns of that name
     ids = df.select(order_by)
     n, top = ids.agg(F.count(order_by), F.max(order_by)).first()
-    buckets = max(1, min(MAX_BUCKETS, n // BUCKET_ROWS))
+    even = max(1, n // BUCKET_ROWS)
+    buckets = even if even <= EVEN_BUCKETS else int(EVEN_BUCKETS * (even / EVEN_BUCKETS) ** 0.5)
     cuts: list[int] = []
     if n:
         cuts = [top]
@@ -141,21 +143,23 @@ def with_next(df: DataFrame, order_by: str, carry: list[str]) -> DataFrame:
         inside = F.split(F.lit("|".join(",".join(map(str, g)) for g in groups)), "\\|")
         place = let(group, lambda g: g * width + F.size(F.filter(F.split(F.get(inside, g), ",").cast("array<bigint>"), lambda c: c >= value)) - 1)
         own = F.when(value.isNull(), F.lit(last)).otherwise(place)
-        guest = F.when(value.isin(cuts), F.when(value == cuts[0], F.lit(last)).otherwise(F.col("__own") - 1))
+        at = F.floor(F.col("__own") / width).cast("int")
+        cut = F.get(F.split(F.get(inside, at), ","), F.col("__own") - at * width).cast("bigint")
+        guest = F.when(value == cut, F.when(value == cuts[0], F.lit(last)).otherwise(F.col("__own") - 1))
     else:
         own, guest = F.lit(0), F.lit(None).cast("int")
     spots = F.array(F.struct(F.col("__own").alias("b"), F.lit(0).alias("g")), F.struct(guest.alias("b"), F.lit(1).alias("g")))
     dealt = df.withColumn("__own", own).withColumn("__spot", F.explode(F.filter(spots, lambda s: s.b.isNotNull())))
     order = [F.col("__spot.g"), F.col(order_by).desc_nulls_last(), *[F.col(c) for c in carry]]
     ahead = Window.partitionBy("__spot.b").orderBy(*order)
-    out = dealt.select("*", *[F.lead(c).over(ahead).alias(f"next_{c}") for c in carry])
+    out = dealt.select(*dealt.columns, *[F.lead(c).over(ahead).alias(f"next_{c}") for c in carry])
     return out.where("__spot.g = 0").drop("__own", "__spot")
 
 
 def fingerprint_documents(docs: DataFrame, text: str = "text", name: str = "fingerprint") -> DataFrame:
-    """General form: ``docs`` and a column with the fingerprint in hex."""
-    tmp = f"__{name}_longs"
-    return add_fingerprint(docs, text, tmp).withColumn(name, as_hex(F.col(tmp))).drop(tmp)
+    """General form: ``docs`` and a column with the fingerprint in hex, in place of one of that name."""
+    out = add_fingerprint(docs.select(pack(docs).alias("packed"), named(text).alias("body")), "body", "longs")
+    return out.select(*unpack("packed", docs.columns, {name: as_hex(F.col("longs"))}))
 
 
 def op1_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
