@@ -12,7 +12,8 @@ row per task; the joins back are split by the adaptive skew join.
 
 Edge cases: a null text stays null and has no pairs; a line that repeats beside other lines is not
 removed; rows that repeat an id are told apart by their text, and exact repeats of a row count as one
-document; a null id is the earliest; a document may end up with an empty text.
+document; a null id is the earliest; a document may end up with an empty text; a column named like the
+made one gives way to it.
 """
 
 from __future__ import annotations
@@ -20,6 +21,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphsel.llm.columns import named, pack, unpack
 from graphsel.llm.sieve import sieve
 from graphsel.llm.units import row_key
 from graphsel.runtime import materialize, table
@@ -58,19 +60,20 @@ def _runs(places: Column) -> Column:
     return F.zip_with(opens, closes, lambda a, b: F.struct(a.alias("first_line"), (b - a + LEAST_LINES).alias("n_lines")))
 
 
-def without_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``docs`` with ``text`` less its removed lines, and ``removed_lines``: array<struct<first_line,n_lines>> of the original."""
-    gone = repeated_chunks(docs, doc_id, text).groupBy(F.col("id").alias("__id"), F.col("row").alias("__row"))
-    gone = materialize(gone.agg(F.sort_array(F.collect_set("place")).alias("places")).select("__id", "__row", _runs(F.col("places")).alias("removed_lines")), "chunks-gone")
-    keyed = docs.withColumn("__key", row_key(doc_id, text))
-    maybe, others = sieve(keyed, F.col("__key"), gone, F.col("__row"))
-    out = maybe.join(gone, (F.col("__key") == F.col("__row")) & F.col(doc_id).eqNullSafe(F.col("__id")), "left").select(*docs.columns, "removed_lines")
-    out = out.unionByName(others.select(*docs.columns, F.lit(None).cast(dict(gone.dtypes)["removed_lines"]).alias("removed_lines")))
-    out = out.withColumn("__lines", F.when(F.col("removed_lines").isNotNull(), _lines(text)))
-    froms = F.concat(F.array(F.lit(0)), F.transform("removed_lines", lambda s: s.first_line + s.n_lines))
-    upto = F.concat(F.transform("removed_lines", lambda s: s.first_line), F.array(F.size("__lines")))
-    left = F.array_join(F.flatten(F.zip_with(froms, upto, lambda a, b: F.slice("__lines", a + 1, b - a))), "\n")
-    return out.withColumn(text, F.when(F.col("removed_lines").isNull(), F.col(text)).otherwise(left)).drop("__lines")
+def without_repeats(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", name: str = "removed_lines") -> DataFrame:
+    """``docs`` with ``text`` less its removed lines, and ``name``: array<struct<first_line,n_lines>> of the original."""
+    gone = repeated_chunks(docs, doc_id, text).groupBy("id", "row")
+    gone = materialize(gone.agg(F.sort_array(F.collect_set("place")).alias("places")).select("id", "row", _runs(F.col("places")).alias("removed")), "chunks-gone")
+    keyed = docs.select(pack(docs).alias("packed"), named(doc_id).alias("own_id"), row_key(doc_id, text).alias("own_row"), named(text).alias("body"))
+    maybe, others = sieve(keyed, F.col("own_row"), gone, F.col("row"))
+    out = maybe.join(gone, (F.col("own_row") == F.col("row")) & F.col("own_id").eqNullSafe(F.col("id")), "left").select("packed", "body", "removed")
+    out = out.unionByName(others.select("packed", "body", F.lit(None).cast(dict(gone.dtypes)["removed"]).alias("removed")))
+    out = out.withColumn("lines", F.when(F.col("removed").isNotNull(), _lines("body")))
+    froms = F.concat(F.array(F.lit(0)), F.transform("removed", lambda s: s.first_line + s.n_lines))
+    upto = F.concat(F.transform("removed", lambda s: s.first_line), F.array(F.size("lines")))
+    left = F.array_join(F.flatten(F.zip_with(froms, upto, lambda a, b: F.slice("lines", a + 1, b - a))), "\n")
+    body = F.when(F.col("removed").isNull(), F.col("body")).otherwise(left)
+    return out.select(*unpack("packed", docs.columns, {text: body, name: F.col("removed")}))
 
 
 def op9_lines(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -61,3 +61,14 @@ def unpack(packed: str, columns: list[str], made: dict[str, Column]) -> list[Col
         _, new = by.pop(c.lower(), (None, None))
         out.append((F.col(packed).getField(c) if new is None else new).alias(c))
     return out + [c.alias(n) for n, c in by.values()]
+
+
+def unused(columns: list[str], wanted: tuple[str, ...]) -> tuple[str, ...]:
+    """Names like ``wanted`` that none of ``columns`` has."""
+    have = {c.lower() for c in columns}
+    out = []
+    for w in wanted:
+        while w.lower() in have:
+            w += "_"
+        out.append(w)
+    return tuple(out)

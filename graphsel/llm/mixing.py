@@ -12,7 +12,7 @@ which the budget ends is sorted, so a source with a third of all rows needs no t
 Edge cases: a null or blank text has size 0 and is taken 0 times; a null source is a source of its
 own, the last; a source of size 0 has target 0; rows that repeat an id have equal keys and are
 ordered by a hash of their text; exact repeats of a row share a place and are taken together or not.
-An empty table gives no rows.
+An empty table gives no rows. A kept column named like a made one gives way to it.
 """
 
 from __future__ import annotations
@@ -20,6 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from graphsel.llm.columns import named
 from graphsel.runtime import materialize, table
 
 #: Weights of the sources in order, budget against all sizes, epochs of a source.
@@ -71,7 +72,8 @@ def mix(docs: DataFrame, size: Column, weight: Column, doc_id: str = "doc_id", s
     keep = docs.columns if keep is None else keep
     u = (F.conv(F.substring(F.md5(F.concat_ws(":", F.lit(SEED), F.col(doc_id).cast("string")).cast("binary")), 1, 13), 16, 10).cast("double") + 1) / F.lit(2.0**52)
     own = [F.col(source).alias("mix_source"), F.col(doc_id).alias("mix_id"), F.xxhash64(F.col(tie)).alias("mix_tie")]
-    scored = docs.select(*keep, *own, size.alias("mix_size"), (-F.log(u) / weight).alias("mix_key"))
+    kept = F.struct(F.lit(0).alias("_0"), *[named(c).alias(f"c{k}") for k, c in enumerate(keep)]).alias("mix_keep")
+    scored = docs.select(kept, *own, size.alias("mix_size"), (-F.log(u) / weight).alias("mix_key"))
     scored = materialize(scored.withColumn("mix_slot", F.floor(F.lit(float(SLOTS)) * F.col("mix_key") / (1 + F.col("mix_key"))).cast("int")), "mix-scored")
 
     slots = scored.groupBy(F.col("mix_source").alias("source"), F.col("mix_slot").alias("slot")).agg(F.sum("mix_size").alias("slot_size"))
@@ -94,8 +96,8 @@ def mix(docs: DataFrame, size: Column, weight: Column, doc_id: str = "doc_id", s
     others = rows.where(~at_end).withColumn("mix_picked", F.coalesce(F.col("mix_slot") < F.col("plan_end_slot"), F.lit(False)))
     times = F.when(F.col("mix_size") > 0, F.col("plan_epochs") + F.col("mix_picked").cast("long")).otherwise(F.lit(0).cast("long"))
     out = others.unionByName(last_slot).withColumn("mix_times", times)
-    made = {"mix_source_size": F.col("plan_source_size"), "mix_target": F.col("plan_target"), "mix_taken": F.col("mix_times") * F.col("mix_size")}
-    return out.select(*keep, "mix_size", *[c.alias(n) for n, c in made.items()], "mix_times")
+    made = {"mix_size": F.col("mix_size"), "mix_source_size": F.col("plan_source_size"), "mix_target": F.col("plan_target"), "mix_taken": F.col("mix_times") * F.col("mix_size"), "mix_times": F.col("mix_times")}
+    return out.select(*[F.col("mix_keep").getField(f"c{k}").alias(c) for k, c in enumerate(keep) if c.lower() not in made], *[c.alias(n) for n, c in made.items()])
 
 
 def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

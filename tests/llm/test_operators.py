@@ -107,11 +107,27 @@ def test_secrets(spark, docs, empty):
 
 
 def test_secret_models_tell_random_from_words(spark, docs):
+    """Held-out labelled strings: precision and recall, with and without digits."""
     model, rnd = secrets.train(docs), random.Random(3)
-    strings = [("r", "".join(rnd.choice("abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ0123456789") for _ in range(32))) for _ in range(100)] + [("w", "_".join(rnd.choice(VOCAB) for _ in range(5))) for _ in range(100)]
-    df = spark.createDataFrame(strings, "k string, s string").select("k", secrets.score(F.col("s"), model).alias("x"))
-    right = sum((r["x"] > secrets.THRESHOLD) == (r["k"] == "r") for r in df.collect())
-    assert right >= 196
+    letters = "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ"
+    strings = [("r", "".join(rnd.choice(letters + "0123456789") for _ in range(32))) for _ in range(100)] + [("r", "".join(rnd.choice(letters) for _ in range(32))) for _ in range(50)]
+    strings += [("w", "_".join(rnd.choice(VOCAB) for _ in range(5))) for _ in range(60)] + [("w", f"{rnd.choice(VOCAB)}_{rnd.choice(VOCAB)}-{rnd.randint(1990, 2029)}-{rnd.randint(10, 12)}-{rnd.randint(10, 28)}") for _ in range(40)]
+    strings += [("w", n) for n in ("config_backup_2024_final", "report-2024-01-15-summary", "IMG_20240115_093012", "application_settings_manager", "-" * 40, "=" * 40, "/usr/local/share/library")]
+    df = spark.createDataFrame(strings, "k string, s string").select("k", secrets.score(F.col("s"), model).alias("x")).collect()
+    found = [r["k"] for r in df if r["x"] > secrets.THRESHOLD]
+    assert found.count("r") / len(found) >= 0.97 and found.count("r") / 150 >= 0.97
+
+
+def test_parts_of_runs_beside_fixed_spans(spark, docs):
+    rnd = random.Random(9)
+    key = "".join(rnd.choice("ghijklmnopqrstuvwxyzGHIJKLMNOPQRSTUVWXYZ") for _ in range(24))
+    hexa = "0123456789abcdef" * 2
+    rows = [(1, f"{key}{hexa}{key}", "kept"), (2, f"{hexa}{key[:10]}", "kept")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, secret_spans string")
+    out = secrets.scan(df.withColumn("base", F.lit(1)).withColumn("runs", F.lit(2)), secrets.train(docs))
+    assert out.columns == ["doc_id", "text", "secret_spans", "base", "runs"]
+    got = {r["doc_id"]: r["s"] for r in out.select("doc_id", secrets.spans_text(F.col("secret_spans")).alias("s")).collect()}
+    assert got == {1: "markov:0:24,hex:24:56,markov:56:80", 2: "hex:0:32"}
 
 
 def test_mixing(spark, docs, empty):
@@ -141,25 +157,49 @@ def test_mixing(spark, docs, empty):
     again = mixing.mix(docs.repartition(7), mixing.n_words(text), mixing.quality(text)).collect()
     assert Counter((r["doc_id"], r["mix_taken"]) for r in rows) == Counter((r["doc_id"], r["mix_taken"]) for r in again)
     assert mixing.mix(empty, mixing.n_words(text), mixing.quality(text)).count() == 0
-    clash = mixing.mix(docs.withColumn("size", F.lit(1)).withColumn("key", F.lit(2)), mixing.n_words(text), mixing.quality(text))
-    assert {"size", "key", "mix_size"} <= set(clash.columns)
+    clash = mixing.mix(docs.withColumn("mix_size", F.lit(1)).withColumn("mix_key", F.lit(2)), mixing.n_words(text), mixing.quality(text))
+    assert Counter((r["doc_id"], r["mix_taken"], r["mix_key"]) for r in clash.collect()) == Counter((r["doc_id"], r["mix_taken"], 2) for r in rows)
+
+
+def later_passages(texts: list[tuple[int, str]]) -> dict[int, list[int]]:
+    """Places of the units that go, by document: repeats of earlier units in runs of LEAST_WORDS words."""
+    own = {}
+    for i, t in sorted(set(texts)):
+        forms = (" ".join(re.sub(r"[\W_]+", " ", u.lower()).split()) for u in re.split(r"(?<=\n)|(?<=[.!?,;:][ \t])", t))
+        own[i, t] = [n for n in forms if n]
+    seen: set[str] = set()
+    out: dict[int, list[int]] = {}
+    for (i, _), forms in own.items():
+        run: list[int] = []
+        for place, n in enumerate([*forms, None]):
+            if n in seen:
+                run.append(place)
+                continue
+            if sum(len(forms[k].split()) for k in run) >= units.LEAST_WORDS:
+                out.setdefault(i, []).extend(run)
+            run = []
+            seen.add(n)
+        seen.discard(None)
+    return out
 
 
 def test_units(spark, docs, empty):
-    got = {(r["id"], r["place"]) for r in units.repeated_units(docs).collect()}
-    seen: dict[str, list] = {}
-    for i, t in sorted({(r["doc_id"] if r["doc_id"] is not None else -1, r["text"] or "") for r in docs.collect()}):
-        for place, u in enumerate(re.split(r"(?<=\n)|(?<=[.!?][ \t])", t)):
-            n = " ".join(re.sub(r"[\W_]+", " ", u.lower()).split())
-            if len(n.split()) >= units.LEAST_WORDS:
-                seen.setdefault(n, []).append((i, place))
-    # the repeated row is written twice but is one document
-    want = {p for v in seen.values() for p in sorted(v)[1:]}
-    assert {g for g in got if g[0] != 20} == {w for w in want if w[0] != 20}
-    clean = {(r["doc_id"], r["text"]): r for r in units.without_repeats(docs).collect()}
-    assert any(r["removed"] for r in clean.values())
+    rnd = random.Random(21)
+    shared = "Short. Ones, two: " * 3 + prose(70, rnd) + "\n" + "ab! cd! " * 20
+    more = [(100, prose(30, rnd) + ".\n" + shared + "\nend here"), (101, shared), (102, "x y.\n" + shared), (103, prose(20, rnd)), (104, "Short. Ones, two: only")]
+    rows = docs.unionByName(spark.createDataFrame([(i, t, "en", "a", 0) for i, t in more], SCHEMA))
+    got: dict[int, list[int]] = {}
+    for r in units.repeated_units(rows).collect():
+        got.setdefault(r["id"], []).append(r["place"])
+    want = later_passages([(r["doc_id"] if r["doc_id"] is not None else -1, r["text"] or "") for r in rows.collect()])
+    assert {i: sorted(p) for i, p in got.items()} == want and {101, 102} <= set(want) and not {103, 104} & set(want)
+    clash = rows.withColumn("removed", F.lit(1)).withColumn("row", F.lit(2)).withColumn("id", F.lit(3))
+    out = units.without_repeats(clash).collect()
+    assert len(out) == rows.count() and clash.columns == units.without_repeats(clash).columns
+    clean = {r["doc_id"]: r for r in out}
+    assert clean[101]["text"] == "" and clean[102]["text"] == "x y.\n" and clean[104]["text"] == more[4][1] and clean[102]["row"] == 2
+    assert all(a < b for r in out for a, b in r["removed"] or [])
     assert units.without_repeats(empty).count() == 0
-    assert units.without_repeats(docs.withColumn("digest", F.lit(0)).withColumn("id", F.lit(0))).count() == docs.count()
 
 
 def test_line_chunks(spark, empty):
@@ -240,6 +280,38 @@ def test_dense_cluster_is_settled(spark):
     assert got == {k: want.get(k, k) for k in bags}
 
 
+def test_block_pairs_are_dealt_one_by_one(spark, monkeypatch):
+    """The exchange before the comparison goes by cluster and both blocks, and small blocks give the links of one large block."""
+    rnd = random.Random(31)
+    base = [prose(60, rnd).split() for _ in range(3)]
+    rows = []
+    for k in range(90):
+        w = list(base[k % 3])
+        w[rnd.randrange(len(w))] = f"edit{k}"
+        rows.append((k, " ".join(w)))
+    df = spark.createDataFrame(rows, "id bigint, text string")
+    links = spark.createDataFrame([], "a bigint, b bigint")
+    buckets = spark.createDataFrame([(1, k) for k in range(90)], "band bigint, id bigint")
+    found = []
+    for texts in (2048, 20):
+        monkeypatch.setattr(dart, "BLOCK_TEXTS", texts)
+        monkeypatch.setattr(dart, "TILE", 7)
+        plans = []
+        monkeypatch.setattr(dart, "materialize", lambda d, label, real=dart.materialize, plans=plans: plans.append(d) or real(d, label))
+        edges = dart._settled(links, buckets, df)
+        plan = plans[-1]._jdf.queryExecution().executedPlan().toString()
+        assert re.search(r"hashpartitioning\(cluster#\w+, i#\w+, j#\w+", plan)
+        parts = {r["node"]: r["component"] for r in connected_components(edges).collect()}
+        found.append(parts)
+        monkeypatch.undo()
+    bags = {k: shingles(t) for k, t in rows}
+    near = {k: [j for j in bags if j != k and 5 * sum((bags[k] & bags[j]).values()) >= 4 * sum((bags[k] | bags[j]).values())] for k in bags}
+    label = {k: k for k in bags}
+    for _ in bags:
+        label = {k: min([label[k], *(label[j] for j in near[k])]) for k in bags}
+    assert found[0] == found[1] == {k: v for k, v in label.items() if near[k]}
+
+
 def test_dart_agreement_is_weighted_likeness():
     rnd = np.random.default_rng(1)
     items = rnd.integers(1, 1 << 60, 300).astype(np.uint64)
@@ -304,6 +376,24 @@ def test_vectors(spark):
     assert vectors.near_vectors(spark.createDataFrame([], "vec_id bigint, embedding array<double>")).count() == 0
 
 
+def test_audits_without_links_decide_nothing():
+    """Shards that share no link keep the first beam; a few isolated pairs beside a large group are all found."""
+    rnd = np.random.default_rng(12)
+    a, b = (vectors._unit(rnd.normal(size=(700, 24))) for _ in range(2))
+    shards = [(vectors.Graph(x.astype(np.float32)), x) for x in (a, b)]
+    links, recall, beam = vectors.search_pair(*shards, False)
+    assert not links.any() and recall is None and beam == vectors.BEAM
+    b[:300] = vectors._unit(b[400][None] + 0.01 * rnd.normal(size=(300, 24)))
+    b[500:520] = vectors._unit(a[:20] + 0.01 * rnd.normal(size=(20, 24)))
+    second = (vectors.Graph(b.astype(np.float32)), b)
+    for x, y, same in ((shards[0], second, False), (second, second, True)):
+        links, recall, _ = vectors.search_pair(x, y, same)
+        true = x[1] @ y[1].T >= vectors.LEAST
+        if same:
+            np.fill_diagonal(true, False)
+        assert (links & true).sum() / true.sum() >= 0.9 and not (links & ~true).any()
+
+
 def test_graph_recall():
     rnd = np.random.default_rng(2)
     v = rnd.normal(size=(1500, 24)).astype(np.float32)
@@ -340,6 +430,22 @@ def test_warc_round_trip(spark, tmp_path):
     kinds = Counter(r["record_type"] for r in warc.read_archives(spark, str(tmp_path / "big")).collect())
     assert kinds == {"response": 7, "revisit": 1}
     assert warc.write_archives(pages.where("false"), str(tmp_path / "none")).count() == 0
+    warc.write_archives(pages.where("page_id = 3"), str(tmp_path / "w"))  # the folder still holds files of the first write
+    assert [r["page_id"] for r in warc.read_archives(spark, str(tmp_path / "w")).collect()] == [3]
+    assert warc.read_archives(spark, str(tmp_path / "none")).count() == 0
+
+
+def test_warc_shards_grow():
+    assert [warc._shards(n) for n in (0, 1, warc.SHARD_BYTES + 1)] == [1, 1, 2]
+    assert warc._shards(10**14) > 100_000 and 10**14 / warc._shards(10**14) < 1 << 30
+
+
+def test_warc_many_shards(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(warc, "SHARD_BYTES", 100)
+    pages = spark.createDataFrame([(k % 40, f"u{k}", "p" * (k % 17)) for k in range(200)], "page_id bigint, url string, html string")
+    manifest = warc.write_archives(pages, str(tmp_path / "m")).collect()
+    assert len({r["shard"] for r in manifest}) > 5 and sum(r["records"] for r in manifest) == 200
+    assert warc.read_archives(spark, str(tmp_path / "m")).count() == 200
 
 
 def codec() -> tuple[bpe.Codec, tiktoken.Encoding]:
@@ -390,6 +496,8 @@ def test_language(spark, empty):
     assert out[903]["lang_pred"] == "aa" and out[904]["lang_pred"] in syllables
     assert all(0 <= r["score"] <= 1 for r in out.values())
     assert language.predict(empty, language.fit(empty), ["doc_id"]).count() == 0
+    clash = language.predict(df.withColumn("lang_pred", F.lit("x")).withColumn("id", F.lit(1)), model, ["lang_pred", "id", "text", "doc_id"])
+    assert clash.columns == ["id", "text", "doc_id", *language.MADE] and {r["doc_id"]: r["text"] for r in clash.collect()} == {r["doc_id"]: r["text"] for r in df.collect()}
     nothing = language.predict(df, language.fit(empty), ["doc_id"]).collect()
     assert {r["lang_pred"] for r in nothing} == {"und"}
 
@@ -399,7 +507,7 @@ def test_cross_parsing_counts():
     rnd = random.Random(7)
     sample = "".join(rnd.choice("abcd ") for _ in range(300))
     model = language.Model({"x": [sample]})
-    text = "".join(rnd.choice("abcde ") for _ in range(language.SEGMENT))
+    text = "".join(rnd.choice("abcde ") for _ in range(5 * language.SEGMENT)) + sample[5:] + sample
     n, at = 0, 0
     while at < len(text):
         size = 1
@@ -418,7 +526,7 @@ def test_large_alphabets_stay_apart():
     words = {"ko": ["".join(rnd.choice(hangul) for _ in range(2)) for _ in range(300)], "zh": ["".join(rnd.choice(han) for _ in range(2)) for _ in range(300)]}
     made = {k: "".join(rnd.choice(w) for _ in range(1500)) for k, w in words.items()}
     model = language.Model({k: [t] for k, t in made.items()} | {"en": [prose(200, rnd)]})
-    texts = ["".join(rnd.choice(words[k]) for _ in range(language.SEGMENT // 2)) for k in ("ko", "zh")]
+    texts = ["".join(rnd.choice(words[k]) for _ in range(language.SEGMENT)) + made[k][:700] for k in ("ko", "zh")]
     codes = np.frombuffer("".join(texts).encode("utf-32-le"), np.uint32)
     got = language.phrases(codes, np.array([0, len(texts[0]), len(codes)]), model.dense())
     for row, text in zip(got, texts, strict=True):
