@@ -14,43 +14,66 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from graphsel.llm import bpe, chunks, dart, language, mixing
+from graphsel.llm.columns import BLANKS, named, pack, unpack, unused
 from graphsel.runtime import materialize, table
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a letter, or that the nearest language parses in far more phrases than its own held-out texts, go."""
-    found = language.predict(docs, language.fit(docs), docs.columns)
-    return found.where("fits").select(docs.columns)
+    """Documents without a letter, or that the nearest language parses in far more phrases than its own held-out texts, go.
+
+    A null or empty text has no letter; a null ``lang`` is never learnt from and is no reason to go; without any
+    labelled text every document goes. Repeated rows are judged alike; extra columns pass.
+    """
+    made = unused(docs.columns, language.MADE)
+    found = language.predict(docs, language.fit(docs), docs.columns, made=made)
+    return found.where(F.col(made[-1])).select(*[named(c) for c in docs.columns])
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Repeated chunks of lines go; so do documents of which nothing is left. ``n_chars`` follows the text."""
-    out = chunks.without_repeats(docs)
-    left = F.col("removed_lines").isNull() | (F.btrim(F.col("text"), F.lit(" \t\n\x0b\f\r")) != "")
-    length = F.when(F.col("removed_lines").isNull(), F.col("n_chars")).otherwise(F.length("text").cast("long"))
-    return out.where(left).withColumn("n_chars", length).select(docs.columns)
+    """Repeated runs of lines go; so do documents of which nothing is left. ``n_chars`` follows the text.
+
+    A null or blank text that lost nothing stays as it is; exact repeats of a row lose the same lines; extra columns pass.
+    """
+    row = docs.select("doc_id", "text", pack(docs).alias("packed"))
+    out = chunks.without_repeats(row)
+    left = F.col("removed_lines").isNull() | (F.btrim(F.col("text"), F.lit(BLANKS)) != "")
+    length = F.when(F.col("removed_lines").isNull(), F.col("packed").getField("n_chars")).otherwise(F.length("text").cast("long"))
+    return out.where(left).select(*unpack("packed", docs.columns, {"text": F.col("text"), "n_chars": length}))
 
 
 def dedup_near(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each class stays."""
+    """The document with the smallest id of each class stays.
+
+    Null and blank texts are near nothing but their exact copies; of rows that repeat an id and a text the first by ``lang``,
+    ``source`` and ``n_chars`` stays; a null id stays alone unless its text has copies, of which it is the first. Extra columns pass.
+    """
     classes = dart.near_duplicates(docs)
-    kept = classes.where(F.col("id").eqNullSafe(F.col("class_id"))).select(F.col("id").alias("__id"), F.col("digest").alias("__digest"))
+    kept = classes.where(F.col("id").eqNullSafe(F.col("class_id"))).select("id", "digest")
     own = F.unhex(F.sha2(F.coalesce("text", F.lit("")), 256))
-    out = docs.withColumn("__own", own).join(kept, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__own") == F.col("__digest")), "left_semi")
-    once = Window.partitionBy("doc_id", "__own").orderBy("lang", "source", "n_chars")
-    return out.withColumn("__n", F.row_number().over(once)).where("__n = 1").select(docs.columns)
+    rows = docs.select(pack(docs).alias("packed"), "doc_id", "lang", "source", "n_chars", own.alias("own"))
+    out = rows.join(kept, F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("own") == F.col("digest")), "left_semi")
+    once = Window.partitionBy("doc_id", "own").orderBy("lang", "source", "n_chars")
+    out = out.withColumn("number", F.row_number().over(once)).where("number = 1")
+    return out.select(*unpack("packed", docs.columns, {}))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mix takes it."""
+    """Each document as often as the mix takes it.
+
+    A null or blank text has no words and is taken 0 times; a null source is a source of its own, the last; exact repeats of a row
+    are taken together or not at all. Extra columns pass.
+    """
     text = F.coalesce("text", F.lit(""))
-    out = mixing.mix(docs, mixing.n_words(text), mixing.quality(text))
-    return out.where("mix_times > 0").withColumn("__copy", F.explode(F.array_repeat(F.lit(1), F.col("mix_times").cast("int")))).select(docs.columns)
+    row = docs.select(pack(docs).alias("packed"), "doc_id", "source", "text")
+    out = mixing.mix(row, mixing.n_words(text), mixing.quality(text), keep=["packed"]).where("mix_times > 0")
+    out = out.select("packed", F.explode(F.array_repeat(F.lit(1), F.col("mix_times").cast("int"))))
+    return out.select(*unpack("packed", docs.columns, {}))
 
 
 def encode_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Token ids of each text, with their number and a digest of what they decode to."""
-    out = bpe.encode(docs, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+    """``doc_id, lang, source, n_tokens, token_ids`` of each row; a null or empty text has no tokens, repeated rows have equal ones."""
+    own = docs.select("doc_id", "lang", "source", "text")
+    out = bpe.encode(own, _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
     return out.select("doc_id", "lang", "source", F.size("token_ids").cast("long").alias("n_tokens"), "token_ids")
 
 
