@@ -41,8 +41,10 @@ DARTS = COORDINATES * (float(np.log(COORDINATES)) + 2)
 _U = np.uint64
 #: Words handled at once in a Python worker.
 PIECE = 100_000
-#: Words and texts in a block of a cluster that stars leave open; items, and texts of the first block, compared at once.
+#: Words and texts in a block of a cluster that stars leave open, at most; items, and texts of the first block, compared at once.
 BLOCK, BLOCK_TEXTS, ITEMS, TILE = 200_000, 2048, 4096, 512
+#: A cluster is cut into this many blocks at least, if they hold BLOCK_FEW texts, so that its pairs of blocks occupy many tasks.
+BLOCKS_LEAST, BLOCK_FEW = 32, 256
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -276,8 +278,10 @@ def _settled(links: DataFrame, rows: DataFrame, texts: DataFrame) -> DataFrame:
     sums = members.groupBy("cluster", "component").agg(F.sum(F.size("words")).alias("n"), F.count("*").alias("texts"))
     giant = sums.groupBy(F.col("cluster").alias("gc")).agg(F.max(F.struct("n", "component", "texts")).alias("giant"), F.sum("n").alias("all"), F.sum("texts").alias("all_texts"))
 
+    texts_each = F.least(F.lit(BLOCK_TEXTS), F.greatest(F.lit(min(BLOCK_FEW, BLOCK_TEXTS)), F.ceil(F.col("all_texts") / BLOCKS_LEAST)))
+
     def blocks(words: Column, count: Column) -> Column:
-        return F.ceil(F.greatest(words / BLOCK, count / BLOCK_TEXTS)).cast("int")
+        return F.ceil(F.greatest(words / BLOCK, count / texts_each)).cast("int")
 
     g, o = blocks(F.col("giant.n"), F.col("giant.texts")), blocks(F.col("all") - F.col("giant.n"), F.col("all_texts") - F.col("giant.texts"))
     giant = giant.select("gc", F.col("giant.component").alias("giant"), g.alias("g"), o.alias("o"))
