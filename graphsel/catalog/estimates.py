@@ -57,7 +57,7 @@ def graph_of(spark: SparkSession, d: str, kind: str) -> g.Graph:
 
 def duck(q: Query) -> str:
     """The exact count in DuckDB, over the SQL views of the graphs."""
-    return to_sql(q).replace("class_edges ", "ce ").replace("rel_edges ", "re ")
+    return to_sql(q).replace("class_edges ", "ce ").replace("rel_edges ", "re ").replace("attr_edges ", "ae ")
 
 
 for _f, (_kind, _q) in FIRST.items():
@@ -72,7 +72,7 @@ key("exact_attr_var", sql("docs", "SELECT CAST(count(*) AS BIGINT) AS cnt FROM c
 
 def by_sql(spark: SparkSession, d: str, kind: str, q: Query) -> DataFrame:
     graph, bag = ex.setting(spark, d, kind)
-    for name, df in (("class_edges", graph.class_edges), ("rel_edges", graph.rel_edges), ("grams", bag)):
+    for name, df in (("class_edges", graph.class_edges), ("rel_edges", graph.rel_edges), ("attr_edges", graph.attr_edges), ("grams", bag)):
         df.createOrReplaceTempView(name)
     return spark.sql(to_sql(q))
 

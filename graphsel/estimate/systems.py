@@ -34,22 +34,17 @@ def upper_bound(q: Query, net: Network) -> float:
 def left_backoff(word: str, attr: str, net: Network, side: Literal["prefix", "postfix", "both"] = "both") -> float:
     """Probability of a keyword that the synopsis dropped: that of its longest known leading part, word by word for phrases, character by
     character for a word; failing that of an end; failing that the mean of the dropped grams."""
-    kept = net.elements.get(attr, {})
-
-    def p(gram: str) -> float:
-        elem = kept[gram]
-        return net.unary(f"a:{attr}", elem)[0] / net.n / net.counts[attr].get(elem, 1.0)
-
     words = word.split(" ")
     if len(words) > 1:
         for k in range(len(words), 0, -1):
-            head = " ".join(words[:k])
-            if head in kept:
+            found = net.find(attr, " ".join(words[:k]))
+            if found:
                 rest = " ".join(words[k:])
-                return p(head) * (left_backoff(rest, attr, net, side) if rest else 1.0)
+                return found[1] / net.n * (left_backoff(rest, attr, net, side) if rest else 1.0)
         return left_backoff(words[0], attr, net, side) * left_backoff(" ".join(words[1:]), attr, net, side)
-    if word in kept:
-        return p(word)
+    found = net.find(attr, word)
+    if found:
+        return found[1] / net.n
     if attr in net.text:
         parts = []
         if side in ("prefix", "both"):
@@ -57,8 +52,9 @@ def left_backoff(word: str, attr: str, net: Network, side: Literal["prefix", "po
         if side in ("postfix", "both"):
             parts += [word[-k:] for k in range(len(word) - 1, LEAST_PREFIX - 1, -1)]
         for part in parts:
-            if part in kept:
-                return p(part)
+            found = net.find(attr, part)
+            if found:
+                return found[1] / net.n
     grams, mass = net.bottom.get(attr, (0, 0.0))
     return mass / grams / net.n if grams else 0.0
 
@@ -87,7 +83,7 @@ def _others(q: Query, net: Network) -> float:
             n, _, targets = net.edges.get(p.rel, (0, 0, 1))
             out *= n / (net.n * max(1, targets)) * net.lift(net.context(q, p.var), "source", p.rel)
         elif isinstance(p, StrP) and p.word is None:
-            out *= sum(m for m, _ in net.one.get(f"a:{p.attr}", {}).values()) / net.n * net.lift(net.context(q, p.var), "attr", p.attr)
+            out *= net.values.get(p.attr, 0) / net.n * net.lift(net.context(q, p.var), "attr", p.attr)
     return out
 
 
@@ -117,7 +113,7 @@ def independence(q: Query, net: Network, side: Literal["prefix", "postfix", "bot
             prob *= _edge(p, q, net)
         elif isinstance(p, StrP) and p.word is not None:
             word = p.word.lower() if p.attr in net.text else p.word
-            missed += word not in net.elements.get(p.attr, {})
+            missed += net.find(p.attr, word) is None
             prob *= min(1.0, left_backoff(word, p.attr, net, side) * net.lift(net.context(q, p.var), "attr", p.attr))
     return Estimate(bound, prob, 1.0, bound * prob, missed, steps)
 

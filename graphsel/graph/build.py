@@ -51,24 +51,38 @@ def band(value: Column, width: float) -> Column:
     return F.floor(value / F.lit(width)).cast("string")
 
 
+#: Most words of an anchor, and fewest of a passage that has one.
+ANCHOR, ANCHORED = 4, 3
+
+
 def quotes(docs: DataFrame, passages: DataFrame) -> DataFrame:
     """(doc_id, item_id) where a document's text contains a passage's text.
 
-    Four words from inside the passage are its anchor. Documents meet passages by equal anchors, which
-    a containing document must have, and only those pairs are compared as texts. Passages of less than
-    six words have no inner anchor and are compared with every document.
+    Words from inside the passage, ``ANCHOR`` at most, are its anchor: a containing document must have them
+    as whole words. Documents send (id, anchor) only, those meet the passages by equal anchors, and texts
+    come back for the pairs that are left. Passages of less than ``ANCHORED`` words have no whole word
+    that is sure to be met, and are compared with every document.
     """
+    from graphsel.operators.joins import small_join
     from graphsel.text.tokens import tokens
 
-    def fours(words: Column) -> Column:
-        many = let(words, lambda w: F.transform(F.sequence(F.lit(1), F.size(w) - 3), lambda i: F.xxhash64(F.slice(w, i, F.lit(4)))))
-        return F.when(F.size(words) >= 4, many).otherwise(F.array().cast("array<bigint>"))
+    def windows(words: Column, n: int) -> Column:
+        many = let(words, lambda w: F.transform(F.sequence(F.lit(1), F.size(w) - (n - 1)), lambda i: F.xxhash64(F.slice(w, i, F.lit(n)))))
+        return F.when(F.size(words) >= n, F.array_distinct(many)).otherwise(F.array().cast("array<bigint>"))
 
     p = passages.select("item_id", F.col("text").alias("passage"), tokens(F.col("text")).alias("w"))
-    anchored = p.where(F.size("w") >= 6).select("item_id", "passage", F.xxhash64(F.slice("w", 2, 4)).alias("anchor"))
-    d = docs.select("doc_id", "text", tokens(F.col("text")).alias("w")).select("doc_id", "text", F.explode(F.array_distinct(fours(F.col("w")))).alias("at"))
-    found = d.join(anchored, F.col("at") == F.col("anchor")).where(F.contains("text", "passage"))
-    short = docs.select("doc_id", "text").join(p.where(F.size("w") < 6), F.contains("text", "passage"))
+    wide = F.least(F.lit(ANCHOR), F.size("w") - 2)
+    anchored = p.where(F.size("w") >= ANCHORED).select("item_id", wide.alias("wide"), F.xxhash64(F.slice("w", F.lit(2), wide)).alias("anchor"))
+    sizes = sorted(r[0] for r in anchored.select("wide").distinct().collect())  # at most ANCHOR rows
+    worded = docs.select("doc_id", tokens(F.col("text")).alias("w"))
+    own = F.flatten(F.array(*[F.transform(windows(F.col("w"), n), lambda h, n=n: F.struct(F.lit(n).alias("n"), h.alias("h"))) for n in sizes]))
+    pairs = docs.select("doc_id").join(anchored.select("item_id"), F.lit(False))
+    if sizes:
+        spots = worded.select("doc_id", F.explode(own).alias("at")).select("doc_id", "at.n", "at.h")
+        pairs = small_join(spots, anchored, (F.col("n") == F.col("wide")) & (F.col("h") == F.col("anchor"))).select("doc_id", "item_id").distinct()
+    texts = docs.select(F.col("doc_id").alias("of"), "text")
+    found = pairs.join(texts, F.col("doc_id") == F.col("of")).join(p.select(F.col("item_id").alias("item"), "passage"), F.col("item_id") == F.col("item")).where(F.contains("text", "passage"))
+    short = docs.select("doc_id", "text").join(p.where(F.size("w") < ANCHORED).select("item_id", "passage"), F.contains("text", "passage"))
     return found.select("doc_id", "item_id").union(short.select("doc_id", "item_id")).distinct()
 
 

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 from itertools import combinations
+from math import prod
 
 import numpy as np
 
@@ -24,8 +25,7 @@ class Factor:
     def times(self, other: Factor) -> Factor:
         shared = [v for v in self.names if v in other.names]
         extra = [v for v in other.names if v not in self.names]
-        a = _codes(self.states[:, [self.names.index(v) for v in shared]])
-        b = _codes(other.states[:, [other.names.index(v) for v in shared]])
+        a, b = _codes(self.states[:, [self.names.index(v) for v in shared]], other.states[:, [other.names.index(v) for v in shared]])
         order = np.argsort(b, kind="stable")
         low, high = np.searchsorted(b[order], a, "left"), np.searchsorted(b[order], a, "right")
         left = np.repeat(np.arange(len(a)), high - low)
@@ -46,12 +46,14 @@ class Factor:
         return float(self.values.sum())
 
 
-def _codes(states: np.ndarray) -> np.ndarray:
-    """One number per row of states; states are below 2**20."""
-    out = np.zeros(len(states), np.int64)
-    for k in range(states.shape[1]):
-        out = out * (1 << 20) + states[:, k]
-    return out
+def _codes(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """One number per row of states, equal in ``a`` and ``b`` for equal rows: mixed radix where it fits, else ranks of the rows."""
+    radix = [int(max(a[:, k].max(initial=0), b[:, k].max(initial=0))) + 1 for k in range(a.shape[1])]
+    if prod(radix) < 1 << 62:
+        weights = np.array([prod(radix[k + 1 :]) for k in range(len(radix))], np.int64)
+        return a @ weights, b @ weights
+    _, at = np.unique(np.concatenate([a, b]), axis=0, return_inverse=True)
+    return at[: len(a)], at[len(a) :]
 
 
 def enumerate_total(factors: list[Factor]) -> float:

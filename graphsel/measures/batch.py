@@ -15,11 +15,16 @@ from graphsel.estimate.systems import ESTIMATORS
 from graphsel.model.network import Network
 from graphsel.query.model import parse
 
+#: Most bytes of a model that is sent to all executors.
+MODEL_BYTES = 512 << 20
 SCHEMA = "qid string, estimator string, bound double, prob double, sel double, missed int, steps bigint"
 
 
 def estimate_many(queries: DataFrame, net: Network, estimators: tuple[str, ...] = ("independence", "network")) -> DataFrame:
-    """``queries(qid, text)`` to one row per query and estimator. The model is megabytes by construction (the synopsis bounds it)."""
+    """``queries(qid, text)`` to one row per query and estimator. The model goes to every executor, so its size is checked; a smaller synopsis bounds it."""
+    size = sum(net.size_bytes().values())
+    if size > MODEL_BYTES:
+        raise ValueError(f"a model of {size} bytes is too large to send to every executor; learn it with fewer grams per attribute")
     shared = queries.sparkSession.sparkContext.broadcast(net)
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -4,25 +4,30 @@ from __future__ import annotations
 
 import time
 from concurrent.futures import ThreadPoolExecutor
+from math import exp, log
 from statistics import mean
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from graphsel.estimate.systems import ESTIMATORS
 from graphsel.graph.build import Graph, docs_graph, star_graph
-from graphsel.measures.error import me
+from graphsel.measures.error import me, me_value
 from graphsel.measures.workload import workload
-from graphsel.model.network import Network, learn
+from graphsel.model.network import Facts, Network, facts, learn, learn_many
 from graphsel.query.exact import to_sql
-from graphsel.query.model import Query
+from graphsel.query.model import ClassP, Query, StrP, query, split_phrases
 from graphsel.runtime import materialize
 from graphsel.synopsis import build as sy
+from graphsel.synopsis.filters import load_filters
 from graphsel.text.tokens import gram_bag
 
-#: Grams per attribute; the stratified filters take five times as many.
-SIZES = (50, 100, 250, 500)
+#: Grams per attribute, for graphs below and from LARGE entities on; the stratified filters take five times as many, which is what
+#: fits in the bytes of a list of words with their counts (`synopsis.build.size_bytes`).
+SIZES, LARGE_SIZES, LARGE = (50, 100, 500, 1000), (500, 1000, 5000, 10_000), 400_000
 SYNOPSES = ("sample", "topk", "sbf")
+KINDS = ("docs", "star")
+WIDER = 5
 _KEPT: dict[tuple, object] = {}
 
 
@@ -32,6 +37,10 @@ def _once(at: tuple, make):
     return _KEPT[at]
 
 
+def _at(spark: SparkSession, sf_dir: str, *more) -> tuple:
+    return spark.sparkContext.applicationId, sf_dir, *more
+
+
 def setting(spark: SparkSession, sf_dir: str, kind: str) -> tuple[Graph, DataFrame]:
     """The graph and its bag of words, written once per session."""
 
@@ -39,7 +48,16 @@ def setting(spark: SparkSession, sf_dir: str, kind: str) -> tuple[Graph, DataFra
         graph = (docs_graph if kind == "docs" else star_graph)(spark, sf_dir).map(lambda df: materialize(df, f"graph-{kind}"))
         return graph, materialize(gram_bag(graph.attr_edges), f"bag-{kind}")
 
-    return _once((spark.sparkContext.applicationId, sf_dir, kind, "graph"), make)
+    return _once(_at(spark, sf_dir, kind, "graph"), make)
+
+
+def facts_of(spark: SparkSession, sf_dir: str, kind: str) -> Facts:
+    """What all models of the graph share, counted once per session."""
+    return _once(_at(spark, sf_dir, kind, "facts"), lambda: facts(setting(spark, sf_dir, kind)[0]))
+
+
+def sizes_of(spark: SparkSession, sf_dir: str, kind: str) -> tuple[int, ...]:
+    return SIZES if facts_of(spark, sf_dir, kind).n < LARGE else LARGE_SIZES
 
 
 def synopsis_of(bag: DataFrame, synopsis: str, size: int) -> DataFrame:
@@ -48,26 +66,33 @@ def synopsis_of(bag: DataFrame, synopsis: str, size: int) -> DataFrame:
     if synopsis == "topk":
         return sy.build_topk(bag, size)
     if synopsis == "sbf":
-        return sy.build_sbf(bag, 5 * size)
+        return sy.build_sbf(bag, WIDER * size, mode="print")
     return sy.build_identity(bag)
 
 
-def model(spark: SparkSession, sf_dir: str, kind: str, synopsis: str, size: int) -> Network:
-    def make() -> Network:
+def models(spark: SparkSession, sf_dir: str, kind: str, wanted: list[tuple[str, int]]) -> dict[tuple[str, int], Network]:
+    """A model for each synopsis and size; those that the session has not learnt yet are learnt together."""
+    new = [w for w in wanted if _at(spark, sf_dir, kind, *w) not in _KEPT]
+    if new:
         graph, bag = setting(spark, sf_dir, kind)
-        t = time.perf_counter()
-        kept = materialize(synopsis_of(bag, synopsis, size), "synopsis")
-        built = time.perf_counter() - t
-        net = learn(graph, bag, kept)
-        net.seconds["synopsis"] = built
-        return net
+        nets = learn_many(graph, bag, {f"{name}-{size}": synopsis_of(bag, name, size) for name, size in new}, known=facts_of(spark, sf_dir, kind))
+        for name, size in new:
+            net = nets[f"{name}-{size}"]
+            if name == "sbf":
+                t = time.perf_counter()
+                net.filters, net.elements = load_filters(bag, WIDER * size), {}
+                net.seconds["synopsis"] += time.perf_counter() - t
+            _KEPT[_at(spark, sf_dir, kind, name, size)] = net
+    return {w: _KEPT[_at(spark, sf_dir, kind, *w)] for w in wanted}
 
-    return _once((spark.sparkContext.applicationId, sf_dir, kind, synopsis, size), make)
+
+def model(spark: SparkSession, sf_dir: str, kind: str, synopsis: str, size: int) -> Network:
+    return models(spark, sf_dir, kind, [(synopsis, size)])[synopsis, size]
 
 
 def queries_of(spark: SparkSession, sf_dir: str, kind: str) -> list[Query]:
     _, bag = setting(spark, sf_dir, kind)
-    return _once((spark.sparkContext.applicationId, sf_dir, kind, "workload"), lambda: workload(bag, kind))
+    return _once(_at(spark, sf_dir, kind, "workload"), lambda: workload(bag, kind))
 
 
 def exact_answers(spark: SparkSession, sf_dir: str, kind: str, threads: int = 8) -> dict[str, int]:
@@ -75,7 +100,7 @@ def exact_answers(spark: SparkSession, sf_dir: str, kind: str, threads: int = 8)
 
     def make() -> dict[str, int]:
         graph, bag = setting(spark, sf_dir, kind)
-        names = {f"{n}_{kind}": df for n, df in (("class_edges", graph.class_edges), ("rel_edges", graph.rel_edges), ("grams", bag))}
+        names = {f"{n}_{kind}": df for n, df in (("class_edges", graph.class_edges), ("rel_edges", graph.rel_edges), ("attr_edges", graph.attr_edges), ("grams", bag))}
         for n, df in names.items():
             df.createOrReplaceTempView(n)
 
@@ -88,29 +113,82 @@ def exact_answers(spark: SparkSession, sf_dir: str, kind: str, threads: int = 8)
         with ThreadPoolExecutor(threads) as pool:
             return dict(pool.map(count, queries_of(spark, sf_dir, kind)))
 
-    return _once((spark.sparkContext.applicationId, sf_dir, kind, "exact"), make)
+    return _once(_at(spark, sf_dir, kind, "exact"), make)
 
 
-def estimates(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...] = ("docs",), synopses: tuple[str, ...] = SYNOPSES, sizes: tuple[int, ...] = SIZES, estimators: tuple[str, ...] = ("independence", "network"), runs: int = 1) -> DataFrame:
-    """One row per graph, estimator, synopsis, size and query: exact answer, estimate, error, missed keywords, steps, mean milliseconds."""
-    rows = _once((spark.sparkContext.applicationId, sf_dir, kinds, synopses, sizes, estimators, runs), lambda: _rows(spark, sf_dir, kinds, synopses, sizes, estimators, runs))
+def estimates(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...] = KINDS, synopses: tuple[str, ...] = SYNOPSES, sizes: tuple[int, ...] | None = None, estimators: tuple[str, ...] = ("independence", "network"), runs: int = 1) -> DataFrame:
+    """One row per graph, estimator, synopsis, size and query: exact answer, estimate, error, missed keywords, steps, mean milliseconds.
+
+    Every run of a query starts with what the model keeps of earlier ones forgotten.
+    """
+    rows = _once(_at(spark, sf_dir, kinds, synopses, sizes, estimators, runs), lambda: _rows(spark, sf_dir, kinds, synopses, sizes, estimators, runs))
     out = spark.createDataFrame(rows, "graph string, estimator string, synopsis string, size int, qid string, n_preds int, exact bigint, bound double, prob double, sel double, missed int, steps bigint, ms double")
     return out.withColumn("me", me(F.col("exact"), F.col("sel")))
 
 
-def _rows(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...], synopses: tuple[str, ...], sizes: tuple[int, ...], estimators: tuple[str, ...], runs: int) -> list[tuple]:
+def _rows(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...], synopses: tuple[str, ...], sizes: tuple[int, ...] | None, estimators: tuple[str, ...], runs: int) -> list[tuple]:
     rows = []
     for kind in kinds:
         exact = exact_answers(spark, sf_dir, kind)
-        for synopsis in synopses:
-            for size in sizes:
-                net = model(spark, sf_dir, kind, synopsis, size)
-                for name in estimators:
-                    for q in queries_of(spark, sf_dir, kind):
-                        times = []
-                        for _ in range(runs):
-                            t = time.perf_counter()
-                            e = ESTIMATORS[name](q, net)
-                            times.append(time.perf_counter() - t)
-                        rows.append((kind, name, synopsis, size, q.name, len(q.preds), exact[q.name], e.bound, e.prob, e.sel, e.missed, e.steps, 1000 * mean(times)))
+        own = sizes or sizes_of(spark, sf_dir, kind)
+        for (synopsis, size), net in models(spark, sf_dir, kind, [(s, k) for s in synopses for k in own]).items():
+            for name in estimators:
+                for q in queries_of(spark, sf_dir, kind):
+                    times = []
+                    for _ in range(runs):
+                        net.forget()
+                        t = time.perf_counter()
+                        e = ESTIMATORS[name](q, net)
+                        times.append(time.perf_counter() - t)
+                    rows.append((kind, name, synopsis, size, q.name, len(q.preds), exact[q.name], e.bound, e.prob, e.sel, e.missed, e.steps, 1000 * mean(times)))
     return rows
+
+
+def single_queries(spark: SparkSession, sf_dir: str, family: str, kind: str = "star", size: int = 100) -> DataFrame:
+    """Error of both estimators on each query of a family, and by how much the network's estimate is nearer."""
+    net, exact = model(spark, sf_dir, kind, "topk", size), exact_answers(spark, sf_dir, kind)
+    rows = []
+    for q in queries_of(spark, sf_dir, kind):
+        if q.name.startswith(family):
+            i, n = (me_value(exact[q.name], ESTIMATORS[e](q, net).sel) for e in ("independence", "network"))
+            rows.append((q.name, exact[q.name], i, n, 1 - n / i))
+    return spark.createDataFrame(rows, "qid string, exact bigint, me_independence double, me_network double, gain double")
+
+
+def keyword_times(spark: SparkSession, sf_dir: str, size: int = 100, runs: int = 5) -> DataFrame:
+    """Milliseconds and steps of the queries with seven keywords on one variable: independence, the network with its keywords
+    joined to one value, and the network with one table per keyword; caches forgotten, mean of the runs."""
+    net, rows = model(spark, sf_dir, "docs", "topk", size), []
+    ways = {"independence": lambda q: ESTIMATORS["independence"](q, net), "network_joined": lambda q: ESTIMATORS["network"](q, net, "mixture"), "network_each": lambda q: ESTIMATORS["network"](q, net, "product")}
+    for q in queries_of(spark, sf_dir, "docs"):
+        if q.name.startswith("C8"):
+            for name, f in ways.items():
+                times = []
+                for _ in range(runs):
+                    net.forget()
+                    t = time.perf_counter()
+                    e = f(q)
+                    times.append(1000 * (time.perf_counter() - t))
+                rows.append((q.name, name, mean(times), e.steps))
+    return spark.createDataFrame(rows, "qid string, way string, ms double, steps bigint")
+
+
+def phrase_errors(spark: SparkSession, sf_dir: str, size: int = 500, each: int = 12) -> DataFrame:
+    """Longer grams: for n of 1, 2 and 3 the size of the word space over all text attributes and the error on phrases of two
+    and three words of documents, which a model of n-grams reads in parts of n words at most."""
+    graph, _ = setting(spark, sf_dir, "docs")
+    text = graph.attr_edges.where("kind = 'text'")
+    rest = graph.attr_edges.where("kind <> 'text'")
+    bags = {n: materialize(gram_bag(text, n).unionByName(gram_bag(rest)), f"bag-{n}") for n in (1, 2, 3)}
+    counts = sy.gram_counts(bags[3].where("a = 'text' AND s LIKE 'Document/%'")).withColumn("n", F.size(F.split("gram", " "))).where("n > 1")
+    rank = F.row_number().over(Window.partitionBy("n").orderBy(F.desc("ents"), "gram"))
+    phrases = [(r["gram"], r["ents"]) for r in counts.withColumn("k", rank).where(F.col("k") <= each).orderBy("n", "k").collect()]  # 2 * each rows
+    rows = []
+    for n, bag in bags.items():
+        space = bag.where("gram is not null").agg(F.countDistinct("a", "gram").alias("grams"), F.sum("tf").alias("occurrences")).first()
+        net = learn(graph, bag, sy.build_topk(bag, size), known=facts_of(spark, sf_dir, "docs"))
+        bytes_ = sum(net.size_bytes().values())
+        for name in ("independence", "network"):
+            errors = [me_value(exact, ESTIMATORS[name](split_phrases(query(ClassP("x", "Document"), StrP("x", "text", w)), n), net).sel) for w, exact in phrases]
+            rows.append((n, name, space["grams"], space["occurrences"], bytes_, len(phrases), exp(mean(map(log, errors)))))
+    return spark.createDataFrame(rows, "n int, estimator string, grams bigint, occurrences bigint, model_bytes bigint, phrases int, geometric_mean double")

@@ -54,7 +54,7 @@ def docs_workload(w: Words) -> list[Query]:
     turn = {v: ClassP(v, "Turn") for v in "xyz"}
     pairs = [("und", "der"), ("le", "les"), ("para", "que"), (top[0], top[1]), (top[2], mid[0]), (mid[1], mid[2]), (mid[3], low[0]), (low[1], low[2])]
     out = _family("C1", 8, lambda k: (x, StrP("x", "text", pairs[k][0]), StrP("x", "text", pairs[k][1])))
-    out += _family("C2", 4, lambda k: (x, StrP("x", "lang", languages[k]), StrP("x", "text", ["les", "der", "que", mid[4]][k])))
+    out += _family("C2", 4, lambda k: (x, StrP("x", "lang", languages[k]), StrP("x", "text", ["les", "der", "que", mid[4]][k])) + ((StrP("x", "len_band", None),) if k == 3 else ()))
     opposed = [("der", "que"), ("les", "und"), ("para", "der"), ("the", "und")]
     out += _family("C3", 4, lambda k: (x, StrP("x", "text", opposed[k][0]), StrP("x", "text", opposed[k][1])))
     ends = [("und", "und"), ("the", "the"), (top[3], top[4]), ("les", "les"), (mid[5], top[5]), ("und", "the")]
@@ -63,7 +63,7 @@ def docs_workload(w: Words) -> list[Query]:
     quoted = ["the", "to", "of", "and", "in"]
     out += _family("C6", 5, lambda k: (x, RelP("x", "quotes", "p"), StrP("p", "text", quoted[k])) + ((ClassP("p", "Passage"),) if k == 4 else ()))
     judged = ["the", "und", "license", mid[7], top[7]]
-    out += _family("C7", 5, lambda k: (ClassP("j", "Judgement"), x, RelP("j", "judges", "x"), StrP("j", "toxic", "1" if k < 3 else "0"), StrP("x", "text", judged[k])))
+    out += _family("C7", 5, lambda k: (ClassP("j", "Judgement"), x, RelP("j", "judges", "x"), StrP("j", "toxic", "1" if k < 3 else "0"), StrP("x", "text", judged[k])) + ((StrP("j", "quality", None),) if k == 4 else ()))
     out += _family("C8", 3, lambda k: (x, *(StrP("x", "text", v) for v in (SEVEN if k == 0 else top[8:15] if k == 1 else [*top[15:19], *mid[8:11]]))))
     chain = (turn["x"], turn["y"], turn["z"], RelP("z", "reply_to", "y"), RelP("y", "reply_to", "x"))
     conversation = (RelP("x", "in_conversation", "c"), ClassP("c", "Conversation"))
@@ -76,13 +76,13 @@ def star_workload(w: Words) -> list[Query]:
     segments, types, priorities, kinds = (w.pick(a, 0, 1, 12) for a in ("segment", "ptype", "priority", "event_type"))
     part, order, customer, event, line = ClassP("x", "Part"), ClassP("o", "Order"), ClassP("c", "Customer"), ClassP("e", "Event"), ClassP("l", "Line")
     out = _family("U1", 6, lambda k: (part, StrP("x", "name", ["red", *words][k]), StrP("x", "ptype", ["PROMO", *types][k])))
-    out += _family("U2", 11, lambda k: (order, customer, RelP("o", "placed_by", "c"), StrP("c", "segment", ["BUILDING", *segments][k]), StrP("o", "priority", ["1-URGENT", *priorities][k])))
+    out += _family("U2", 11, lambda k: (order, customer, RelP("o", "placed_by", "c"), StrP("c", "segment", ["BUILDING", *segments][k]), StrP("o", "priority", ["1-URGENT", *priorities][k])) + ((StrP("c", "name", None),) if k == 10 else ()))
     out += _family("U3", 12, lambda k: (event, RelP("e", "by_user", "c"), StrP("e", "event_type", ["click", *kinds][k]), StrP("c", "segment", ["BUILDING", *segments][k])))
     out += _family("U4", 4, lambda k: (StrP("x", "name", ["000000001", "000000002", "customer", words[0]][k]),))
     out += _family("U5", 10, lambda k: (line, order, customer, ClassP("p", "Part"), RelP("l", "of_part", "p"), RelP("l", "line_of", "o"), RelP("o", "placed_by", "c"), StrP("p", "name", ["red", *words][k]), StrP("c", "segment", ["BUILDING", *segments][k])))
     regions = ["asia", "europe", "africa", "america", "asia", "europe", "africa"]
     out += _family("U6", 7, lambda k: (customer, ClassP("r", "Region"), *((ClassP("n", "Nation"),) if k < 5 else ()), RelP("c", "in_nation", "n"), RelP("n", "in_region", "r"), StrP("r", "name", regions[k]), StrP("c", "segment", ["BUILDING", *segments][k])))
-    out += _family("U7", 4, lambda k: (line, StrP("l", "quantity", f"{17 + k}.00"), StrP("l", "returnflag", "R")) if k < 2 else (order, StrP("o", "order_year", str(1996 + k)), StrP("o", "priority", "1-URGENT")))
+    out += _family("U7", 4, lambda k: (line, StrP("l", "quantity", f"{17 + k}.00"), StrP("l", "returnflag", "R")) if k < 2 else (order, StrP("o", "order_year", str(1996 + k)), StrP("o", "priority", "1-URGENT"), *((StrP("o", "status", None),) if k == 3 else ())))
     return out
 
 

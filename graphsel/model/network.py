@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import base64
 import json
 import time
 from dataclasses import dataclass, field
@@ -14,6 +15,7 @@ from graphsel.model import statistics as st
 from graphsel.model.structure import Structure, assert_acyclic, relation_parents, spanning_forest
 from graphsel.query.model import Query
 from graphsel.runtime import materialize
+from graphsel.synopsis.filters import Filters, fingerprint
 
 #: Sums of a cell: count, and weighted by a hidden value on the first side, the second, and both.
 Cell = tuple[float, float, float, float]
@@ -34,11 +36,35 @@ class Network:
     #: Entities in each skeleton, a (kind, label) with kind class, attr, source or target, and in a class (first) and another at once.
     holders: dict[tuple[str, str], int] = field(default_factory=dict)
     shared: dict[tuple[str, str, str, str], int] = field(default_factory=dict)
+    #: Edges of each attribute.
+    values: dict[str, int] = field(default_factory=dict)
+    #: Where filters stand for the words of an attribute, its elements are hashes.
+    filters: dict[str, Filters] = field(default_factory=dict)
     seconds: dict[str, float] = field(default_factory=dict)
+    #: Tables made while answering, by what they depend on.
+    kept: dict[tuple, object] = field(default_factory=dict, init=False, repr=False, compare=False)
+
+    #: The counts as arrays, for inference.
+    arrays: object | None = field(default=None, init=False, repr=False, compare=False)
+
+    def forget(self) -> None:
+        """Drop what earlier answers left."""
+        self.kept.clear()
+
+    def __getstate__(self) -> dict:
+        return self.__dict__ | {"kept": {}, "arrays": None}
 
     def unary(self, t: str, x: str) -> tuple[float, float]:
         return self.one.get(t, {}).get(x, (0.0, 0.0))
 
+    def find(self, attr: str, word: str) -> tuple[str, float] | None:
+        """The element of a word and the entities that hold it, if the synopsis (or a filter, wrongly or not) says it is there."""
+        if attr in self.filters:
+            mean = self.filters[attr].mean(word)
+            return None if mean is None else (fingerprint(word), mean)
+        elem = self.elements.get(attr, {}).get(word)
+        return None if elem is None else (elem, self.unary(f"a:{attr}", elem)[0] / self.counts[attr].get(elem, 1.0))
+
     def cell(self, parent: str, px: str, child: str, cx: str) -> Cell:
         """Sums of (parent value, child value), parent first."""
         if parent < child:
@@ -63,78 +89,134 @@ class Network:
         return ("class", min(classes, key=lambda c: (self.unary(f"c:{c}", "T")[0], c))) if classes else None
 
     def size_bytes(self) -> dict[str, int]:
-        """Bytes by part: strings once, eight bytes a number."""
+        """Bytes by part: strings once (or the filters that stand for them), eight bytes a number."""
+        words = sum(len(g.encode()) + 8 for a, d in self.elements.items() if a not in self.filters for g in d)
         return {
-            "synopsis": sum(len(g.encode()) + 8 for d in self.elements.values() for g in d),
+            "synopsis": words + sum(f.size_bytes() for f in self.filters.values()),
             "one": sum(16 * len(d) for d in self.one.values()),
             "two": sum(40 * len(d) for d in self.two.values()),
             "three": sum(40 * len(d) for d in self.three.values()),
         }
 
 
-def _grouped(rows: list, shape) -> dict:
-    out: dict = {}
-    for r in rows:
-        k, inner, value = shape(r)
-        out.setdefault(k, {})[inner] = value
+def _grouped(rows: DataFrame, outer: int, inner: int) -> dict[str, dict]:
+    """A small result by its first column, then by the next ``outer`` columns and the ``inner`` after those; the rest are the sums."""
+    columns = [c.to_pylist() for c in rows.toArrow().itercolumns()]
+    out: dict[str, dict] = {}
+
+    def keys(part: list[list]) -> list:
+        return part[0] if len(part) == 1 else list(zip(*part, strict=True))
+
+    heads, cells = keys(columns[1 : 1 + outer]), keys(columns[1 + outer : 1 + outer + inner])
+    for cfg, head, cell, sums in zip(columns[0], heads, cells, zip(*columns[1 + outer + inner :], strict=True), strict=True):
+        out.setdefault(cfg, {}).setdefault(head, {})[cell] = sums
     return out
 
 
-def learn(graph: Graph, bag: DataFrame, synopsis: DataFrame, mode: str = "iterative", form: str = "literal") -> Network:
-    """Structure and tables from the graph's bag of grams and a synopsis of it.
+@dataclass(frozen=True)
+class Facts:
+    """What models of a graph share, whatever their synopses."""
+
+    n: int
+    allowed: frozenset[tuple[str, str]]
+    relations: dict[str, tuple[int, int, int]]
+    holders: dict[tuple[str, str], int]
+    shared: dict[tuple[str, str, str, str], int]
+    text: frozenset[str]
+    values: dict[str, int]
+
+
+def facts(graph: Graph) -> Facts:
+    """Counts over the graph alone; rows that reach the driver are one per template, pair of templates or relation."""
+    ends = graph.rel_edges.groupBy("r").agg(F.count("*").alias("n"), F.countDistinct("s").alias("ns"), F.countDistinct("t").alias("nt")).collect()
+    own = skeletons(graph).select("kind", F.substring("tpl", 3, 1000).alias("label"), "e")
+    holders = own.groupBy("kind", "label").agg(F.count("*").alias("n")).collect()
+    first = own.where("kind = 'class'").select(F.col("kind").alias("ck"), F.col("label").alias("cl"), F.col("e").alias("ce"))
+    both = first.join(own, F.col("ce") == F.col("e")).groupBy("ck", "cl", "kind", "label").agg(F.count("*").alias("n")).collect()
+    attrs = graph.attr_edges.groupBy("a").agg(F.max(F.col("kind") == "text").alias("text"), F.count("*").alias("n")).collect()
+    return Facts(
+        n=entities(graph).count(),
+        allowed=frozenset((r["t1"], r["t2"]) for r in st.candidates(graph).collect()),
+        relations={r["r"]: (r["n"], r["ns"], r["nt"]) for r in ends},
+        holders={(r["kind"], r["label"]): r["n"] for r in holders},
+        shared={(r["ck"], r["cl"], r["kind"], r["label"]): r["n"] for r in both},
+        text=frozenset(r["a"] for r in attrs if r["text"]),
+        values={r["a"]: r["n"] for r in attrs},
+    )
+
+
+def learn(graph: Graph, bag: DataFrame, synopsis: DataFrame, mode: str = "iterative", form: str = "literal", known: Facts | None = None) -> Network:
+    """Structure and tables from the graph's bag of grams and a synopsis of it."""
+    return learn_many(graph, bag, {"": synopsis}, mode, form, known)[""]
+
+
+def learn_many(graph: Graph, bag: DataFrame, synopses: dict[str, DataFrame], mode: str = "iterative", form: str = "literal", known: Facts | None = None) -> dict[str, Network]:
+    """A network for each named synopsis of the same bag, by the jobs of one: the name is a key of every count.
 
     Counts made for the weights are kept and serve the tables as well. What reaches the driver is one
     row per template pair and the cells of the chosen edges, which the synopsis bounds.
     """
+    by = ("cfg",)
+    known = known or facts(graph)
     t0 = time.perf_counter()
-    n = entities(graph).count()
-    enc = materialize(st.encode(graph, bag, synopsis), "enc")
-    m1 = materialize(st.unary(enc), "m1")
-    pairs = materialize(st.pairs(enc), "m2")
+    every = materialize(st.union_all([df.select(F.lit(c).alias("cfg"), *_columns(df)) for c, df in synopses.items()]), "synopses")
+    built = time.perf_counter() - t0
+    enc = materialize(st.encode_many(graph, bag, every), "enc")
+    m1 = materialize(st.unary(enc, by), "m1")
+    pairs = materialize(st.pairs(enc, sorted(known.allowed), by), "m2")
     t1 = time.perf_counter()
-    allowed = {(r["t1"], r["t2"]) for r in st.candidates(graph).collect()}
-    info = st.mutual_information(m1, pairs, n).collect()
-    weights = {(r["t1"], r["t2"]): r[form] for r in info if (r["t1"], r["t2"]) in allowed}
-    parent, deleted = spanning_forest(weights, mode)
-    assert_acyclic(parent)
-    ends = st.relation_pairs(graph, enc)
-    rel_info = [(r["r"], r["side"], r["t"], r["mi"]) for r in st.relation_information(m1, ends, graph.rel_edges, n).collect()]
-    names = [r["r"] for r in graph.rel_edges.select("r").distinct().collect()]
-    chosen = {r: (None, None) for r in names} | relation_parents(rel_info)
-    weights |= {(t, f"r:{r}:{side}"): mi for r, side, t, mi in rel_info}
-    structure = Structure(parent, chosen, weights, deleted)
+    info = st.mutual_information(m1, pairs, known.n, by).collect()
+    ends = st.relation_information(m1, st.relation_pairs(graph, enc, by), graph.rel_edges, known.n, by).collect()
+    structures: dict[str, Structure] = {}
+    for cfg in synopses:
+        weights = {(r["t1"], r["t2"]): r[form] for r in info if r["cfg"] == cfg and (r["t1"], r["t2"]) in known.allowed}
+        parent, deleted = spanning_forest(weights, mode)
+        assert_acyclic(parent)
+        rel_info = [(r["r"], r["side"], r["t"], r["mi"]) for r in ends if r["cfg"] == cfg]
+        chosen = {r: (None, None) for r in known.relations} | relation_parents(rel_info)
+        structures[cfg] = Structure(parent, chosen, weights | {(t, f"r:{r}:{side}"): mi for r, side, t, mi in rel_info}, deleted)
     t2 = time.perf_counter()
-    used = sorted({(min(a, p), max(a, p)) for a, p in parent.items()})
-    cells = pairs.where(F.concat_ws("|", "t1", "t2").isin([f"{a}|{b}" for a, b in used])).collect() if used else []
-    threes = st.triples(graph, enc, [(r, a, b) for r, (a, b) in chosen.items()]).collect() if chosen else []
-    ends_n = graph.rel_edges.groupBy("r").agg(F.count("*").alias("n"), F.countDistinct("s").alias("ns"), F.countDistinct("t").alias("nt")).collect()
-    net = Network(
-        n=n,
-        structure=structure,
-        one=_grouped(m1.collect(), lambda r: (r["t"], r["x"], (float(r["m"]), float(r["w"])))),
-        two=_grouped(cells, lambda r: ((r["t1"], r["t2"]), (r["x1"], r["x2"]), (float(r["m"]), r["w1"], r["w2"], r["w12"]))),
-        three=_grouped(threes, lambda r: (r["r"], (r["x_src"], r["x_tgt"]), (float(r["m"]), r["w1"], r["w2"], r["w12"]))),
-        edges={r["r"]: (r["n"], r["ns"], r["nt"]) for r in ends_n},
-    )
-    _serve(net, graph, bag, synopsis)
-    own = skeletons(graph).select("kind", F.substring("tpl", 3, 1000).alias("label"), "e")
-    net.holders = {(r["kind"], r["label"]): r["n"] for r in own.groupBy("kind", "label").agg(F.count("*").alias("n")).collect()}
-    first = own.where("kind = 'class'").select(F.col("kind").alias("ck"), F.col("label").alias("cl"), F.col("e").alias("ce"))
-    both = first.join(own, F.col("ce") == F.col("e")).groupBy("ck", "cl", "kind", "label").agg(F.count("*").alias("n"))
-    net.shared = {(r["ck"], r["cl"], r["kind"], r["label"]): r["n"] for r in both.collect()}
-    net.seconds = {"statistics": t1 - t0, "structure": t2 - t1, "parameters": time.perf_counter() - t2}
-    return net
+    used = sorted({(cfg, min(a, p), max(a, p)) for cfg, x in structures.items() for a, p in x.parent.items()})
+    spark = graph.rel_edges.sparkSession
+    wanted = F.broadcast(spark.createDataFrame(used, "cfg string, t1 string, t2 string"))  # one row per edge of a forest
+    sums = [F.col(c).cast("double").alias(c) for c in ("m", "w1", "w2", "w12")]
+    two = _grouped(pairs.join(wanted, ["cfg", "t1", "t2"], "left_semi").select("cfg", "t1", "t2", "x1", "x2", *sums), 2, 2) if used else {}
+    plan = [(cfg, r, a, b) for cfg, x in structures.items() for r, (a, b) in x.relation.items()]
+    three = _grouped(st.triples(graph, enc, plan, by).select("cfg", "r", "x_src", "x_tgt", *sums), 1, 2) if plan else {}
+    one = _grouped(m1.select("cfg", "t", "x", F.col("m").cast("double"), "w"), 1, 1)
+    kept = _grouped(every.select("cfg", "a", "gram", "elem", F.col("cnt").cast("double")), 1, 1)
+    gone = _grouped(_bottoms(bag, every).select("cfg", "a", F.lit(""), "grams", "mass"), 1, 1)
+    t3 = time.perf_counter()
+    out = {}
+    for cfg in synopses:
+        net = Network(
+            n=known.n, structure=structures[cfg], one=one.get(cfg, {}), two=two.get(cfg, {}), three=three.get(cfg, {}),
+            edges=known.relations, holders=known.holders, shared=known.shared, text=set(known.text), values=known.values,
+            bottom={a: (int(grams), float(mass)) for a, d in gone.get(cfg, {}).items() for grams, mass in d.values()},
+        )
+        for a, d in kept.get(cfg, {}).items():
+            net.elements[a] = {gram: elem for gram, (elem, _) in d.items()}
+            net.counts[a] = dict(d.values())
+        share = 1 / len(synopses)
+        net.seconds = {"synopsis": built * share, "statistics": (t1 - t0 - built) * share, "structure": (t2 - t1) * share, "parameters": (t3 - t2) * share}
+        out[cfg] = net
+    return out
+
+
+def _columns(synopsis: DataFrame) -> list:
+    return [F.col(c).cast(kind) for c, kind in (("a", "string"), ("gram", "string"), ("elem", "string"), ("cnt", "bigint"), ("mass", "double"))]
 
 
-def _serve(net: Network, graph: Graph, bag: DataFrame, synopsis: DataFrame) -> None:
-    """The synopsis in memory: elements and their counts, and the mean mass of what was dropped."""
-    from graphsel.synopsis.build import bottom
+def _bottoms(bag: DataFrame, synopses: DataFrame) -> DataFrame:
+    """``cfg, a, grams, mass``: number and entity mass of what each synopsis dropped."""
+    from graphsel.synopsis.build import gram_counts
 
-    for r in synopsis.select("a", "gram", "elem", "cnt").collect():
-        net.elements.setdefault(r["a"], {})[r["gram"]] = r["elem"]
-        net.counts.setdefault(r["a"], {})[r["elem"]] = float(r["cnt"])
-    net.bottom = {r["a"]: (r["grams"], float(r["mass"])) for r in bottom(bag, synopsis).collect()}
-    net.text = {r["a"] for r in graph.attr_edges.where("kind = 'text'").select("a").distinct().collect()}
+    counts = gram_counts(bag)
+    whole = counts.groupBy("a").agg(F.count("*").alias("g"), F.sum("ents").alias("m"))
+    kept = synopses.select("cfg", "a", "gram").join(counts, ["a", "gram"]).groupBy("cfg", "a").agg(F.count("*").alias("kg"), F.sum("ents").alias("km"))
+    every = whole.crossJoin(F.broadcast(synopses.select("cfg").distinct())).join(kept, ["cfg", "a"], "left")
+    rest = every.select("cfg", "a", (F.col("g") - F.coalesce("kg", F.lit(0))).alias("grams"), (F.col("m") - F.coalesce("km", F.lit(0))).alias("mass"))
+    return rest.where("grams > 0")
 
 
 def save_model(spark: SparkSession, net: Network, path: str) -> None:
@@ -144,8 +226,9 @@ def save_model(spark: SparkSession, net: Network, path: str) -> None:
     rows += [("three", r, "", x, y, *c) for r, d in net.three.items() for (x, y), c in d.items()]
     spark.createDataFrame(rows, "part string, t1 string, t2 string, x1 string, x2 string, m double, w1 double, w2 double, w12 double").coalesce(1).write.mode("overwrite").parquet(f"{path}/cells")
     head = {
+        "filters": {a: [[*x[:4], base64.b64encode(x[4]).decode()] for x in f.strata] for a, f in net.filters.items()},
         "n": net.n, "parent": net.structure.parent, "relation": net.structure.relation, "deleted": net.structure.deleted, "edges": net.edges, "elements": net.elements, "counts": net.counts, "bottom": net.bottom, "text": sorted(net.text),
-        "weights": [[*k, w] for k, w in net.structure.weights.items()], "holders": [[*k, n] for k, n in net.holders.items()], "shared": [[*k, n] for k, n in net.shared.items()],
+        "values": net.values, "weights": [[*k, w] for k, w in net.structure.weights.items()], "holders": [[*k, n] for k, n in net.holders.items()], "shared": [[*k, n] for k, n in net.shared.items()],
     }
     spark.createDataFrame([(json.dumps(head),)], "value string").coalesce(1).write.mode("overwrite").text(f"{path}/manifest")
 
@@ -153,7 +236,7 @@ def save_model(spark: SparkSession, net: Network, path: str) -> None:
 def load_model(spark: SparkSession, path: str) -> Network:
     head = json.loads(spark.read.text(f"{path}/manifest").first()[0])
     weights = {(a, b): w for a, b, w in head["weights"]}
-    net = Network(head["n"], Structure(head["parent"], {r: tuple(e) for r, e in head["relation"].items()}, weights, head["deleted"]), edges={r: tuple(e) for r, e in head["edges"].items()}, elements=head["elements"], counts=head["counts"], bottom={a: tuple(b) for a, b in head["bottom"].items()}, text=set(head["text"]), holders={tuple(k): n for *k, n in head["holders"]}, shared={tuple(k): n for *k, n in head["shared"]})
+    net = Network(head["n"], Structure(head["parent"], {r: tuple(e) for r, e in head["relation"].items()}, weights, head["deleted"]), edges={r: tuple(e) for r, e in head["edges"].items()}, elements=head["elements"], counts=head["counts"], bottom={a: tuple(b) for a, b in head["bottom"].items()}, text=set(head["text"]), holders={tuple(k): n for *k, n in head["holders"]}, shared={tuple(k): n for *k, n in head["shared"]}, values=head["values"], filters={a: Filters([(*x[:4], base64.b64decode(x[4])) for x in f]) for a, f in head["filters"].items()})
     for r in spark.read.parquet(f"{path}/cells").collect():
         if r["part"] == "one":
             net.one.setdefault(r["t1"], {})[r["x1"]] = (r["m"], r["w1"])

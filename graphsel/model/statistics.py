@@ -27,76 +27,102 @@ def encode(graph: Graph, bag: DataFrame, synopsis: DataFrame) -> DataFrame:
     return classes.unionByName(attrs)
 
 
-def unary(enc: DataFrame) -> DataFrame:
-    """``t, x, m, w``."""
-    return enc.groupBy("t", "x").agg(F.count("*").alias("m"), F.sum("w").alias("w"))
+def encode_many(graph: Graph, bag: DataFrame, synopses: DataFrame) -> DataFrame:
+    """``cfg, s, t, x, w``: :func:`encode` for many synopses ``(cfg, a, gram, elem)`` of the same bag in one pass over it."""
+    size = bag.groupBy("a", "s").agg(F.count("*").alias("b"))
+    cfgs = F.broadcast(synopses.select("cfg").distinct())  # one row per synopsis
+    kept = bag.join(synopses.select("cfg", "a", "gram", "elem"), ["a", "gram"]).groupBy("cfg", "a", "s", F.col("elem").alias("x")).agg(F.count("*").alias("k"))
+    own = kept.groupBy("cfg", "a", "s").agg(F.collect_list(F.struct("x", "k")).alias("own"), F.sum("k").alias("all"))
+    rows = size.crossJoin(cfgs).join(own, ["cfg", "a", "s"], "left")
+    gone = F.col("b") - F.coalesce("all", F.lit(0))
+    dropped = F.when(gone > 0, F.array(F.struct(F.lit(DROPPED).alias("x"), gone.alias("k")))).otherwise(F.array().cast("array<struct<x:string,k:bigint>>"))
+    values = rows.select("cfg", "a", "s", "b", F.explode(F.concat(F.coalesce("own", F.array().cast("array<struct<x:string,k:bigint>>")), dropped)).alias("v"))
+    attrs = values.select("cfg", "s", F.concat(F.lit("a:"), "a").alias("t"), "v.x", (F.col("v.k") / F.col("b")).alias("w"))
+    classes = graph.class_edges.crossJoin(cfgs).select("cfg", "s", F.concat(F.lit("c:"), "c").alias("t"), F.lit("T").alias("x"), F.lit(1.0).alias("w"))
+    return classes.unionByName(attrs)
+
+
+def unary(enc: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
+    """``t, x, m, w``, for each of ``by``."""
+    return enc.groupBy(*by, "t", "x").agg(F.count("*").alias("m"), F.sum("w").alias("w"))
 
 
 def _sums(df: DataFrame, keys: list[str], w1: Column, w2: Column) -> DataFrame:
     return df.groupBy(*keys).agg(F.count("*").alias("m"), F.sum(w1).alias("w1"), F.sum(w2).alias("w2"), F.sum(w1 * w2).alias("w12"))
 
 
-def pairs(enc: DataFrame, only: list[tuple[str, str]] | None = None) -> DataFrame:
-    """``t1, x1, t2, x2, m, w1, w2, w12`` for t1 < t2 sharing entities: one exchange by entity, two explodes, then partial sums."""
-    own = enc.groupBy("s").agg(F.collect_list(F.struct("t", "x", "w")).alias("v"))
-    both = own.select(F.explode("v").alias("p"), "v").select("p", F.explode(F.filter("v", lambda q: q.t > F.col("p.t"))).alias("q"))
+def pairs(enc: DataFrame, only: list[tuple[str, str]] | None = None, by: tuple[str, ...] = ()) -> DataFrame:
+    """``t1, x1, t2, x2, m, w1, w2, w12`` for t1 < t2 sharing entities, for each of ``by``: one exchange by entity, two explodes, then partial sums.
+
+    Values of one template are never paired with each other, so a long text costs its kept words times the other attributes' values.
+    """
+    own = enc.groupBy(*by, "s").agg(F.collect_list(F.struct("t", "x", "w")).alias("v"))
+    both = own.select(*by, F.explode("v").alias("p"), "v").select(*by, "p", F.explode(F.filter("v", lambda q: q.t > F.col("p.t"))).alias("q"))
     if only is not None:
         wanted = [f"{a}|{b}" for a, b in only]
         both = both.where(F.concat_ws("|", "p.t", "q.t").isin(wanted))
-    named = both.select(F.col("p.t").alias("t1"), F.col("p.x").alias("x1"), F.col("q.t").alias("t2"), F.col("q.x").alias("x2"), F.col("p.w").alias("pw"), F.col("q.w").alias("qw"))
-    return _sums(named, ["t1", "x1", "t2", "x2"], F.col("pw"), F.col("qw"))
+    named = both.select(*by, F.col("p.t").alias("t1"), F.col("p.x").alias("x1"), F.col("q.t").alias("t2"), F.col("q.x").alias("x2"), F.col("p.w").alias("pw"), F.col("q.w").alias("qw"))
+    return _sums(named, [*by, "t1", "x1", "t2", "x2"], F.col("pw"), F.col("qw"))
+
+
+def triples(graph: Graph, enc: DataFrame, parents: list[tuple], by: tuple[str, ...] = ()) -> DataFrame:
+    """``r, x_src, x_tgt, m, w1, w2, w12`` for relations with their chosen parents (source side, target side; None: no parent); with ``by``, its values come first in each of ``parents``."""
+    kinds = ", ".join([*(f"{c} string" for c in by), "r0 string, ps string, pt string"])
+    plan = graph.rel_edges.sparkSession.createDataFrame([(*head, r, a or "", b or "") for *head, r, a, b in parents], kinds)
+    edges = graph.rel_edges.join(F.broadcast(plan), F.col("r") == F.col("r0"))  # one row per relation (and synopsis)
+    src = enc.select(*[F.col(c).alias(f"{c}1") for c in by], F.col("s").alias("s1"), F.col("t").alias("t1"), F.col("x").alias("x_src"), F.col("w").alias("sw"))
+    tgt = enc.select(*[F.col(c).alias(f"{c}2") for c in by], F.col("s").alias("s2"), F.col("t").alias("t2"), F.col("x").alias("x_tgt"), F.col("w").alias("tw"))
 
+    def same(k: int) -> Column:
+        return reduce(lambda a, c: a & (F.col(c) == F.col(f"{c}{k}")), by, F.lit(True))
 
-def triples(graph: Graph, enc: DataFrame, parents: list[tuple[str, str | None, str | None]]) -> DataFrame:
-    """``r, x_src, x_tgt, m, w1, w2, w12`` for relations with their chosen parents (source side, target side; None: no parent)."""
-    plan = graph.rel_edges.sparkSession.createDataFrame([(r, a or "", b or "") for r, a, b in parents], "r0 string, ps string, pt string")
-    edges = graph.rel_edges.join(F.broadcast(plan), F.col("r") == F.col("r0"))
-    src = enc.select(F.col("s").alias("s1"), F.col("t").alias("t1"), F.col("x").alias("x_src"), F.col("w").alias("sw"))
-    tgt = enc.select(F.col("s").alias("s2"), F.col("t").alias("t2"), F.col("x").alias("x_tgt"), F.col("w").alias("tw"))
-    rows = edges.join(src, (F.col("s") == F.col("s1")) & (F.col("ps") == F.col("t1")), "left").join(tgt, (F.col("t") == F.col("s2")) & (F.col("pt") == F.col("t2")), "left")
-    rows = rows.select("r", F.when(F.col("ps") == "", "").otherwise(F.coalesce("x_src", F.lit(ABSENT))).alias("x_src"), F.when(F.col("pt") == "", "").otherwise(F.coalesce("x_tgt", F.lit(ABSENT))).alias("x_tgt"), F.coalesce("sw", F.lit(1.0)).alias("sw"), F.coalesce("tw", F.lit(1.0)).alias("tw"))
-    return _sums(rows, ["r", "x_src", "x_tgt"], F.col("sw"), F.col("tw"))
+    rows = edges.join(src, (F.col("s") == F.col("s1")) & (F.col("ps") == F.col("t1")) & same(1), "left").join(tgt, (F.col("t") == F.col("s2")) & (F.col("pt") == F.col("t2")) & same(2), "left")
+    rows = rows.select(*by, "r", F.when(F.col("ps") == "", "").otherwise(F.coalesce("x_src", F.lit(ABSENT))).alias("x_src"), F.when(F.col("pt") == "", "").otherwise(F.coalesce("x_tgt", F.lit(ABSENT))).alias("x_tgt"), F.coalesce("sw", F.lit(1.0)).alias("sw"), F.coalesce("tw", F.lit(1.0)).alias("tw"))
+    return _sums(rows, [*by, "r", "x_src", "x_tgt"], F.col("sw"), F.col("tw"))
 
 
-def relation_pairs(graph: Graph, enc: DataFrame) -> DataFrame:
+def relation_pairs(graph: Graph, enc: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
     """``r, side, t, x, m``: relation edges by the value of an attribute at their source or target, for the choice of parents."""
     ends = graph.rel_edges.select("r", F.explode(F.array(F.struct(F.lit("source").alias("side"), F.col("s").alias("e")), F.struct(F.lit("target").alias("side"), F.col("t").alias("e")))).alias("end")).select("r", "end.side", "end.e")
     ends = ends.groupBy("r", "side", "e").agg(F.count("*").alias("n"))
-    return ends.join(enc.where(F.col("t").startswith("a:")), F.col("e") == F.col("s")).groupBy("r", "side", "t", "x").agg(F.sum("n").alias("m"))
+    return ends.join(enc.where(F.col("t").startswith("a:")), F.col("e") == F.col("s")).groupBy(*by, "r", "side", "t", "x").agg(F.sum("n").alias("m"))
 
 
-def mutual_information(m1: DataFrame, m2: DataFrame, n: int) -> DataFrame:
-    """``t1, t2, literal, occurrence`` of pairs of templates.
+def mutual_information(m1: DataFrame, m2: DataFrame, n: int, by: tuple[str, ...] = ()) -> DataFrame:
+    """``t1, t2, literal, occurrence`` of pairs of templates, for each of ``by``.
 
     Literal: probabilities are counts over all ``n`` entities, and a class has a false state by complement.
     Occurrence: the cells of the pair are normalised to a proper joint, so it is never negative.
     """
-    a, b = m1.select(F.col("t").alias("ta"), F.col("x").alias("xa"), F.col("m").alias("ma")), m1.select(F.col("t").alias("tb"), F.col("x").alias("xb"), F.col("m").alias("mb"))
-    cells = m2.where((F.col("x1") != DROPPED) & (F.col("x2") != DROPPED)).select("t1", "x1", "t2", "x2", "m")
-    cells = cells.join(a, (F.col("t1") == F.col("ta")) & (F.col("x1") == F.col("xa"))).join(b, (F.col("t2") == F.col("tb")) & (F.col("x2") == F.col("xb")))
+    a = m1.select(*by, F.col("t").alias("t1"), F.col("x").alias("x1"), F.col("m").alias("ma"))
+    b = m1.select(*by, F.col("t").alias("t2"), F.col("x").alias("x2"), F.col("m").alias("mb"))
+    cells = m2.where((F.col("x1") != DROPPED) & (F.col("x2") != DROPPED)).select(*by, "t1", "x1", "t2", "x2", "m")
+    cells = cells.join(a, [*by, "t1", "x1"]).join(b, [*by, "t2", "x2"])
     p, pa, pb = F.col("m") / n, F.col("ma") / n, F.col("mb") / n
     false_m = F.when(F.col("t2").startswith("c:"), F.col("ma") - F.col("m")).when(F.col("t1").startswith("c:"), F.col("mb") - F.col("m"))
     false_of = F.when(F.col("t2").startswith("c:"), F.col("ma")).otherwise(F.col("mb"))
     class_m = F.when(F.col("t2").startswith("c:"), F.col("mb")).otherwise(F.col("ma"))
     false_part = F.when(false_m > 0, false_m / n * F.log((false_m / n) / ((false_of / n) * ((n - class_m) / n)))).otherwise(0.0)
-    literal = cells.groupBy("t1", "t2").agg(F.sum(p * F.log(p / (pa * pb)) + F.coalesce(false_part, F.lit(0.0))).alias("literal"))
-    totals = cells.groupBy("t1", "t2").agg(F.sum("m").alias("n"))
-    left = cells.groupBy("t1", "t2", "x1").agg(F.sum("m").alias("l"))
-    right = cells.groupBy("t1", "t2", "x2").agg(F.sum("m").alias("r"))
-    joint = cells.select("t1", "x1", "t2", "x2", "m").join(totals, ["t1", "t2"]).join(left, ["t1", "t2", "x1"]).join(right, ["t1", "t2", "x2"])
-    occurrence = joint.groupBy("t1", "t2").agg(F.sum(F.col("m") / F.col("n") * F.log(F.col("m") * F.col("n") / (F.col("l") * F.col("r")))).alias("occurrence"))
-    return literal.join(occurrence, ["t1", "t2"])
+    pair = [*by, "t1", "t2"]
+    literal = cells.groupBy(*pair).agg(F.sum(p * F.log(p / (pa * pb)) + F.coalesce(false_part, F.lit(0.0))).alias("literal"))
+    totals = cells.groupBy(*pair).agg(F.sum("m").alias("n"))
+    left = cells.groupBy(*pair, "x1").agg(F.sum("m").alias("l"))
+    right = cells.groupBy(*pair, "x2").agg(F.sum("m").alias("r"))
+    joint = cells.select(*pair, "x1", "x2", "m").join(totals, pair).join(left, [*pair, "x1"]).join(right, [*pair, "x2"])
+    occurrence = joint.groupBy(*pair).agg(F.sum(F.col("m") / F.col("n") * F.log(F.col("m") * F.col("n") / (F.col("l") * F.col("r")))).alias("occurrence"))
+    return literal.join(occurrence, pair)
 
 
-def relation_information(m1: DataFrame, by_end: DataFrame, edges: DataFrame, n: int) -> DataFrame:
+def relation_information(m1: DataFrame, by_end: DataFrame, edges: DataFrame, n: int, by: tuple[str, ...] = ()) -> DataFrame:
     """``r, side, t, mi`` over all pairs of entities: an edge is one of n * n pairs, a value at an end holds for m * n of them."""
-    counts = m1.select(F.col("t").alias("ta"), F.col("x").alias("xa"), F.col("m").alias("ma"))
-    cells = by_end.where(F.col("x") != DROPPED).join(counts, (F.col("t") == F.col("ta")) & (F.col("x") == F.col("xa"))).join(edges.groupBy(F.col("r").alias("r0")).agg(F.count("*").alias("e")), F.col("r") == F.col("r0"))
+    counts = m1.select(*by, "t", "x", F.col("m").alias("ma"))
+    sizes = edges.groupBy("r").agg(F.count("*").alias("e"))
+    cells = by_end.where(F.col("x") != DROPPED).join(counts, [*by, "t", "x"]).join(sizes, "r")
     nn = float(n) * n
     true_p, all_p, rel_p = F.col("m") / nn, F.col("ma") * n / nn, F.col("e") / nn
     false_p = all_p - true_p
     part = true_p * F.log(true_p / (all_p * rel_p)) + F.when(false_p > 0, false_p * F.log(false_p / (all_p * (1 - rel_p)))).otherwise(0.0)
-    return cells.groupBy("r", "side", "t").agg(F.sum(part).alias("mi"))
+    return cells.groupBy(*by, "r", "side", "t").agg(F.sum(part).alias("mi"))
 
 
 def candidates(graph: Graph) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -49,15 +51,64 @@ def bindings(graph: Graph, q: Query) -> DataFrame:
     return out
 
 
+def _factors(graph: Graph, q: Query) -> list[tuple[tuple[str, ...], DataFrame]]:
+    """A narrow table with a count for each predicate, named by its variables."""
+    out: list[tuple[tuple[str, ...], DataFrame]] = []
+    for p in q.preds:
+        if isinstance(p, ClassP):
+            found = graph.class_edges.where(F.col("c") == p.cls).select(F.col("s").alias(p.var), F.lit(1).cast("long").alias("cnt"))
+        elif isinstance(p, RelP) and not p.const:
+            if p.var == p.obj:
+                found = graph.rel_edges.where((F.col("r") == p.rel) & (F.col("s") == F.col("t"))).select(F.col("s").alias(p.var), F.lit(1).cast("long").alias("cnt"))
+            else:
+                out.append(((p.var, p.obj), graph.rel_edges.where(F.col("r") == p.rel).select(F.col("s").alias(p.var), F.col("t").alias(p.obj), F.lit(1).cast("long").alias("cnt"))))
+                continue
+        elif isinstance(p, RelP):
+            found = graph.rel_edges.where((F.col("r") == p.rel) & (F.col("t") == p.obj)).select("s").distinct().select(F.col("s").alias(p.var), F.lit(1).cast("long").alias("cnt"))
+        elif p.word is not None:
+            found = graph.attr_edges.where((F.col("a") == p.attr) & matches(p)).select("s").distinct().select(F.col("s").alias(p.var), F.lit(1).cast("long").alias("cnt"))
+        else:
+            found = graph.attr_edges.where(F.col("a") == p.attr).groupBy(F.col("s").alias(p.var)).agg(F.count("*").alias("cnt"))
+        out.append(((p.var,), found))
+    return out
+
+
 def exact_count(graph: Graph, q: Query) -> DataFrame:
-    return bindings(graph, q).agg(F.count("*").alias("cnt"))
+    """``cnt``: the number of answers, one variable summed out at a time.
+
+    A variable's tables are joined on it and what they share, and the counts are added up by the
+    variables that are left, so a pattern without cycles never holds more rows than edges, however many
+    answers it has. Parts that share no variable are multiplied as single numbers.
+    """
+    factors = _factors(graph, q)
+    while left := {v for names, _ in factors for v in names}:
+        v = min(left, key=lambda v: (len({w for names, _ in factors if v in names for w in names}), v))
+        own = sorted((f for f in factors if v in f[0]), key=lambda f: len(f[0]))
+        names, rows = own[0]
+        for more, df in own[1:]:
+            shared = [n for n in more if n in names]
+            rows = rows.join(df.withColumnRenamed("cnt", "more"), shared).withColumn("cnt", F.col("cnt") * F.col("more")).drop("more")
+            names = (*names, *(n for n in more if n not in names))
+        rest = tuple(n for n in names if n != v)
+        total = F.coalesce(F.sum("cnt"), F.lit(0).cast("long")).alias("cnt")
+        factors = [f for f in factors if v not in f[0]] + [(rest, rows.groupBy(*rest).agg(total) if rest else rows.agg(total))]
+    out = factors[0][1]
+    for _, df in factors[1:]:  # single rows
+        out = out.crossJoin(df.withColumnRenamed("cnt", "more")).select((F.col("cnt") * F.col("more")).alias("cnt"))
+    return out
 
 
 TEXT_ATTRIBUTES = frozenset({"text", "title", "name"})
 
 
+def _quoted(text: str) -> str:
+    """A string literal; quotes and backslashes in it are spelt by their code points, which every dialect reads alike."""
+    parts = [f"chr({ord(x)})" if x in "'\\" else f"'{x}'" for x in re.split(r"(['\\])", text) if x]
+    return parts[0] if len(parts) == 1 else f"concat({', '.join(parts)})" if parts else "''"
+
+
 def to_sql(q: Query, text_attributes: frozenset[str] = TEXT_ATTRIBUTES) -> str:
-    """The query in SQL over views ``class_edges``, ``rel_edges`` and a bag of words ``grams(a, s, gram)``; words of texts are lower case."""
+    """The query in SQL over views ``class_edges``, ``rel_edges``, ``attr_edges`` and a bag of words ``grams(a, s, gram)``; words of texts are lower case."""
     terms, conditions, at = [], [], {}
 
     def bind(var: str, column: str) -> None:
@@ -69,18 +120,22 @@ def to_sql(q: Query, text_attributes: frozenset[str] = TEXT_ATTRIBUTES) -> str:
     for k, p in enumerate(q.preds):
         if isinstance(p, ClassP):
             terms.append(f"class_edges c{k}")
-            conditions.append(f"c{k}.c = '{p.cls}'")
+            conditions.append(f"c{k}.c = {_quoted(p.cls)}")
             bind(p.var, f"c{k}.s")
         elif isinstance(p, RelP):
             terms.append(f"rel_edges r{k}")
-            conditions.append(f"r{k}.r = '{p.rel}'")
+            conditions.append(f"r{k}.r = {_quoted(p.rel)}")
             bind(p.var, f"r{k}.s")
             if p.const:
-                conditions.append(f"r{k}.t = '{p.obj}'")
+                conditions.append(f"r{k}.t = {_quoted(p.obj)}")
             else:
                 bind(p.obj, f"r{k}.t")
         elif p.word is not None:
             terms.append(f"grams g{k}")
-            conditions.append(f"g{k}.a = '{p.attr}' AND g{k}.gram = '{p.word.lower() if p.attr in text_attributes else p.word}'")
+            conditions.append(f"g{k}.a = {_quoted(p.attr)} AND g{k}.gram = {_quoted(p.word.lower() if p.attr in text_attributes else p.word)}")
             bind(p.var, f"g{k}.s")
+        else:
+            terms.append(f"attr_edges v{k}")
+            conditions.append(f"v{k}.a = {_quoted(p.attr)}")
+            bind(p.var, f"v{k}.s")
     return f"SELECT CAST(count(*) AS BIGINT) AS cnt FROM {', '.join(terms)} WHERE {' AND '.join(conditions)}"

@@ -13,7 +13,11 @@ from typing import Literal
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from graphsel.runtime import materialize
+
 SALTS = 32
+#: Share of foreign words to which one filter says yes.
+FPP = 0.001
 
 
 def gram_counts(bag: DataFrame) -> DataFrame:
@@ -55,15 +59,16 @@ def stratum(count: Column, base: float = 2.0) -> Column:
     return F.floor(F.log(count) / F.lit(math.log(base)) + F.lit(1e-9)).cast("long")
 
 
-def build_sbf(bag: DataFrame, k: int, base: float = 2.0, mode: Literal["gram", "bucket"] = "gram") -> DataFrame:
+def build_sbf(bag: DataFrame, k: int, base: float = 2.0, mode: Literal["gram", "bucket", "print"] = "gram") -> DataFrame:
     """The ``k`` most frequent grams in strata of like counts. By gram, each keeps an element of its own and the mean count of its
-    stratum; by bucket, the stratum is the element."""
+    stratum; by bucket, the stratum is the element; by print, the element is the 64-bit hash of the gram, as where filters stand for the words."""
     kept = _first(gram_counts(bag), [F.desc("occ"), F.asc("gram")], k).withColumn("elem", stratum(F.col("ents"), base).cast("string"))
-    of = Window.partitionBy("a", "elem")
-    kept = kept.withColumn("cnt", F.count("*").over(of)).withColumn("mean", F.avg("ents").over(of)).withColumn("total", F.sum("ents").over(of))
+    of = kept.groupBy("a", "elem").agg(F.count("*").alias("cnt"), F.avg("ents").alias("mean"), F.sum("ents").alias("total"))
+    kept = kept.join(of, ["a", "elem"])
     if mode == "bucket":
         return kept.select("a", "gram", "elem", "cnt", F.col("total").alias("mass"))
-    return kept.select("a", "gram", F.col("gram").alias("elem"), F.lit(1).cast("long").alias("cnt"), F.col("mean").alias("mass"))
+    own = F.col("gram") if mode == "gram" else F.hex(F.xxhash64("gram"))
+    return kept.select("a", "gram", own.alias("elem"), F.lit(1).cast("long").alias("cnt"), F.col("mean").alias("mass"))
 
 
 def sbf_strata(bag: DataFrame, k: int, base: float = 2.0) -> DataFrame:
@@ -72,7 +77,7 @@ def sbf_strata(bag: DataFrame, k: int, base: float = 2.0) -> DataFrame:
     return kept.groupBy("a", stratum(F.col("ents"), base).alias("stratum")).agg(F.count("*").alias("grams"), F.avg("ents").alias("mean_ents"))
 
 
-def sbf_bitmaps(bag: DataFrame, k: int, base: float = 2.0, fpp: float = 0.01) -> DataFrame:
+def sbf_bitmaps(bag: DataFrame, k: int, base: float = 2.0, fpp: float = FPP) -> DataFrame:
     """``a, stratum, bits, hashes, page, bitmap``: the Bloom filter of each stratum in pages of 32768 bits, made with bitmap aggregates."""
     kept = _first(gram_counts(bag), [F.desc("occ"), F.asc("gram")], k).withColumn("stratum", stratum(F.col("ents"), base))
     sized = kept.groupBy(F.col("a").alias("_a"), F.col("stratum").alias("_s")).agg(F.count("*").alias("n"))
@@ -101,11 +106,26 @@ def sbf_lookup(bitmaps: DataFrame, words: DataFrame, pick: Literal["lowest", "hi
     return tried.groupBy("wa", "gram").agg((F.min(hit) if pick == "lowest" else F.max(hit)).alias("stratum")).withColumnRenamed("wa", "a")
 
 
+def _ranked(counts: DataFrame) -> DataFrame:
+    """``counts`` with ``rank`` of each gram in its attribute and ``words``, how many that has; ranges of words are tasks of their own, so none sorts a vocabulary."""
+    parts = int(counts.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    dealt = materialize(counts.repartitionByRange(parts, "a", "gram").withColumn("part", F.spark_partition_id()), "words-by-range")
+    sizes = dealt.groupBy("a", "part").agg(F.count("*").alias("n"))  # a row per attribute and range
+    by = Window.partitionBy("a").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
+    sizes = sizes.select("a", "part", F.coalesce(F.sum("n").over(by), F.lit(0)).alias("before"), F.sum("n").over(Window.partitionBy("a")).alias("words"))
+    inner = F.row_number().over(Window.partitionBy("a", "part").orderBy("gram")) - 1
+    return dealt.withColumn("inner", inner).join(F.broadcast(sizes), ["a", "part"]).withColumn("rank", F.col("before") + F.col("inner")).drop("part", "inner", "before")
+
+
 def build_histogram(bag: DataFrame, buckets: int) -> DataFrame:
     """Ranges of words in lexical order with equal numbers of words; the range is the element."""
-    counts = gram_counts(bag).withColumn("elem", F.ntile(buckets).over(Window.partitionBy("a").orderBy("gram")).cast("string"))
-    of = Window.partitionBy("a", "elem")
-    return counts.select("a", "gram", "elem", F.count("*").over(of).alias("cnt"), F.sum("ents").over(of).alias("mass"))
+    ranked = _ranked(gram_counts(bag))
+    each, more = F.floor(F.col("words") / buckets), F.col("words") % buckets
+    wide = more * (each + 1)
+    at = F.when(F.col("rank") < wide, F.floor(F.col("rank") / (each + 1))).otherwise(more + F.floor((F.col("rank") - wide) / F.greatest(each, F.lit(1))))
+    counts = ranked.select("a", "gram", (at + 1).cast("long").cast("string").alias("elem"), "ents")
+    ranges = counts.groupBy("a", "elem").agg(F.count("*").alias("cnt"), F.sum("ents").alias("mass"))
+    return counts.select("a", "gram", "elem").join(ranges, ["a", "elem"]).select("a", "gram", "elem", "cnt", "mass")
 
 
 def build_markov(bag: DataFrame, min_count: int = 2) -> DataFrame:
@@ -142,7 +162,7 @@ def backoff(words: DataFrame, synopsis: DataFrame, side: Literal["prefix", "post
     return hits.groupBy("a", "gram").agg(F.max_by("known", F.length("known")).alias("known"), F.max_by("mass", F.length("known")).alias("mass"))
 
 
-def size_bytes(kind: str, k: int, mean_gram: float = 8.0, base_strata: int = 12, fpp: float = 0.01, parents: int = 0) -> int:
+def size_bytes(kind: str, k: int, mean_gram: float = 8.0, base_strata: int = 12, fpp: float = FPP, parents: int = 0) -> int:
     """Bytes of one attribute's synopsis of ``k`` grams, with the cells of its table under ``parents`` parent elements."""
     cells = k * parents * 12
     if kind == "sbf":
