@@ -12,20 +12,20 @@ from graphsel.catalog.views import sql
 from graphsel.estimate import systems as es
 from graphsel.estimate import tables as tb
 from graphsel.graph import build as g
-from graphsel.infer.ground import stochastic_weights
+from graphsel.infer.ground import keyword_weights
 from graphsel.maintain import delta as mt
 from graphsel.measures import experiments as ex
 from graphsel.measures.batch import estimate_many, pandas_me, register_estimator
 from graphsel.measures.error import me, me_value, reduction, summary
-from graphsel.measures.workload import query_preds
+from graphsel.measures.workload import Words, docs_workload, query_preds, star_workload
 from graphsel.model import statistics as st
-from graphsel.model.network import load_model, save_model
-from graphsel.model.structure import spanning_forest
+from graphsel.model.network import learn, load_model, save_model
+from graphsel.model.structure import spanning_forest, table_cells, unrestricted
 from graphsel.query.exact import exact_count, to_sql
 from graphsel.query.model import ClassP, Query, RelP, StrP, query, render
-from graphsel.runtime import shared_dir
+from graphsel.runtime import shared_dir, table
 from graphsel.synopsis import build as sy
-from graphsel.text.tokens import gram_bag
+from graphsel.text.tokens import gram_bag, tokens
 
 X = ClassP("x", "Document")
 TX, TY, TZ = (ClassP(v, "Turn") for v in "xyz")
@@ -127,13 +127,50 @@ _Q1 = FIRST["c1"][1]
 key("est_ind_identity", duck_ind("docs", _Q1))(lambda s, d: by_ind(s, d, "docs", _Q1))
 key("est_ind_topk", duck_ind("docs", _Q1, "topent", "mass", 500))(lambda s, d: by_ind(s, d, "docs", _Q1, builder=lambda b: sy.build_topk(b, 500, "entities")))
 key("est_ind_sample", duck_ind("docs", _Q1, "smp", "mass", 500))(lambda s, d: by_ind(s, d, "docs", _Q1, builder=lambda b: sy.build_sample(b, 500)))
-key("est_ind_sbf")(lambda s, d: by_ind(s, d, "docs", _Q1, builder=lambda b: sy.build_sbf(b, 500)))
-key("est_uniform", sql("docs", "SELECT a, round(CAST(count(*) AS DOUBLE) / count(DISTINCT gram), 9) AS ents_per_gram FROM bag GROUP BY a"))(lambda s, d: gram_bag(graph_of(s, d, "docs").attr_edges).groupBy("a").agg(F.round(F.count("*") / F.countDistinct("gram"), 9).alias("ents_per_gram")))
-key("est_join_indep", sql("docs", "SELECT r, round(CAST(count(*) AS DOUBLE) / (CAST(count(DISTINCT s) AS DOUBLE) * count(DISTINCT t)), 12) AS p FROM re GROUP BY r"))(lambda s, d: graph_of(s, d, "docs").rel_edges.groupBy("r").agg(F.round(F.count("*") / (F.countDistinct("s").cast("double") * F.countDistinct("t")), 12).alias("p")))
+@key("est_ind_sbf")
+def _(s, d):
+    """The independence estimate with counts that come from the filters, beside the exact mean count of each keyword's stratum (null if not kept)."""
+    bag = gram_bag(graph_of(s, d, "docs").attr_edges)
+    words = s.createDataFrame([(p.attr, p.word) for p in _Q1.preds if isinstance(p, StrP)], "a string, gram string")
+    means = sy.sbf_strata(bag, 500).select(F.col("a").alias("ma"), "stratum", "mean_ents")
+    looked = sy.sbf_lookup(sy.sbf_bitmaps(bag, 500), words).withColumnRenamed("stratum", "said")
+    looked = looked.join(means, (F.col("a") == F.col("ma")) & (F.col("said") == F.col("stratum")), "left").select("a", "gram", F.coalesce("mean_ents", F.lit(0.0)).alias("count"))
+    exact = sy.build_sbf(bag, 500).select(F.col("a").alias("ea"), F.col("gram").alias("eg"), F.col("mass").alias("stratum_mean"))
+    net = ex.model(s, d, "docs", "sbf", 100)
+    sel = es.independence(_Q1, net).sel
+    return looked.join(exact, (F.col("a") == F.col("ea")) & (F.col("gram") == F.col("eg")), "left").select("a", "gram", "count", "stratum_mean", F.lit(sel).alias("sel"))
+
+
+def _workload_estimates(s: SparkSession, d: str, name: str) -> DataFrame:
+    """One baseline over the workload of both graphs, with its errors."""
+    out = ex.estimates(s, d, synopses=("topk",), sizes=(100,), estimators=(name,))
+    return out.select("graph", "qid", "exact", "bound", "prob", "sel", "me")
+
+
+_UNI = query(X, StrP("x", "lang", "fr"))
+
+
+@key("est_uniform", sql("docs", "SELECT 'lang fr' AS qid, round((SELECT CAST(count(*) AS DOUBLE) FROM bag WHERE a = 'lang') / (SELECT count(DISTINCT gram) FROM bag WHERE a = 'lang') * (SELECT count(*) FROM ce JOIN (SELECT DISTINCT s FROM ae WHERE a = 'lang') USING (s) WHERE c = 'Document') / (SELECT count(DISTINCT s) FROM ae WHERE a = 'lang'), 6) AS sel"))
+def _(s, d):
+    """The uniform baseline on a language: all values of the attribute alike."""
+    return s.createDataFrame([("lang fr", round(es.uniform(_UNI, ex.model(s, d, "docs", "topk", 100)).sel, 6))], "qid string, sel double")
+
+
+_JOI = query(TX, TY, REPLY, StrP("x", "role", "user"))
+
+
+@key("est_join_indep", sql("docs", "SELECT 'reply to user' AS qid, round((SELECT CAST(count(*) AS DOUBLE) FROM ae WHERE a = 'role' AND v = 'user') / t.n * e.n, 6) AS sel FROM (SELECT count(*) AS n FROM ce WHERE c = 'Turn') t, (SELECT count(*) AS n FROM re WHERE r = 'reply_to') e"))
+def _(s, d):
+    """Join independence on a reply: the share of turns with the role, times the edges."""
+    return s.createDataFrame([("reply to user", round(es.join_independence(_JOI, ex.model(s, d, "docs", "topk", 100)).sel, 6))], "qid string, sel double")
+
+
+key("est_uniform_workload")(lambda s, d: _workload_estimates(s, d, "uniform"))
+key("est_join_indep_workload")(lambda s, d: _workload_estimates(s, d, "join_independence"))
 key("est_table_class", sql("docs", "SELECT c, CAST(count(*) AS BIGINT) AS members, CAST(count(g.s) AS BIGINT) AS hits FROM ce LEFT JOIN (SELECT s FROM grams WHERE a = 'text' AND gram = 'the') g ON ce.s = g.s GROUP BY c"))(lambda s, d: tb.table_class(graph_of(s, d, "docs"), "text", "the"))
 key("est_table_vertical", duck_ind("docs", _Q1))(lambda s, d: s.createDataFrame([(round(tb.table_vertical(graph_of(s, d, "docs"), _Q1), 6),)], "sel double"))
 key("est_join_synopsis")(lambda s, d: tb.join_synopsis(graph_of(s, d, "docs"), "reply_to", StrP("y", "text", "und"), StrP("x", "text", "und"), 0.5))
-key("est_catalyst")(lambda s, d: s.createDataFrame([(tb.catalyst_rows(by_sql(s, d, "star", FIRST["u5"][1])),)], "row_estimate double"))
+key("est_catalyst")(lambda s, d: s.createDataFrame(tb.optimiser_estimates(ex.setting(s, d, "star"), {f: q for f, (k, q) in FIRST.items() if k == "star" and f != "u4"}), "qid string, row_estimate double"))
 
 # queries that lie inside one family of the learnt tables are answered exactly
 _FAMILY = {"q_lang_text": query(StrP("x", "lang", "fr"), StrP("x", "text", "les")), "q_class_text": query(X, StrP("x", "text", "und")), "q_toxic": query(ClassP("j", "Judgement"), StrP("j", "toxic", "1"))}
@@ -145,18 +182,31 @@ def _(s, d):
     return s.createDataFrame([(n, round(es.network(q, net).sel, 6)) for n, q in _FAMILY.items()], "qid string, sel double")
 
 
-@key("infer_chain_sql", sql("docs", "SELECT t.x AS lang, round(sum(t.w1) / 1.0, 6) AS expected FROM (SELECT x1 AS x, x2, w2 AS w1 FROM m2 WHERE t1 = 'a:lang' AND t2 = 'a:text') t GROUP BY t.x", 100))
+_CHAIN = """SELECT up.lang, round(up.p * sum(down.p), 9) AS belief FROM
+ (SELECT m1.x AS lang, CAST(m1.m AS DOUBLE) / (SELECT n FROM n) AS p FROM m1 WHERE t = 'a:lang' AND x <> '⊥dropped') up
+ JOIN (SELECT c.x1 AS lang, c.w2 / r.m AS p FROM m2 c JOIN m1 r ON r.t = 'a:lang' AND r.x = c.x1 WHERE c.t1 = 'a:lang' AND c.t2 = 'a:text') down ON up.lang = down.lang GROUP BY up.lang, up.p"""
+
+
+@key("infer_chain_sql", sql("docs", _CHAIN, 100))
 def _(s, d):
-    """A hidden text summed out of the lang-text table by joins and sums alone: what is left is lang's own count of those with a text."""
+    """Elimination by joins and sums: the message of a hidden text to its language, joined with the language's own table, is the belief in each language."""
     graph = graph_of(s, d, "docs")
     bag = gram_bag(graph.attr_edges)
-    cells = st.pairs(st.encode(graph, bag, sy.build_topk(bag, 100, "entities")), [("a:lang", "a:text")])
-    return cells.groupBy(F.col("x1").alias("lang")).agg(F.round(F.sum("w2"), 6).alias("expected"))
+    enc = st.encode(graph, bag, sy.build_topk(bag, 100, "entities"))
+    own = st.unary(enc).where("t = 'a:lang'").select(F.col("x").alias("lang"), F.col("m").alias("held"))
+    n = g.entities(graph).agg(F.count("*").alias("n"))
+    table = st.pairs(enc, [("a:lang", "a:text")]).join(own, F.col("x1") == F.col("lang")).select("lang", (F.col("w2") / F.col("held")).alias("p"))
+    message = table.groupBy("lang").agg(F.sum("p").alias("down"))
+    return own.join(message, "lang").crossJoin(n).select("lang", F.round(F.col("held") / F.col("n") * F.col("down"), 9).alias("belief"))
+
+
+_ALL_WORDS = "SELECT item_id, unnest(regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+')) AS word FROM benchmark"
 
 
-@key("stochastic_weights", "SELECT w AS word, round(CAST(n AS DOUBLE) / 4, 6) AS weight FROM (VALUES ('mara', 2), ('stone', 1), ('reed', 1)) v(w, n)")
+@key("stochastic_weights", f"SELECT item_id, word, round(CAST(count(*) AS DOUBLE) / sum(count(*)) OVER (PARTITION BY item_id), 9) AS weight FROM ({_ALL_WORDS}) GROUP BY item_id, word")
 def _(s, d):
-    return s.createDataFrame(list(stochastic_weights(["mara", "stone", "mara", "reed"]).items()), "word string, weight double")
+    """The words of every benchmark passage as keywords of one variable, each with its frequency among them."""
+    return keyword_weights(table(s, d, "benchmark").select("item_id", F.explode(tokens(F.col("text"))).alias("word")), "item_id", "word").withColumn("weight", F.round("weight", 9))
 
 
 @key("missing_split", sql("docs", "SELECT w.word, (t.gram IS NOT NULL) AS known FROM (VALUES ('the'), ('und'), ('der'), ('license'), ('zzz')) w(word) LEFT JOIN (SELECT gram FROM topent WHERE a = 'text') t ON w.word = t.gram", 100))
@@ -179,8 +229,23 @@ def _(s, d):
 
 @key("model_size")
 def _(s, d):
-    rows = [(syn, k, part, b) for syn in ("sample", "topk", "sbf") for k in (50, 100) for part, b in ex.model(s, d, "docs", syn, k).size_bytes().items()]
-    return s.createDataFrame(rows, "synopsis string, size int, part string, bytes bigint")
+    rows = [(kind, syn, k, part, b) for kind in ex.KINDS for (syn, k), net in ex.models(s, d, kind, [(y, k) for y in ex.SYNOPSES for k in (50, 100)]).items() for part, b in net.size_bytes().items()]
+    return s.createDataFrame(rows, "graph string, synopsis string, size int, part string, bytes bigint")
+
+
+@key("structure_unrestricted")
+def _(s, d):
+    """The ablation without a forest: every attribute takes up to p parents among all it shares entities with. Weight that the edges hold and cells that the tables would need, beside the forest."""
+    rows = []
+    for kind in ex.KINDS:
+        net = ex.model(s, d, kind, "topk", 100)
+        weights = {k: v for k, v in net.structure.weights.items() if not k[1].startswith("r:")}
+        states = {t: 2 if t.startswith("c:") else len(net.one.get(t, {})) + 1 for k in weights for t in k}
+        forest = {c: [p] for c, p in net.structure.parent.items()}
+        for name, parents in [("forest", forest), *((f"unrestricted {p}", unrestricted(weights, p)) for p in (1, 2, 3))]:
+            weight = sum(weights.get((min(c, x), max(c, x)), 0.0) for c, own in parents.items() for x in own)
+            rows.append((kind, name, sum(map(len, parents.values())), weight, float(table_cells(parents, states))))
+    return s.createDataFrame(rows, "graph string, structure string, edges int, weight double, cells double")
 
 
 @key("model_round_trip")
@@ -198,30 +263,50 @@ def estimates(s: SparkSession, d: str, **more) -> DataFrame:
     return ex.estimates(s, d, **more)
 
 
-key("me_by_query", "SELECT e AS exact, round(s, 6) AS sel, round(greatest(greatest(e, 1), greatest(s, 1)) / least(greatest(e, 1), greatest(s, 1)), 6) AS me FROM (VALUES (117, 15.0::DOUBLE), (0, 25.4), (44, 42.5), (10, 0.0), (3, 3.0)) v(e, s)")(
-    lambda s, d: s.createDataFrame([(117, 15.0), (0, 25.4), (44, 42.5), (10, 0.0), (3, 3.0)], "exact int, sel double").withColumn("me", F.round(me(F.col("exact"), F.col("sel")), 6))
-)
+_RATIO = "round(greatest(greatest({0}, 1.0), greatest({1}, 1.0)) / least(greatest({0}, 1.0), greatest({1}, 1.0)), 6)"
+_PRICED = "SELECT p.p_partkey, p.p_retailprice AS estimate, coalesce(sum(l.l_quantity), 0) AS exact FROM part p LEFT JOIN lineitem l ON p.p_partkey = l.l_partkey GROUP BY 1, 2"
+
+
+def _measured(s: SparkSession, d: str) -> DataFrame:
+    """A number per part and a guess at it, to run the error measure over a whole table."""
+    sold = table(s, d, "lineitem").groupBy("l_partkey").agg(F.sum("l_quantity").alias("exact"))
+    return table(s, d, "part").join(sold, F.col("p_partkey") == F.col("l_partkey"), "left").select("p_partkey", F.col("p_retailprice").alias("estimate"), F.coalesce("exact", F.lit(0.0)).alias("exact"))
+
+
+key("me_by_query", f"SELECT p_partkey, {_RATIO.format('exact', 'estimate')} AS me FROM ({_PRICED})")(lambda s, d: _measured(s, d).select("p_partkey", F.round(me(F.col("exact"), F.col("estimate")), 6).alias("me")))
 key("me_workload")(lambda s, d: estimates(s, d, kinds=("docs", "star"), synopses=("topk",), sizes=(100,)))
-key("me_by_size")(lambda s, d: summary(estimates(s, d), ["synopsis", "size", "estimator"]))
-key("me_by_preds")(lambda s, d: summary(estimates(s, d), ["n_preds", "estimator"]))
-key("me_reduction")(lambda s, d: reduction(estimates(s, d), ["synopsis", "size"]))
-key("me_by_graph")(lambda s, d: summary(estimates(s, d, kinds=("docs", "star"), synopses=("topk",), sizes=(100,)), ["graph", "estimator"]))
-key("time_by_size")(lambda s, d: estimates(s, d, runs=5).groupBy("synopsis", "size", "estimator").agg(F.avg("ms").alias("ms"), F.avg("steps").alias("steps")))
-key("time_by_preds")(lambda s, d: estimates(s, d, runs=5).groupBy("n_preds", "estimator").agg(F.avg("ms").alias("ms"), F.avg("steps").alias("steps")))
-key("missed_by_size")(lambda s, d: estimates(s, d).groupBy("synopsis", "size").agg((F.sum("missed") / F.sum("n_preds")).alias("missed_share")))
+key("me_by_size")(lambda s, d: summary(estimates(s, d), ["graph", "synopsis", "size", "estimator"]))
+key("me_by_preds")(lambda s, d: summary(estimates(s, d), ["graph", "n_preds", "estimator"]))
+key("me_by_family")(lambda s, d: summary(estimates(s, d).withColumn("family", F.split("qid", "\\.")[0]), ["graph", "family", "synopsis", "estimator"]))
+key("me_reduction")(lambda s, d: reduction(estimates(s, d), ["graph", "synopsis", "size"]))
+key("me_by_graph")(lambda s, d: summary(estimates(s, d, synopses=("topk",), sizes=(100,)), ["graph", "estimator"]))
+key("me_single_query")(lambda s, d: ex.single_queries(s, d, "U"))
+key("time_by_size")(lambda s, d: estimates(s, d, runs=5).groupBy("graph", "synopsis", "size", "estimator").agg(F.avg("ms").alias("ms"), F.avg("steps").alias("steps")))
+key("time_by_preds")(lambda s, d: estimates(s, d, runs=5).groupBy("graph", "n_preds", "estimator").agg(F.avg("ms").alias("ms"), F.avg("steps").alias("steps")))
+key("time_seven_keywords")(ex.keyword_times)
+key("missed_by_size")(lambda s, d: estimates(s, d).groupBy("graph", "synopsis", "size").agg((F.sum("missed") / F.sum("n_preds")).alias("missed_share")))
 
 
 @key("build_seconds")
 def _(s, d):
-    rows = [(syn, k, part, v) for syn in ("sample", "topk", "sbf") for k in (50, 100) for part, v in ex.model(s, d, "docs", syn, k).seconds.items()]
-    return s.createDataFrame(rows, "synopsis string, size int, part string, seconds double")
+    """Seconds by part of learning one model alone, entities and triples beside them; every scale factor that lies beside the given one."""
+    rows = []
+    for at in ex.scales(d):
+        for kind in ex.KINDS:
+            graph, bag = ex.setting(s, at, kind)
+            known = ex.facts_of(s, at, kind)
+            triples = sum(known.values.values()) + sum(n for n, _, _ in known.relations.values()) + graph.class_edges.count()
+            net = learn(graph, bag, sy.build_topk(bag, 100), known=known)
+            rows += [(at.rstrip("/").rsplit("/", 1)[-1], kind, known.n, triples, part, v) for part, v in net.seconds.items()]
+    return s.createDataFrame(rows, "scale string, graph string, entities bigint, triples bigint, part string, seconds double")
 
 
-@key("missed_keywords", sql("docs", "SELECT CAST(count(*) AS BIGINT) AS words, CAST(sum(CASE WHEN t.gram IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS missed FROM (SELECT DISTINCT gram FROM gc WHERE a = 'title') w LEFT JOIN (SELECT gram FROM topent WHERE a = 'title') t ON w.gram = t.gram", 100))
+@key("missed_keywords", sql("docs", "SELECT g.a, CAST(count(*) AS BIGINT) AS words, CAST(sum(CASE WHEN t.gram IS NULL THEN 1 ELSE 0 END) AS BIGINT) AS missed FROM gc g LEFT JOIN topent t ON g.a = t.a AND g.gram = t.gram GROUP BY g.a", 100))
 def _(s, d):
+    """Words of each attribute, and how many of them the synopsis lacks."""
     bag = gram_bag(graph_of(s, d, "docs").attr_edges)
-    kept = sy.build_topk(bag, 100, "entities").where("a = 'title'").select("gram", F.lit(1).alias("one"))
-    return bag.where("a = 'title'").select("gram").distinct().join(kept, "gram", "left").agg(F.count("*").alias("words"), F.count(F.when(F.col("one").isNull(), 1)).alias("missed"))
+    kept = sy.build_topk(bag, 100, "entities").select("a", "gram", F.lit(1).alias("one"))
+    return bag.select("a", "gram").distinct().join(kept, ["a", "gram"], "left").groupBy("a").agg(F.count("*").alias("words"), F.count(F.when(F.col("one").isNull(), 1)).alias("missed"))
 
 
 def _stats(rows: list[tuple]) -> str:
@@ -236,7 +321,9 @@ def _pred_stats(s: SparkSession, rows: list[tuple]) -> DataFrame:
 
 _FIRST_ROWS = query_preds([Query(q.preds, f) for f, (_, q) in FIRST.items()])
 key("workload_stats", _stats(_FIRST_ROWS))(lambda s, d: _pred_stats(s, _FIRST_ROWS))
-key("workload_all")(lambda s, d: _pred_stats(s, query_preds(ex.queries_of(s, d, "docs") + ex.queries_of(s, d, "star"))))
+#: The kinds of predicates of the workload do not depend on the words that fill it.
+_ALL_ROWS = query_preds(docs_workload(Words({})) + star_workload(Words({})))
+key("workload_all", _stats(_ALL_ROWS))(lambda s, d: _pred_stats(s, query_preds(ex.queries_of(s, d, "docs") + ex.queries_of(s, d, "star"))))
 
 
 def _texts(s: SparkSession) -> DataFrame:
@@ -253,17 +340,8 @@ def _(s, d):
     return s.sql(f"SELECT * FROM estimate_selectivity('{text}')")
 
 
-key("udf_scalar_pandas", "SELECT e AS exact, s AS sel, round(greatest(greatest(e, 1), greatest(s, 1)) / least(greatest(e, 1), greatest(s, 1)), 6) AS me FROM (VALUES (117.0::DOUBLE, 15.0::DOUBLE), (0.0, 25.5), (10.0, 0.0)) v(e, s)")(
-    lambda s, d: s.createDataFrame([(117.0, 15.0), (0.0, 25.5), (10.0, 0.0)], "exact double, sel double").withColumn("me", F.round(pandas_me(F.col("exact"), F.col("sel")), 6))
-)
-
-
-@key("longer_grams")
-def _(s, d):
-    """Size of the word space by the longest phrase kept."""
-    edges = graph_of(s, d, "docs").attr_edges.where("kind = 'text' AND a = 'title'")
-    parts = [gram_bag(edges, n).agg(F.lit(n).alias("n"), F.countDistinct("gram").alias("grams"), F.sum("tf").alias("occurrences")) for n in (1, 2, 3)]
-    return st.union_all(parts)
+key("udf_scalar_pandas", f"SELECT p_partkey, {_RATIO.format('exact', 'estimate')} AS me FROM ({_PRICED})")(lambda s, d: _measured(s, d).select("p_partkey", F.round(pandas_me(F.col("exact"), F.col("estimate")), 6).alias("me")))
+key("longer_grams")(ex.phrase_errors)
 
 
 @key("storage_same_model")
@@ -292,8 +370,6 @@ def _split(graph: g.Graph) -> g.Graph:
 @key("split_labels")
 def _(s, d):
     """One text template for all classes against one per class: error of reply queries, and model size."""
-    from graphsel.model.network import learn
-
     base, _ = ex.setting(s, d, "docs")
     rows = []
     for name, graph in (("shared", base), ("per_class", _split(base))):
@@ -342,8 +418,6 @@ def _(s, d):
 @key("maint_rebuild")
 def _(s, d):
     """A model learnt anew after the changes, and how far its forest has moved from the old one."""
-    from graphsel.model.network import learn
-
     graph, _ = ex.setting(s, d, "docs")
     adds, dels = _changes(graph)
     after = mt.changed(graph, adds, dels)

@@ -80,7 +80,8 @@ key("contains_phrase", "SELECT doc_id FROM documents WHERE contains(' ' || array
 
 _SYN = "SELECT a, gram, elem, cnt, mass FROM "
 key("syn_sample", sql("docs", _SYN + "smp", K))(lambda s, d: sy.build_sample(bag(s, d), K))
-key("syn_sample_occurrences")(lambda s, d: sy.build_sample(bag(s, d), K, over="occurrences"))
+_DRAWN = "SELECT a, gram, gram AS elem, CAST(1 AS BIGINT) AS cnt, ents AS mass FROM (SELECT *, row_number() OVER (PARTITION BY a ORDER BY -ln((CAST(CAST('0x' || substr(md5('42:' || gram), 1, 12) AS BIGINT) AS DOUBLE) + 1) / 281474976710656.0) / occ, gram) AS k FROM gc) WHERE k <= {K}"
+key("syn_sample_occurrences", sql("docs", _SYN + "drawn", K, drawn=_DRAWN))(lambda s, d: sy.build_sample(bag(s, d), K, over="occurrences"))
 key("syn_topk_occ", sql("docs", _SYN + "topocc", K))(lambda s, d: sy.build_topk(bag(s, d), K))
 key("syn_topk_ent", sql("docs", _SYN + "topent", K))(lambda s, d: sy.build_topk(bag(s, d), K, "entities"))
 key("syn_identity", sql("docs", "SELECT a, gram, gram AS elem, CAST(1 AS BIGINT) AS cnt, ents AS mass FROM gc"))(lambda s, d: sy.build_identity(bag(s, d)))

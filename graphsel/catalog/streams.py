@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import pandas as pd
@@ -12,10 +13,15 @@ from pyspark.sql.streaming import StatefulProcessor
 from graphsel.catalog import key
 from graphsel.catalog.estimates import FIRST
 from graphsel.catalog.views import sql
+from graphsel.graph.build import Graph
+from graphsel.maintain.delta import apply_delta
 from graphsel.measures import experiments as ex
+from graphsel.model import statistics as st
 from graphsel.plans.advice import advise_order, advised
 from graphsel.runtime import shared_dir, table
 from graphsel.streaming.run import counts, finish, maintain_stream, stream, timed
+from graphsel.synopsis.build import build_identity
+from graphsel.text.tokens import gram_bag, tokens
 
 _WIN = "SELECT time_bucket(INTERVAL '{0}', ts) AS start, time_bucket(INTERVAL '{0}', ts) + INTERVAL '{0}' AS \"end\", event_type, CAST(count(*) AS BIGINT) AS n FROM events GROUP BY 1, 2, 3"
 
@@ -56,8 +62,8 @@ def _(s, d):
     return finish(p.join(c, F.expr("user_id = cu AND ct <= pt AND ct >= pt - INTERVAL 1 HOUR")).select("event_id", "click_id"), "pairs")
 
 
-class RunningCounts(StatefulProcessor):
-    """Per user, how many events have come so far."""
+class RunningGrams(StatefulProcessor):
+    """Per gram, how many values have held it so far."""
 
     def init(self, handle) -> None:
         self.total = handle.getValueState("total", "n long")
@@ -65,29 +71,55 @@ class RunningCounts(StatefulProcessor):
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timer) -> Iterator[pd.DataFrame]:
         n = (self.total.get()[0] if self.total.exists() else 0) + sum(len(r) for r in rows)
         self.total.update((n,))
-        yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
+        yield pd.DataFrame({"gram": [key[0]], "n": [n]})
 
     def close(self) -> None:
         pass
 
 
-@key("stream_stateful_grams")
-def _(s, d):
-    """Running counts in a custom stateful operator; the state store is RocksDB."""
-    s.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
-    out = stream(s, d, "events").groupBy("user_id").transformWithStateInPandas(RunningCounts(), "user_id long, n long", "Append", "None")
-    return finish(out, "stateful")
+def _parts(s, d, files: int = 4):
+    """The conversations as a stream of several files, each conversation in one of them."""
+    path = f"{shared_dir(s)}/turns-{uuid.uuid4().hex[:8]}"
+    turns = table(s, d, "conversations")
+    turns.repartition(files, "conv_id").write.parquet(path)
+    return s.readStream.schema(turns.schema).option("maxFilesPerTrigger", 1).parquet(path)
 
 
-@key("stream_maint", "SELECT event_type, CAST(count(*) AS BIGINT) AS m FROM events GROUP BY event_type")
+@key("stream_stateful_grams", "SELECT gram, CAST(count(*) AS BIGINT) AS n FROM (SELECT DISTINCT conv_id, turn, text, unnest(regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+')) AS gram FROM conversations) GROUP BY gram")
+def _(s, d):
+    """Running counts of the grams of turns in a custom stateful operator, the last of each gram; the state store is RocksDB."""
+    name = "spark.sql.streaming.stateStore.providerClass"
+    was = s.conf.get(name)
+    s.conf.set(name, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        grams = _parts(s, d).select(F.explode(F.array_distinct(tokens(F.col("text")))).alias("gram"))
+        out = finish(grams.groupBy("gram").transformWithStateInPandas(RunningGrams(), "gram string, n long", "Append", "None"), "stateful")
+    finally:
+        s.conf.set(name, was)
+    return out.groupBy("gram").agg(F.max("n").alias("n"))
+
+
+@key("stream_maint", sql("docs", "SELECT x1 AS role, x2 AS gram, m, round(w1, 6) AS w1, round(w2, 6) AS w2, round(w12, 6) AS w12 FROM m2 WHERE t1 = 'a:role' AND t2 = 'a:text'", 10**9))
 def _(s, d):
-    """Additive counts of a template kept by micro-batches; each batch's delta is a table of its own, so a repeated batch overwrites itself."""
-    path = f"{shared_dir(s)}/maint-{id(object())}"
-    maintain_stream(stream(s, d, "events"), lambda df, k: df.groupBy("event_type").agg(F.count("*").alias("m")).write.mode("overwrite").parquet(f"{path}/batch={k}"), "maint")
-    return s.read.parquet(path).groupBy("event_type").agg(F.sum("m").alias("m"))
+    """Cells of the model's table of roles and words kept up to date by a stream of turns: each micro-batch counts the cells of its own
+    entities and is a table of its own, so a repeated batch overwrites itself; the table is their sum."""
+    path = f"{shared_dir(s)}/maint-{uuid.uuid4().hex[:8]}"
+
+    def apply(turns, number) -> None:
+        turn = F.concat(F.lit("Turn/"), F.col("conv_id").cast("string"), F.lit(":"), F.col("turn").cast("string"))
+        values = F.array(F.struct(F.lit("role").alias("a"), F.col("role").alias("v"), F.lit("exact").alias("kind")), F.struct(F.lit("text").alias("a"), F.col("text").alias("v"), F.lit("text").alias("kind")))
+        edges = turns.select(turn.alias("s"), F.explode(values).alias("e")).select("s", "e.*").dropDuplicates()
+        bag = gram_bag(edges)
+        graph = Graph(edges.select("s", F.lit("Turn").alias("c")).limit(0), edges.select("s", F.lit("").alias("r"), F.col("s").alias("t")).limit(0), edges)
+        st.pairs(st.encode(graph, bag, build_identity(bag))).write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    maintain_stream(_parts(s, d), apply, "maint")
+    sums = s.read.parquet(path).drop("batch")
+    out = apply_delta(sums.limit(0), sums)
+    return out.select(F.col("x1").alias("role"), F.col("x2").alias("gram"), "m", *[F.round(c, 6).alias(c) for c in ("w1", "w2", "w12")])
 
 
-@key("udf_grouped_agg")
+@key("udf_grouped_agg", "SELECT o_orderstatus, round(exp(avg(ln(greatest(o_totalprice, 1.0)))), 4) AS geometric_mean FROM orders GROUP BY o_orderstatus")
 def _(s, d):
     """Geometric mean per group in a grouped pandas aggregate."""
 
@@ -96,7 +128,7 @@ def _(s, d):
 
         return float(np.exp(np.log(v.clip(lower=1.0)).mean()))
 
-    return table(s, d, "orders").groupBy("o_orderstatus").agg(F.pandas_udf(geometric, "double", PandasUDFType.GROUPED_AGG)("o_totalprice").alias("geometric_mean"))
+    return table(s, d, "orders").groupBy("o_orderstatus").agg(F.round(F.pandas_udf(geometric, "double", PandasUDFType.GROUPED_AGG)("o_totalprice"), 4).alias("geometric_mean"))
 
 
 @key("advise_order")

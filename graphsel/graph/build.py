@@ -75,7 +75,11 @@ def quotes(docs: DataFrame, passages: DataFrame) -> DataFrame:
     anchored = p.where(F.size("w") >= ANCHORED).select("item_id", wide.alias("wide"), F.xxhash64(F.slice("w", F.lit(2), wide)).alias("anchor"))
     sizes = sorted(r[0] for r in anchored.select("wide").distinct().collect())  # at most ANCHOR rows
     worded = docs.select("doc_id", tokens(F.col("text")).alias("w"))
-    own = F.flatten(F.array(*[F.transform(windows(F.col("w"), n), lambda h, n=n: F.struct(F.lit(n).alias("n"), h.alias("h"))) for n in sizes]))
+
+    def spots_of(n: int) -> Column:
+        return F.transform(windows(F.col("w"), n), lambda h: F.struct(F.lit(n).alias("n"), h.alias("h")))
+
+    own = F.flatten(F.array(*map(spots_of, sizes)))
     pairs = docs.select("doc_id").join(anchored.select("item_id"), F.lit(False))
     if sizes:
         spots = worded.select("doc_id", F.explode(own).alias("at")).select("doc_id", "at.n", "at.h")

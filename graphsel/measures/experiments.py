@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import os
 import time
 from concurrent.futures import ThreadPoolExecutor
 from math import exp, log
@@ -60,6 +61,15 @@ def sizes_of(spark: SparkSession, sf_dir: str, kind: str) -> tuple[int, ...]:
     return SIZES if facts_of(spark, sf_dir, kind).n < LARGE else LARGE_SIZES
 
 
+def scales(sf_dir: str) -> list[str]:
+    """The given folder, and those of smaller scale factors beside it where they are local."""
+    base, name = os.path.split(sf_dir.rstrip("/"))
+    if not name.startswith("sf") or "://" in sf_dir:
+        return [sf_dir]
+    smaller = [n for n in os.listdir(base) if n.startswith("sf") and float(n[2:]) < float(name[2:])]
+    return [*(os.path.join(base, n) for n in sorted(smaller, key=lambda n: float(n[2:]))), sf_dir]
+
+
 def synopsis_of(bag: DataFrame, synopsis: str, size: int) -> DataFrame:
     if synopsis == "sample":
         return sy.build_sample(bag, size)

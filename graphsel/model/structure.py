@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 from itertools import combinations
+from math import prod
 from typing import Literal
 
 
@@ -107,6 +108,35 @@ def spanning_forest(weights: dict[tuple[str, str], float], mode: Literal["iterat
     return parent, deleted
 
 
+def unrestricted(weights: dict[tuple[str, str], float], most: int) -> dict[str, list[str]]:
+    """Up to ``most`` parents of each attribute among all templates it shares entities with, heaviest edges first, without a cycle.
+
+    Classes take no parents. An edge whose one direction would close a cycle or overfill a template takes the other.
+    """
+    parents: dict[str, list[str]] = {}
+
+    def above(node: str) -> set[str]:
+        seen, stack = set(), [node]
+        while stack:
+            for p in parents.get(stack.pop(), ()):
+                if p not in seen:
+                    seen.add(p)
+                    stack.append(p)
+        return seen
+
+    for (a, b), _ in sorted(weights.items(), key=lambda e: (-e[1], e[0])):
+        for child, parent in ((a, b), (b, a)):
+            if not _is_class(child) and len(parents.get(child, ())) < most and child not in above(parent):
+                parents.setdefault(child, []).append(parent)
+                break
+    return parents
+
+
+def table_cells(parents: dict[str, list[str]], states: dict[str, int]) -> int:
+    """Cells of all tables: a child's states times those of its parents."""
+    return sum(states[c] * prod(states[p] for p in own) for c, own in parents.items())
+
+
 def brute_force_weight(weights: dict[tuple[str, str], float]) -> float:
     """Largest weight of an edge set without cycle in which no tree holds two classes; for small inputs."""
     edges = [(w, a, b) for (a, b), w in weights.items()]
