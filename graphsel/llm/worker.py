@@ -8,7 +8,7 @@ from typing import Any
 from pyspark.sql import SparkSession
 
 #: Most bytes of rows that go to a Python worker at once; a single longer row goes alone.
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 2 << 20
 _HELD: dict[Any, Any] = {}
 
 
