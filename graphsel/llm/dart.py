@@ -44,7 +44,7 @@ PIECE = 100_000
 #: Words and texts in a block of a cluster that stars leave open, at most; items, and texts of the first block, compared at once.
 BLOCK, BLOCK_TEXTS, ITEMS, TILE = 200_000, 2048, 4096, 512
 #: A cluster is cut into this many blocks at least, if they hold BLOCK_FEW texts, so that its pairs of blocks occupy many tasks.
-BLOCKS_LEAST, BLOCK_FEW = 64, 128
+BLOCKS_LEAST, BLOCK_FEW = 128, 64
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
