@@ -29,7 +29,7 @@ from graphsel.llm.worker import held, small_batches
 from graphsel.runtime import table
 
 #: Pre-tokens kept per generation in a Python worker, looked up together, and characters of those that are not kept.
-GENERATION, PIECES, LONG = 200_000, 20_000, 64
+GENERATION, PIECES, LONG = 400_000, 20_000, 64
 #: Rows of a batch that are turned into Python objects at once.
 ROWS = 256
 _LOW = 8
