@@ -19,8 +19,8 @@ def connected_components(links: DataFrame, a: str = "a", b: str = "b") -> DataFr
     more; then links are drawn between what their ends map to, and those inside one node are gone. A
     star is done in one round, a chain in a number of rounds that grows with its logarithm. The smallest
     node of a component always stays itself. Sums before the exchange and the adaptive skew join take
-    care of nodes with very many links. A round writes its map and the links that are left, as many
-    files as these are worth; the maps are joined once there are none.
+    care of nodes with very many links. A round writes its maps and the links that are left, as many
+    files as these are worth; the last maps are joined once there are none.
     """
     ends = links.select(F.least(a, b).alias("a"), F.greatest(a, b).alias("b"))
     left = materialize(ends.where("a <> b").distinct(), "links")
@@ -31,7 +31,8 @@ def connected_components(links: DataFrame, a: str = "a", b: str = "b") -> DataFr
         tasks = min(most, max(4, number // TASK_LINKS))
         both = left.select(F.col("a").alias("node"), F.col("b").alias("other")).union(left.select("b", "a"))
         labels = both.groupBy("node").agg(F.min("other").alias("low")).select("node", F.least("node", "low").alias("component"))
-        for _ in range(2):
+        for _ in range(2):  # written each time, so that the join on a component that very many nodes have is split
+            labels = materialize(labels.coalesce(tasks), "labels")
             step = labels.select(F.col("node").alias("at"), F.col("component").alias("to"))
             labels = labels.join(step, F.col("component") == F.col("at")).select("node", F.col("to").alias("component"))
         labels = materialize(labels.coalesce(tasks), "labels")
