@@ -6,12 +6,14 @@ import base64
 import hashlib
 import random
 import re
+import struct
 from collections import Counter
 
 import numpy as np
 from graphsel import _tokenizer_assets
 import pytest
 import tiktoken
+import xxhash
 from pyspark.sql import functions as F
 
 from graphsel.llm import bpe, chunks, dart, fingerprints, language, mixing, secrets, units, vectors, warc
@@ -223,16 +225,51 @@ def test_line_chunks(spark, empty):
     assert chunks.without_repeats(empty).count() == 0
 
 
-def test_line_runs_go_whole(spark):
-    """Of lines that an earlier document has in the same order nothing stays, and nothing else goes."""
+def line_spans(lines: list[str]) -> set[tuple[int, int]]:
+    """First line and number of lines of each chunk, of each cut."""
+    h = [xxhash.xxh64(x.encode(), seed=42).intdigest() for x in lines]
+    h = [(x - (x >> 63 << 64)) % chunks.PRIME for x in h]
+    rolled = [(x + chunks.BASE * (h[k - 1] if k else 0)) % chunks.PRIME for k, x in enumerate(h)]
+    spans = set()
+    for cut in range(chunks.CUTS):
+        hashed = [xxhash.xxh64(struct.pack("<i", cut), seed=xxhash.xxh64(struct.pack("<q", r), seed=42).intdigest()).intdigest() for r in rolled]
+        start = 0
+        for k in range(len(lines)):
+            if k == len(lines) - 1 or (start < k < len(lines) - 2 and hashed[k] % chunks.DIVISOR == 0):
+                spans.add((start, k - start + 1))
+                start = k + 1
+    return spans
+
+
+def lost_lines(texts: dict[int, str | None]) -> dict[int, set[int]]:
+    """Numbers of the lines that go from each text: those of chunks that stand earlier as well."""
+    seen: set[tuple[str, ...]] = set()
+    out = {}
+    for i in sorted(texts):
+        lines = (texts[i] or "").split("\n")
+        out[i] = set()
+        for at, n in sorted(line_spans(lines)) if len(lines) > 1 else ():
+            assert n >= chunks.LEAST_LINES
+            chunk = tuple(lines[at : at + n])
+            if chunk in seen:
+                out[i] |= set(range(at, at + n))
+            seen.add(chunk)
+    return out
+
+
+def test_line_runs(spark):
+    """Chunks inside a run that an earlier document has go, whatever stands around it, and nothing else does; copies go whole."""
     rnd = random.Random(12)
     lines = [" ".join(rnd.choice(VOCAB) for _ in range(6)) for _ in range(900)]
     first = [lines[20 * k : 20 * k + 20] for k in range(20)]
     again = [[lines[500 + 2 * k], *first[k][3 : 5 + k % 10], lines[501 + 2 * k]] for k in range(20)]
-    df = spark.createDataFrame([(k, "\n".join(t)) for k, t in enumerate(first + again)], "doc_id bigint, text string")
+    rows = [(k, "\n".join(t)) for k, t in enumerate(first + again)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
     out = {r["doc_id"]: r["text"].split("\n") for r in chunks.without_repeats(df).collect()}
+    gone = lost_lines(dict(rows))
     assert all(out[k] == first[k] for k in range(20))
-    assert all(out[20 + k] == [again[k][0], again[k][-1]] for k in range(20))
+    assert all(out[20 + k] == [x for n, x in enumerate(again[k]) if n not in gone[20 + k]] for k in range(20))
+    assert sum(map(len, gone.values())) and all({0, len(again[k]) - 1}.isdisjoint(gone[20 + k]) for k in range(20))
     assert chunks.without_repeats(spark.createDataFrame([(1, "\n".join(lines[:50])), (2, "\n".join(lines[:50]))], df.schema)).where("doc_id = 2").first()["text"] == ""
 
 

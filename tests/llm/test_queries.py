@@ -17,7 +17,7 @@ import tiktoken
 
 from graphsel.llm import queries
 from graphsel.llm.bpe import Codec, read_ranks
-from tests.llm.test_operators import prose, shingles
+from tests.llm.test_operators import lost_lines, prose, shingles
 
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
 
@@ -158,21 +158,14 @@ def test_op8(spark, sf, docs):
 
 
 def test_op9(spark, sf, docs):
-    """The expected lines: of each pair of consecutive lines, all occurrences but the earliest go."""
-    seen: set[tuple[str, str]] = set()
+    """The expected lines: of each chunk of each cut, all occurrences but the earliest go."""
     out = {r["doc_id"]: r for r in run(spark, sf, "op9_lines")}
     assert set(out) == set(docs)
-    for i in sorted(docs):
+    gone = lost_lines({i: docs[i]["text"] for i in docs})
+    for i in docs:
         text = docs[i]["text"]
-        lines = (text or "").split("\n")
-        gone: set[int] = set()
-        for k in range(len(lines) - 1):
-            pair = lines[k], lines[k + 1]
-            if text is not None and pair in seen:
-                gone |= {k, k + 1}
-            seen.add(pair)
-        assert out[i]["n_removed"] == len(gone)
-        assert out[i]["text"] == (None if text is None else "\n".join(x for k, x in enumerate(lines) if k not in gone))
+        assert out[i]["n_removed"] == len(gone[i])
+        assert out[i]["text"] == (None if text is None else "\n".join(x for k, x in enumerate(text.split("\n")) if k not in gone[i]))
 
 
 def test_op10(spark, sf, docs, tmp_path):
