@@ -1,7 +1,8 @@
 """Embedding near-dedup: one hierarchical navigable small-world graph per shard, every shard queried.
 
-Vectors are dealt to shards by hash, a graph is built per shard, and each pair of shards is one task:
-both search the other's graph, so a link that either side finds counts for both. A query whose beam
+Vectors are dealt to shards by hash, a graph is built per shard and written to a file of the shared folder,
+and each pair of shards is one step of a task, which reads the two files, so that no shard is sent once per
+shard: both search the other's graph, so a link that either side finds counts for both. A query whose beam
 is full of links is asked again with a beam twice as wide. An audit draws queries from both shards by
 hash, whatever was found for them, and compares them with all of the other shard: more are drawn until
 ``AUDIT`` of them have true links, or ``AUDIT_MOST`` are drawn. While the mean share of its links that an
@@ -21,6 +22,8 @@ has no component (null) and no edge, but its links count.
 from __future__ import annotations
 
 import pickle
+import uuid
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
@@ -28,8 +31,9 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from graphsel.llm.components import connected_components
-from graphsel.llm.worker import small_batches
-from graphsel.runtime import materialize, table
+from graphsel.llm.warc import _store
+from graphsel.llm.worker import held, small_batches
+from graphsel.runtime import materialize, shared_dir, table
 
 LEAST = 0.95
 SHARDS_LEAST, SHARD_MOST = 8, 8192
@@ -39,6 +43,8 @@ AUDIT, AUDIT_FIRST, AUDIT_MOST, RECALL = 24, 64, 1024, 0.98
 QUERIES_AT_ONCE = 512
 #: Beam entries opened in one step of the search.
 OPEN = 4
+#: Pairs of shards in a task, about.
+TASK_PAIRS = 3
 
 
 class Graph:
@@ -61,6 +67,24 @@ class Graph:
             done += len(batch)
             size = min(QUERIES_AT_ONCE, done)
 
+    def packed(self) -> tuple:
+        """The graph without its vectors: of each layer the nodes that are in it, and their neighbours in as few bytes as will do."""
+        kind = np.int16 if len(self.v) <= np.iinfo(np.int16).max else np.int32
+        nodes = [np.flatnonzero(self.level >= layer).astype(np.int32) for layer in range(1, len(self.next))]
+        return self.start, self.next[0].astype(kind), [(own, links[own].astype(kind)) for own, links in zip(nodes, self.next[1:], strict=True)]
+
+    @classmethod
+    def unpacked(cls, vectors: np.ndarray, state: tuple) -> Graph:
+        """A graph to search, from :meth:`packed` and its vectors."""
+        out = cls.__new__(cls)
+        out.v = vectors
+        out.start, lowest, upper = state
+        out.next = [lowest.astype(np.int32)]
+        for own, links in upper:
+            out.next.append(np.full((len(vectors), NEIGHBOURS), -1, np.int32))
+            out.next[-1][own] = links
+        return out
+
     def _insert(self, batch: np.ndarray, done: int) -> None:
         q = self.v[batch]
         entry = np.full((len(batch), 1), self.start)
@@ -269,19 +293,34 @@ def _unit(v: np.ndarray) -> np.ndarray:
     return v / np.sqrt(np.einsum("nd,nd->n", v, v))[:, None]
 
 
-def _build(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-    rows = rows.sort_values(["h", "id"], kind="stable")
-    exact = _unit(np.array(rows["v"].tolist(), np.float64))
-    graph = Graph(exact.astype(np.float32))
-    ids = rows["id"]
-    blob = pickle.dumps((exact, graph, ids.fillna(0).to_numpy(np.int64), ids.isna().to_numpy(), rows["h"].to_numpy(np.int64)))
-    return pd.DataFrame({"dim": [key[0]], "shard": [key[1]], "blob": [blob]})
+def _build(folder: str) -> Callable[[tuple, pd.DataFrame], pd.DataFrame]:
+    """One shard's vectors as they came and its graph, to a file; attempts write files of their own, and the one that is told of counts."""
+
+    def shard(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
+        rows = rows.sort_values(["h", "id"], kind="stable")
+        raw = np.array(rows["v"].tolist())
+        graph = Graph(_unit(raw).astype(np.float32))
+        ids = rows["id"]
+        store, base = _store(folder)
+        store.create_dir(base, recursive=True)
+        name = f"{key[0]}-{key[1]}-{uuid.uuid4().hex[:12]}"
+        with store.open_output_stream(f"{base}/{name}") as out:
+            out.write(pickle.dumps((raw, graph.packed(), ids.fillna(0).to_numpy(np.int64), ids.isna().to_numpy(), rows["h"].to_numpy(np.int64))))
+        return pd.DataFrame({"dim": [key[0]], "shard": [key[1]], "file": [name]})
+
+    return shard
+
 
+def _load(folder: str, name: str) -> tuple:
+    """Unit vectors in double precision, graph, ids, which of them are null, hashes."""
+    store, base = _store(folder)
+    with store.open_input_stream(f"{base}/{name}") as file:
+        raw, state, *rest = pickle.loads(file.read())
+    exact = _unit(raw)
+    return exact, Graph.unpacked(exact.astype(np.float32), state), *rest
 
-def _pair(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
-    shards = {s: pickle.loads(b) for s, b in zip(rows["shard"], rows["blob"], strict=True)}
-    a, b = shards[key[1]], shards[key[2]]
-    same = key[1] == key[2]
+
+def _pair(a: tuple, b: tuple, same: bool) -> pd.DataFrame:
     links, recall, beam = search_pair((a[1], a[0]), (b[1], b[0]), same)
     roots = _local_roots(links, np.where(a[3], np.iinfo(np.int64).max, a[2]), np.where(b[3], np.iinfo(np.int64).max, b[2]))
     out = []
@@ -293,6 +332,18 @@ def _pair(key: tuple, rows: pd.DataFrame) -> pd.DataFrame:
     return out.drop(columns="none").assign(recall=np.nan if recall is None else recall, beam=beam)
 
 
+def _pairs(folder: str) -> Callable[[Iterator[pd.DataFrame]], Iterator[pd.DataFrame]]:
+    """Pairs of files; those of a task lie by their first, which is kept until another comes."""
+
+    def rows(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            for first, second in sorted(zip(batch["file"], batch["other"], strict=True)):
+                a = held((folder, first), lambda name=first: _load(folder, name))
+                yield _pair(a, a if first == second else _load(folder, second), first == second)
+
+    return rows
+
+
 def usable(v: Column) -> Column:
     """Not null, not empty, all components finite, and not all zero."""
     d = v.cast("array<double>")
@@ -302,22 +353,27 @@ def usable(v: Column) -> Column:
 
 def near_vectors(table_: DataFrame, vec_id: str = "vec_id", vector: str = "embedding") -> DataFrame:
     """``id, n_links, component_id`` of every vector; ``recall`` and ``beam`` of the worst task it had links in."""
-    small_batches(table_.sparkSession)
-    rows = table_.select(F.col(vec_id).cast("long").alias("id"), F.col(vector).cast("array<double>").alias("v"))
-    rows = materialize(rows.withColumn("h", F.xxhash64("id", "v")).withColumn("ok", usable(F.col("v"))).distinct(), "vectors")
-    n = rows.where("ok").count()
+    spark = table_.sparkSession
+    small_batches(spark)
+    kind = table_.schema[vector].dataType
+    stays = kind.typeName() == "array" and kind.elementType.typeName() == "float"  # a float goes to double and back unchanged
+    v = F.col(vector).cast("array<double>")
+    rows = table_.select(F.col(vec_id).cast("long").alias("id"), F.xxhash64(F.col(vec_id).cast("long").alias("id"), v.alias("v")).alias("h"), (F.col(vector) if stays else v).alias("v"))
+    fine = rows.where(usable(F.col("v")))
+    n = fine.count()
     shards = max(SHARDS_LEAST, -(-n // (SHARD_MOST * 7 // 8)))
-    dealt = rows.where("ok").select("id", "h", "v", F.size("v").alias("dim"), F.pmod("h", F.lit(shards)).cast("int").alias("shard"))
-    blobs = materialize(dealt.groupBy("dim", "shard").applyInPandas(_build, "dim int, shard int, blob binary"), "vector-graphs")
-    present = F.sequence(F.lit(0), F.lit(shards - 1))
-    pairs = blobs.withColumn("with", F.explode(present)).select("dim", F.least("shard", "with").alias("i"), F.greatest("shard", "with").alias("j"), "shard", "blob")
-    complete = blobs.select(F.col("dim").alias("d"), F.col("shard").alias("s"))
-    pairs = pairs.withColumn("other", F.col("i") + F.col("j") - F.col("shard")).join(complete, (F.col("dim") == F.col("d")) & (F.col("other") == F.col("s")), "left_semi")
-    found = materialize(pairs.groupBy("dim", "i", "j").applyInPandas(_pair, "id bigint, h bigint, n bigint, root bigint, recall double, beam bigint"), "vector-links")
+    dealt = fine.dropDuplicates(["id", "h"]).select("id", "h", "v", F.size("v").alias("dim"), F.pmod("h", F.lit(shards)).cast("int").alias("shard"))
+    folder = f"{shared_dir(spark)}/vector-shards-{uuid.uuid4().hex[:12]}"
+    files = materialize(dealt.groupBy("dim", "shard").applyInPandas(_build(folder), "dim int, shard int, file string"), "vector-graphs")
+    other = files.select(F.col("dim").alias("d"), F.col("shard").alias("s"), F.col("file").alias("other"))
+    pairs = files.join(other, (F.col("dim") == F.col("d")) & (F.col("shard") <= F.col("s"))).select("dim", "shard", "s", "file", "other")
+    number = files.groupBy("dim").agg(F.count("*").alias("k")).agg(F.sum(F.expr("k * (k + 1) div 2"))).first()[0] or 0
+    dealt_pairs = pairs.repartitionByRange(max(1, number // TASK_PAIRS), "dim", "shard", "s").select("file", "other")
+    found = materialize(dealt_pairs.mapInPandas(_pairs(folder), "id bigint, h bigint, n bigint, root bigint, recall double, beam bigint"), "vector-links")
     counts = found.groupBy(F.col("id").alias("ci"), F.col("h").alias("ch")).agg(F.sum("n").alias("n"), F.min(F.nanvl("recall", F.lit(None).cast("double"))).alias("recall"), F.max("beam").alias("beam"))
     nodes = connected_components(found.where(F.col("id").isNotNull() & (F.col("root") != F.lit((1 << 63) - 1))).select(F.col("id").alias("a"), F.col("root").alias("b")))
     nodes = nodes.select(F.col("node").alias("node_id"), "component")
-    out = rows.select("id", "h").join(counts, F.col("id").eqNullSafe(F.col("ci")) & (F.col("h") == F.col("ch")), "left").join(nodes, F.col("id") == F.col("node_id"), "left")
+    out = rows.select("id", "h").distinct().join(counts, F.col("id").eqNullSafe(F.col("ci")) & (F.col("h") == F.col("ch")), "left").join(nodes, F.col("id") == F.col("node_id"), "left")
     return out.select("id", F.coalesce("n", F.lit(0).cast("long")).alias("n_links"), F.coalesce("component", "id").alias("component_id"), "recall", "beam")
 
 

@@ -431,6 +431,28 @@ def test_audits_without_links_decide_nothing():
         assert (links & true).sum() / true.sum() >= 0.9 and not (links & ~true).any()
 
 
+def test_vector_shards_are_not_sent_once_per_shard(spark, monkeypatch):
+    """More shards don't make more bytes of exchange: a pair of shards reads two files, and links stay those of all pairs."""
+    monkeypatch.setattr(vectors, "SHARD_MOST", 64)
+    rnd = np.random.default_rng(14)
+    v = rnd.normal(size=(1600, 16)).astype(np.float32)
+    v[100:140] = v[100] + 0.03 * rnd.normal(size=(40, 16)).astype(np.float32)
+    df = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(v)], "vec_id bigint, embedding array<float>").cache()
+    store = spark.sparkContext._jsc.sc().statusStore()
+
+    def written() -> int:
+        return sum(x.shuffleWriteBytes() for x in spark._jvm.scala.jdk.javaapi.CollectionConverters.asJava(store.stageList(None, False, False, spark.sparkContext._gateway.new_array(spark._jvm.double, 0), None)))
+
+    df.count()
+    before = written()
+    out = {r["id"]: r["n_links"] for r in vectors.near_vectors(df).collect()}
+    assert written() - before < 4 * v.nbytes
+    u = v.astype(np.float64) / np.linalg.norm(v.astype(np.float64), axis=1, keepdims=True)
+    near = u @ u.T >= 0.95
+    np.fill_diagonal(near, False)
+    assert [out[i] for i in range(1600)] == near.sum(1).tolist()
+
+
 def test_graph_recall():
     rnd = np.random.default_rng(2)
     v = rnd.normal(size=(1500, 24)).astype(np.float32)
