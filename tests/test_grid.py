@@ -6,14 +6,16 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from graphsel.estimate import systems as es
-from graphsel.graph.build import Graph, quotes
+from graphsel.graph.build import Graph, entities, quotes
 from graphsel.infer import factors as fx
 from graphsel.measures import experiments as ex
+from graphsel.model import statistics as st
 from graphsel.model.network import facts, learn, learn_many, load_model, save_model
 from graphsel.model.structure import assert_acyclic, spanning_forest, table_cells, unrestricted
-from graphsel.query.exact import bindings, exact_count, to_sql
+from graphsel.query.exact import bindings, exact_count, exact_counts, to_sql
 from graphsel.query.model import ClassP, RelP, StrP, query
 from graphsel.synopsis import build as sy
 from graphsel.synopsis.filters import Filters, fingerprint, load_filters
@@ -187,3 +189,41 @@ def test_a_cold_model_forgets(graph):
 def test_scales_beside_a_folder():
     assert [p.rsplit("/", 1)[1] for p in ex.scales("/root/testdata/sf0.01")] == ["sf0.001", "sf0.01"]
     assert ex.scales("viewfs://store/in/sf0.01") == ["viewfs://store/in/sf0.01"]
+
+
+def test_synopses_share_what_they_both_keep(spark):
+    """An element that several synopses keep is encoded, paired and joined once, whatever their number."""
+    graph = mini_graph(spark)
+    bag = gram_bag(graph.attr_edges)
+    two, all_ = sy.build_topk(bag, 2, "entities"), sy.build_identity(bag)
+    rows = [df.select(F.lit(n).alias("cfg"), "a", "gram", "elem", "cnt") for n, df in (("two", two), ("all", all_), ("again", all_))]
+    enc = st.encode_many(graph, bag, rows[0].union(rows[1]).union(rows[2]), ["two", "all", "again"])
+    alone = st.encode_many(graph, bag, rows[1], ["all"])
+    left_out = enc.where(f"x LIKE '%{st.DROPPED}'")
+    assert enc.count() == alone.count() + left_out.count() and {r["g"] for r in left_out.collect()} == {1}
+    assert {r["g"] for r in enc.where("t = 'a:title'").collect()} == {1, 6, 7}
+
+
+def test_exact_counts_of_many_queries(spark):
+    """Queries of one shape are counted together: as one by one, with hidden values, ends that nothing is known of, constants, and a cycle left over."""
+    graph = mini_graph(spark)
+    bag = gram_bag(graph.attr_edges)
+    b, a, w = ClassP("b", "Book"), ClassP("a", "Author"), RelP("b", "written_by", "a")
+    queries = [
+        query(b, StrP("b", "title", "red"), name="one"), query(b, StrP("b", "title", None), StrP("b", "year", "1990"), name="value"), query(b, w, name="open end"), query(b, a, w, StrP("a", "name", "stone"), name="two"),
+        query(w, RelP("a", "born_in", "c"), StrP("b", "title", "RED"), StrP("c", "name", "harbour"), name="chain"), query(b, w, RelP("b", "written_by", "z"), StrP("z", "name", "mara"), name="fork"),
+        query(b, RelP("b", "written_by", "a1", True), name="constant"), query(StrP("x", "name", "nobody"), name="none"),
+    ]
+    cycle = query(w, RelP("b", "written_by", "a"), name="cycle")
+    counts, rest = exact_counts(graph, bag, [*queries, cycle])
+    assert rest == [cycle]
+    assert counts == {q.name: exact_count(graph, q).first()[0] for q in queries}
+
+
+def test_facts_by_sets_of_skeletons(spark):
+    graph = mini_graph(spark)
+    known = facts(graph)
+    assert known.n == entities(graph).count()
+    assert known.allowed == {(r["t1"], r["t2"]) for r in st.candidates(graph).collect()}
+    assert known.relations == {"written_by": (5, 4, 3), "born_in": (3, 3, 2)}
+    assert known.holders["class", "Novelist"] == 2 and known.shared["class", "Novelist", "attr", "name"] == 2 and known.shared["class", "Author", "class", "Novelist"] == 2
