@@ -11,9 +11,10 @@ from pyspark.sql import functions as F
 from graphsel.estimate import systems as es
 from graphsel.graph.build import Graph, entities, quotes
 from graphsel.infer import factors as fx
+from graphsel.keys import QUERIES as QUERIES_OF_ALL
 from graphsel.measures import experiments as ex
 from graphsel.model import statistics as st
-from graphsel.model.network import facts, learn, learn_many, load_model, save_model
+from graphsel.model.network import PARTS, facts, learn, learn_many, load_model, save_model
 from graphsel.model.structure import assert_acyclic, spanning_forest, table_cells, unrestricted
 from graphsel.query.exact import bindings, exact_count, exact_counts, to_sql
 from graphsel.query.model import ClassP, RelP, StrP, query
@@ -227,3 +228,68 @@ def test_facts_by_sets_of_skeletons(spark):
     assert known.allowed == {(r["t1"], r["t2"]) for r in st.candidates(graph).collect()}
     assert known.relations == {"written_by": (5, 4, 3), "born_in": (3, 3, 2)}
     assert known.holders["class", "Novelist"] == 2 and known.shared["class", "Novelist", "attr", "name"] == 2 and known.shared["class", "Author", "class", "Novelist"] == 2
+
+
+def _rows(df, *columns):
+    return sorted(tuple(round(x, 9) if isinstance(x, float) else x for x in r) for r in df.select(*columns).collect())
+
+
+def test_entities_alike_are_counted_once(spark):
+    """Entities that have everything in common are one row that stands for many, and every count is as without that."""
+    rnd = random.Random(9)
+    classes = [(f"e{k}", "A") for k in range(60)] + [(f"e{k}", "B") for k in range(20)]
+    attrs = [(f"e{k}", a, rnd.choice("xyz"), "exact") for k in range(60) for a in ("p", "q")] + [(f"e{k}", "text", rnd.choice(["a b c", "b d"]), "text") for k in range(0, 60, 5)]
+    edges = [(f"e{rnd.randrange(60)}", "r", f"e{rnd.randrange(60)}") for _ in range(90)]
+    graph = Graph(spark.createDataFrame(classes, "s string, c string"), spark.createDataFrame(edges, "s string, r string, t string").distinct(), spark.createDataFrame(attrs, "s string, a string, v string, kind string"))
+    bag, known = gram_bag(graph.attr_edges), facts(graph)
+    assert known.single == {"p", "q"} and known.alike
+    names = ["two", "all"]
+    every = sy.build_topk(bag, 2).select(F.lit("two").alias("cfg"), "a", "gram", "elem", "cnt").union(sy.build_identity(bag).select(F.lit("all"), "a", "gram", "elem", "cnt"))
+    plain, enc = st.encode_many(graph, bag, every, names), st.encode_many(graph, bag, every, names, known.single)
+    columns = ("s", "t", "x", "w", "g")
+    assert _rows(enc, *columns) == _rows(plain, *columns)
+    entities_ = st.gathered(enc)
+    packed = st.folded(entities_)
+    assert packed.count() < plain.count() and packed.agg(F.max("n")).first()[0] > 1
+    assert _rows(st.scattered(entities_), *columns) == _rows(plain, *columns)
+    assert _rows(st.unary(packed), "t", "x", "m", "w", "g") == _rows(st.unary(plain), "t", "x", "m", "w", "g")
+    cells = ("t1", "x1", "t2", "x2", "m", "w1", "w2", "w12", "g")
+    assert _rows(st.pairs(packed, sorted(known.allowed)), *cells) == _rows(st.pairs(plain, sorted(known.allowed)), *cells)
+    ends = ("r", "side", "t", "x", "m", "g")
+    assert _rows(st.relation_pairs(graph, packed, entities_), *ends) == _rows(st.relation_pairs(graph, plain), *ends)
+    net, exact = learn(graph, bag, sy.build_identity(bag)), query(ClassP("x", "B"), StrP("x", "p", "y"))
+    assert es.network(query(ClassP("x", "A"), StrP("x", "p", "y")), net).sel == pytest.approx(exact_count(graph, query(ClassP("x", "A"), StrP("x", "p", "y"))).first()[0])
+    assert es.independence(exact, net).bound == 20
+
+
+def test_models_are_learnt_as_far_as_they_are_read(spark, graph):
+    """Baselines say the same of a model without the parts that they do not read, and missed keywords need the words alone."""
+    bag = gram_bag(graph.attr_edges)
+    made = {"top": sy.build_topk(bag, 3), "print": sy.build_sbf(bag, 3, mode="print")}
+    by = {part: learn_many(graph, bag, made, upto=part) for part in PARTS}
+    assert not by["synopsis"]["top"].two and not by["values"]["top"].two and by["forest"]["top"].two and not by["forest"]["top"].three and by["relations"]["top"].three
+    for name, part in ex.READS.items():
+        for q in QUERIES.values():
+            assert es.ESTIMATORS[name](q, by[part]["top"]) == es.ESTIMATORS[name](q, by["relations"]["top"]), name
+    for name in made:
+        assert {t: set(d) for t, d in by["synopsis"][name].one.items()} == {t: {x for x in d if x != st.DROPPED} for t, d in by["values"][name].one.items() if t.startswith("a:")}
+
+
+def test_times_and_missed_keywords_ask_for_no_exact_answers(spark, monkeypatch):
+    """Neither reads them, and missed keywords are those that the estimates report."""
+    d = "/root/testdata/sf0.001"
+    want = ex.estimates(spark, d, sizes=(50,)).groupBy("graph", "synopsis").agg((F.sum("missed") / F.sum("n_preds")).alias("share"))
+    monkeypatch.setattr(ex, "exact_answers", lambda *a: pytest.fail("exact answers"))
+    monkeypatch.setattr(ex, "SIZES", (50,))
+    got = ex.missed_keywords(spark, d).groupBy("graph", "synopsis").agg((F.sum("missed") / F.sum("n_preds")).alias("share"))
+    assert _rows(got, "graph", "synopsis", "share") == _rows(want, "graph", "synopsis", "share")
+    assert {r["exact"] for r in ex.estimates(spark, d, kinds=("docs",), sizes=(50,), errors=False).collect()} == {None}
+
+
+def test_storage_reads_no_text_twice(spark, monkeypatch):
+    """What is counted was written before, so no plan of a count looks for words or joins triples."""
+    plans, plain = [], st.encode
+    monkeypatch.setattr(st, "encode", lambda graph, bag, kept: plans.append([df._jdf.queryExecution().optimizedPlan().toString() for df in (bag, graph.attr_edges)]) or plain(graph, bag, kept))
+    rows = QUERIES_OF_ALL["storage_same_model"](spark, "/root/testdata/sf0.001").collect()
+    assert len(rows) == 3 and len({tuple(r)[1:] for r in rows}) == 1
+    assert len(plans) == 3 and not any(x in p.lower() for own in plans for p in own for x in ("regexp_extract_all", "join"))
