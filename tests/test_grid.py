@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import random
+import threading
+import time
 
 import numpy as np
 import pytest
@@ -293,3 +295,17 @@ def test_storage_reads_no_text_twice(spark, monkeypatch):
     rows = QUERIES_OF_ALL["storage_same_model"](spark, "/root/testdata/sf0.001").collect()
     assert len(rows) == 3 and len({tuple(r)[1:] for r in rows}) == 1
     assert len(plans) == 3 and not any(x in p.lower() for own in plans for p in own for x in ("regexp_extract_all", "join"))
+
+
+def test_both_graphs_are_prepared_at_once(spark, monkeypatch):
+    """Models and exact answers of both graphs are begun together, and steps that others wait for are made once."""
+    meet, made = threading.Barrier(4, timeout=30), []
+
+    def waits(out):
+        return lambda *a: (meet.wait(), out)[1]
+
+    monkeypatch.setattr(ex, "models", waits({}))
+    monkeypatch.setattr(ex, "exact_answers", waits({}))
+    monkeypatch.setattr(ex, "queries_of", lambda *a: [])
+    assert ex._rows(spark, "none", ex.KINDS, ("topk",), (7,), ("uniform",), 1) == []
+    assert ex.together(*[lambda: ex._once(("once", "test"), lambda: made.append(time.sleep(0.2)) or 5)] * 4) == [5] * 4 and len(made) == 1
