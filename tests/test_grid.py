@@ -309,3 +309,15 @@ def test_both_graphs_are_prepared_at_once(spark, monkeypatch):
     monkeypatch.setattr(ex, "queries_of", lambda *a: [])
     assert ex._rows(spark, "none", ex.KINDS, ("topk",), (7,), ("uniform",), 1) == []
     assert ex.together(*[lambda: ex._once(("once", "test"), lambda: made.append(time.sleep(0.2)) or 5)] * 4) == [5] * 4 and len(made) == 1
+
+
+def test_longer_grams_are_counted_once(spark, monkeypatch):
+    """Each bag of longer grams is counted once, and once more for the phrases; the word spaces are as by a plain count."""
+    counted, plain = [], sy.gram_counts
+    monkeypatch.setattr(sy, "gram_counts", lambda bag: (None if "occ" in bag.columns else counted.append(bag)) or plain(bag))
+    d = "/root/testdata/sf0.001"
+    edges = ex.setting(spark, d, "docs")[0].attr_edges
+    rows = QUERIES_OF_ALL["longer_grams"](spark, d).collect()
+    assert len(counted) == 4 and [r["n"] for r in rows] == [1, 1, 2, 2, 3, 3]
+    for r in rows[::2]:
+        assert (r["grams"], r["occurrences"]) == tuple(gram_bag(edges, r["n"]).agg(F.countDistinct("a", "gram"), F.sum("tf")).first())
