@@ -11,15 +11,16 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphsel.estimate import systems as es
-from graphsel.graph.build import Graph, entities, quotes
+from graphsel.graph.build import Graph, entities, fold, quotes, star_graph, star_rows
 from graphsel.infer import factors as fx
 from graphsel.keys import QUERIES as QUERIES_OF_ALL
 from graphsel.measures import experiments as ex
 from graphsel.model import statistics as st
-from graphsel.model.network import PARTS, facts, learn, learn_many, load_model, save_model
+from graphsel.model.network import PARTS, facts, folded_facts, learn, learn_many, load_model, save_model
 from graphsel.model.structure import assert_acyclic, spanning_forest, table_cells, unrestricted
 from graphsel.query.exact import bindings, exact_count, exact_counts, to_sql
 from graphsel.query.model import ClassP, RelP, StrP, query
+from graphsel.runtime import materialize
 from graphsel.synopsis import build as sy
 from graphsel.synopsis.filters import Filters, fingerprint, load_filters
 from graphsel.text.tokens import gram_bag
@@ -321,3 +322,38 @@ def test_longer_grams_are_counted_once(spark, monkeypatch):
     assert len(counted) == 4 and [r["n"] for r in rows] == [1, 1, 2, 2, 3, 3]
     for r in rows[::2]:
         assert (r["grams"], r["occurrences"]) == tuple(gram_bag(edges, r["n"]).agg(F.countDistinct("a", "gram"), F.sum("tf")).first())
+
+
+def test_folded_graph_equals_plain(spark, tmp_path):
+    """Keys missing, repeated or leading nowhere: what is learnt and counted of entities folded alike is what it is of each on its own."""
+    d = "/root/testdata/sf0.001"
+    for name in ("customer", "supplier", "part", "orders", "lineitem", "nation", "region", "events", "embeddings"):
+        df = spark.read.parquet(f"{d}/{name}.parquet")
+        if name == "customer":
+            df = df.unionByName(df.where("c_custkey in (3, 4)").withColumn("c_mktsegment", F.lit("OTHER"))).withColumn("c_acctbal", F.expr("if(c_custkey = 5, null, c_acctbal)"))
+        if name == "orders":
+            df = df.withColumns({"o_orderkey": F.expr("if(o_orderkey % 97 = 0, null, o_orderkey)"), "o_custkey": F.expr("if(o_orderkey % 89 = 0, null, o_custkey)")})
+        if name == "lineitem":
+            df = df.withColumns({"l_orderkey": F.expr("if(l_partkey % 61 = 0, null, l_orderkey)"), "l_tax": F.expr("if(l_suppkey = 3, null, l_tax)")})
+        df.write.parquet(f"{tmp_path}/{name}.parquet")
+    graph = star_graph(spark, str(tmp_path)).map(lambda df: materialize(df, "plain"))
+    folded = fold(*star_rows(spark, str(tmp_path)), materialize)
+    assert folded.every.count() == entities(graph).where("s not like 'Order/%' or s is null").count() + graph.class_edges.where("c = 'Order' and s is not null").count()  # lines of orders without a row
+    assert folded.kinds.count() < 0.95 * folded.every.count()
+    known = facts(graph)
+    assert folded_facts(folded) == known
+    bag, small = gram_bag(graph.attr_edges), gram_bag(folded.graph().attr_edges)
+    counts = sy.gram_counts(bag)
+    synopses = {"top": sy.build_topk(counts, 20)}
+    want, got = (learn_many(g, b, synopses, known=known, counts=counts) for g, b in ((graph, bag), (folded.graph(), small)))
+    for name in synopses:
+        assert got[name].structure.relation == want[name].structure.relation and got[name].structure.parent == want[name].structure.parent
+        assert got[name].one.keys() == want[name].one.keys() and got[name].two.keys() == want[name].two.keys() and got[name].three.keys() == want[name].three.keys()
+        for part in ("one", "two", "three"):
+            for at, cells in getattr(want[name], part).items():
+                assert getattr(got[name], part)[at] == {k: pytest.approx(v) for k, v in cells.items()}
+    order, customer = ClassP("o", "Order"), RelP("o", "placed_by", "c")
+    asked = [query(order, customer, StrP("c", "segment", "OTHER")), query(ClassP("l", "Line"), RelP("l", "line_of", "o"), customer, StrP("l", "quantity", "17.00")), query(order, StrP("o", "status", None)), query(ClassP("l", "Line"), RelP("l", "of_part", "Part/7", True)), query(ClassP("l", "Line"), StrP("l", "tax", "0.02"), RelP("l", "of_part", "Part/7", True))]
+    asked = [type(q)(q.preds, str(k)) for k, q in enumerate(asked)]
+    real = Graph(folded.graph().class_edges, folded.rel_edges, folded.graph().attr_edges)
+    assert exact_counts(real, small, asked, names=folded.every) == exact_counts(graph, bag, asked)
