@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pickle
 import random
 import threading
 import time
@@ -11,7 +12,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from graphsel.estimate import systems as es
-from graphsel.graph.build import Graph, entities, fold, quotes, star_graph, star_rows
+from graphsel.graph.build import Graph, docs_graph, entities, fold, quotes, star_graph, star_rows
 from graphsel.infer import factors as fx
 from graphsel.keys import QUERIES as QUERIES_OF_ALL
 from graphsel.measures import experiments as ex
@@ -357,3 +358,43 @@ def test_folded_graph_equals_plain(spark, tmp_path):
     asked = [type(q)(q.preds, str(k)) for k, q in enumerate(asked)]
     real = Graph(folded.graph().class_edges, folded.rel_edges, folded.graph().attr_edges)
     assert exact_counts(real, small, asked, names=folded.every) == exact_counts(graph, bag, asked)
+
+
+def test_cells_fetched_by_relation_equal_those_at_once(spark, monkeypatch):
+    """Relations with many cells stay where they were written until a query reads them, in files; models and estimates are the same."""
+    graph = docs_graph(spark, "/root/testdata/sf0.001").map(lambda df: materialize(df, "g"))
+    bag = materialize(gram_bag(graph.attr_edges), "b")
+    counts = sy.gram_counts(bag)
+    synopses = {"top": sy.build_topk(counts, 30), "sbf": sy.build_sbf(counts, 60, mode="print")}
+    want = learn_many(graph, bag, synopses, counts=counts)
+    monkeypatch.setattr("graphsel.model.network.AT_ONCE", 0)
+    monkeypatch.setattr("graphsel.model.cells.LARGE", 1)
+    got = learn_many(graph, bag, synopses, counts=counts)
+    read = [RelP("y", "reply_to", "x"), RelP("x", "quotes", "p")]
+    later = [cells.shared for cells in got["top"].three.values()]
+    assert later and all(own._columns is None for own in later)  # nothing has come to the driver
+    for name in synopses:
+        assert want[name].three.keys() == got[name].three.keys() and want[name].size_bytes() == got[name].size_bytes()
+        for rel in read:
+            q = query(rel)
+            assert es.network(q, got[name]).sel == pytest.approx(es.network(q, want[name]).sel) and es.network(q, got[name]).steps == es.network(q, want[name]).steps
+    assert isinstance(got["top"].three["reply_to"].shared.columns()[0], np.memmap)
+    assert any(own._columns is None for own in later)  # no query has asked for these
+    for name in synopses:
+        for part in ("two", "three"):
+            for at, cells in getattr(want[name], part).items():
+                assert dict(getattr(got[name], part)[at].items()) == {k: pytest.approx(v) for k, v in cells.items()}
+    back = pickle.loads(pickle.dumps(got["top"]))
+    assert dict(back.three["reply_to"].items()) == dict(got["top"].three["reply_to"].items())
+
+
+def test_products_with_one_variable_bring_no_rows_together():
+    """A table times a message of one variable, on either side, with states that only one of them has and a state twice."""
+    table = fx.Factor(("a", "b"), np.array([[0, 0], [0, 2], [1, 2], [3, 1]], np.int32), np.array([1.0, 2.0, 3.0, 4.0]))
+    for states in ([2, 0], [5, 2, 1], [2, 2, 0], []):
+        by = fx.Factor(("b",), np.array(states, np.int64).reshape(-1, 1), np.arange(1.0, len(states) + 1))
+        want = sorted((a, b, v * w) for (a, b), v in zip(table.states.tolist(), table.values, strict=True) for [c], w in zip(by.states.tolist(), by.values, strict=True) if b == c)
+        for out in (table.times(by), by.times(table)):
+            at = [out.names.index(x) for x in "ab"]
+            assert sorted((*s, v) for s, v in zip(out.states[:, at].tolist(), out.values, strict=True)) == want
+            assert dict(zip(out.keep(("b",)).states[:, 0].tolist(), out.keep(("b",)).values, strict=True)) == {b: sum(v for _, c, v in want if c == b) for _, b, _ in want}
